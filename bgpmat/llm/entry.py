@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import quality_rules
+from . import license_scan, quality_rules
 
 QUERIES = {
     "op4_quality_rules": quality_rules.op4_quality_rules,
+    "op6_license_scan": license_scan.op6_license_scan,
 }
 
 ORACLE_SQL = {

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from . import license_scan, quality_rules
+from . import byte_bpe, license_scan, quality_rules, token_output
 
 QUERIES = {
     "op4_quality_rules": quality_rules.op4_quality_rules,
     "op6_license_scan": license_scan.op6_license_scan,
+    "op8_byte_bpe": byte_bpe.op8_byte_bpe,
+    "op10_token_output": token_output.op10_token_output,
 }
 
 ORACLE_SQL = {

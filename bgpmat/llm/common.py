@@ -84,3 +84,40 @@ def merged(spans: np.ndarray) -> np.ndarray:
     ends = np.maximum.accumulate(spans[:, 1])
     first = np.r_[True, spans[1:, 0] > ends[:-1]]
     return np.stack([spans[first, 0], ends[np.r_[np.flatnonzero(first)[1:] - 1, len(spans) - 1]]], axis=1)
+
+
+def _powers(n: int) -> np.ndarray:
+    steps = np.full(n, 0x9E3779B97F4A7C15, dtype=np.uint64)
+    steps[:1] = 1
+    return np.cumprod(steps)
+
+
+def mixed(h: np.ndarray) -> np.ndarray:
+    """Scatters 64-bit hashes one to one."""
+    h = h ^ (h >> np.uint64(29))
+    h *= np.uint64(0xBF58476D1CE4E5B9)
+    return h ^ (h >> np.uint64(32))
+
+
+def word_hashes(data: np.ndarray, off: np.ndarray, classes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """``classes`` maps a byte to what stands for it in words, or to 0 if it parts them. Gives the mapped bytes, start
+    and end of each word in them, the 64-bit hash of each word, and the number of words before each text."""
+    low = classes[data]
+    inside = low > 0
+    begin = inside.copy()
+    begin[1:] &= ~inside[:-1]
+    cuts = off[:-1][off[:-1] < len(low)]
+    begin[cuts] = inside[cuts]  # a text's first word starts there even if the text before ends in a word
+    starts = np.flatnonzero(begin)
+    stop = ~inside
+    stop[cuts] = True
+    stops = np.r_[np.flatnonzero(stop), len(low)]
+    ends = stops[np.searchsorted(stops, starts, side="right")]
+    if not len(starts):
+        return low, starts, ends, np.zeros(0, np.uint64), np.zeros(len(off), np.int64)
+    size = ends - starts
+    first = np.cumsum(size) - size
+    place = np.arange(first[-1] + size[-1]) - np.repeat(first, size)
+    letters = low[np.repeat(starts, size) + place].astype(np.uint64) + np.uint64(1)
+    letters *= _powers(int(size.max()))[place]
+    return low, starts, ends, mixed(np.add.reduceat(letters, first)), np.searchsorted(starts, off)

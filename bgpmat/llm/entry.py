@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, decontaminate, license_scan, quality_rules, secrets_scan, token_output
+from . import byte_bpe, decontaminate, license_scan, near_dedup, quality_rules, secrets_scan, token_output
 
 QUERIES = {
     "op3_secret_scan": secrets_scan.op3_secret_scan,
     "op4_quality_rules": quality_rules.op4_quality_rules,
     "op6_license_scan": license_scan.op6_license_scan,
+    "op7_near_dedup": near_dedup.op7_near_dedup,
     "op8_byte_bpe": byte_bpe.op8_byte_bpe,
     "op9_decontamination": decontaminate.op9_decontamination,
     "op10_token_output": token_output.op10_token_output,

@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from . import byte_bpe, decontaminate, license_scan, near_dedup, quality_rules, secrets_scan, token_output
+from . import byte_bpe, decontaminate, language_id, license_scan, near_dedup, quality_classifier, quality_rules, secrets_scan, token_output
 
 QUERIES = {
+    "op2_language_id": language_id.op2_language_id,
     "op3_secret_scan": secrets_scan.op3_secret_scan,
     "op4_quality_rules": quality_rules.op4_quality_rules,
+    "op5_quality_classifier": quality_classifier.op5_quality_classifier,
     "op6_license_scan": license_scan.op6_license_scan,
     "op7_near_dedup": near_dedup.op7_near_dedup,
     "op8_byte_bpe": byte_bpe.op8_byte_bpe,

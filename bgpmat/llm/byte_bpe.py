@@ -21,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents, keyed_text
+from .common import documents, keyed_text, text_slices
 from .pretokens import splitter
 
 
@@ -138,7 +138,7 @@ class Codec:
             return [memo[w] for w in words]
 
     def encode(self, text: str) -> list[int]:
-        return [int(i) for _, ids, _ in self._known(text) for i in ids.split(" ")]
+        return list(map(int, " ".join([x[1] for x in self._known(text)]).split()))
 
     def decode(self, ids: Iterable[int]) -> bytes:
         return b"".join([self.pieces[i] for i in ids])
@@ -155,15 +155,20 @@ def codec(path: str, pattern: str) -> Codec:
 
 
 def encoded(docs: DataFrame, own: Codec, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """doc_id, ids (array of int) of every text."""
+    """doc_id, ids (array of int), n_tokens, ids_sha256 and decoded_sha256 of every text."""
     shared = docs.sparkSession.sparkContext.broadcast(own)
 
     def run(batches):
         for b in batches:
-            ids = [shared.value.encode(t) for t in b.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(ids, pa.list_(pa.int32()))], names=["doc_id", "ids"])
-
-    return keyed_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, ids array<int>")
+            for piece in text_slices(b):
+                texts = piece.column(1).to_pylist()
+                rows = [shared.value.digests(t) for t in texts]
+                ids = [shared.value.encode(t) for t in texts]
+                n, said, back = zip(*rows, strict=True)
+                cols = [piece.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array(n, pa.int64()), pa.array(said, pa.string()), pa.array(back, pa.string())]
+                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "ids", "n_tokens", "ids_sha256", "decoded_sha256"])
+
+    return keyed_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, ids array<int>, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 def digested(docs: DataFrame, own: Codec, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:

@@ -4,10 +4,11 @@ from __future__ import annotations
 
 import corpus_pipeline
 
-from . import byte_bpe, decontaminate, language_id, license_scan, near_dedup, quality_classifier, quality_rules, secrets_scan, token_output
+from . import byte_bpe, decontaminate, language_id, license_scan, near_dedup, quality_classifier, quality_rules, secrets_scan, suffix_dedup, token_output
 
 QUERIES = {
     "pipeline": corpus_pipeline.run,
+    "op1_suffix_dedup": suffix_dedup.op1_suffix_dedup,
     "op2_language_id": language_id.op2_language_id,
     "op3_secret_scan": secrets_scan.op3_secret_scan,
     "op4_quality_rules": quality_rules.op4_quality_rules,

@@ -1,0 +1,60 @@
+"""Streams of triples and of edge events."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+EVENT_SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
+
+
+def event_stream(spark: SparkSession, path: str) -> DataFrame:
+    """Events as edges (s, p, o) with event time; the watermark needs a timestamp with zone."""
+    df = spark.readStream.schema(EVENT_SCHEMA).parquet(path)
+    item = F.concat(F.lit("I:"), F.get_json_object("props", "$.k"))
+    return df.select(F.col("ts").cast("timestamp").alias("ts"), F.concat(F.lit("U:"), F.col("user_id").cast("string")).alias("s"), F.col("event_type").alias("p"), item.alias("o"))
+
+
+def drained(df: DataFrame, folder: str, mode: str = "append") -> DataFrame:
+    """Runs a stream over all that is there into Parquet, and gives what it wrote."""
+    q = df.writeStream.format("parquet").option("path", f"{folder}/out").option("checkpointLocation", f"{folder}/state").outputMode(mode).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return df.sparkSession.read.schema(df.schema).parquet(f"{folder}/out")
+
+
+def windowed(edges: DataFrame, size: str, slide: str | None = None, late: str = "1 day") -> DataFrame:
+    w = F.window("ts", size, slide) if slide else F.window("ts", size)
+    out = edges.withWatermark("ts", late) if edges.isStreaming else edges
+    return out.groupBy(w.alias("w"), "p").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "p", "n")
+
+
+def sessions(edges: DataFrame, gap: str, late: str = "1 day") -> DataFrame:
+    out = edges.withWatermark("ts", late) if edges.isStreaming else edges
+    return out.groupBy(F.session_window("ts", gap).alias("w"), "s").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), F.col("w.end").alias("end"), "s", "n")
+
+
+def followed(edges: DataFrame, first: str, then: str, within: str = "1 hour", late: str = "1 day") -> DataFrame:
+    """Pairs of edges between the same two nodes, the second at most ``within`` after the first."""
+    marked = edges.withWatermark("ts", late) if edges.isStreaming else edges
+    a = marked.where(F.col("p") == first).select("s", "o", F.col("ts").alias("t1"))
+    b = marked.where(F.col("p") == then).select(F.col("s").alias("s2"), F.col("o").alias("o2"), F.col("ts").alias("t2"))
+    return a.join(b, F.expr(f"s = s2 and o = o2 and t2 >= t1 and t2 <= t1 + interval {within}")).select("s", "o", "t1", "t2")
+
+
+def deduplicated(edges: DataFrame, late: str = "1 day") -> DataFrame:
+    return edges.withWatermark("ts", late).dropDuplicatesWithinWatermark(["s", "p", "o"]) if edges.isStreaming else edges.dropDuplicates(["s", "p", "o"])
+
+
+def insert(edges: DataFrame, store: str, state: str) -> None:
+    """Appends new triples to a store, batch by batch; what the store has already is left out."""
+
+    def add(df: DataFrame, epoch: int) -> None:
+        fresh = df.select("s", "p", "o").distinct()
+        try:
+            fresh = fresh.join(df.sparkSession.read.schema("s string, p string, o string").parquet(store), ["s", "p", "o"], "left_anti")
+        except Exception as e:  # the first batch finds no store
+            if "PATH_NOT_FOUND" not in str(e):
+                raise
+        fresh.write.mode("append").parquet(store)
+
+    edges.writeStream.foreachBatch(add).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()

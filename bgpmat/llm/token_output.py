@@ -26,7 +26,7 @@ from .pretokens import lower_pieces
 
 BLOCK_IDS = 1 << 13
 CHUNK_IDS = 1 << 19
-CHUNK_SCHEMA = "part int, seq int, n_ids long, n_docs int, doc_ids binary, lengths binary, bits int, plane_offsets array<int>, planes binary"
+CHUNK_SCHEMA = "part int, inside long, n_ids long, n_docs int, doc_ids binary, lengths binary, bits int, plane_offsets array<int>, planes binary"
 
 
 class PieceEncoder:
@@ -115,18 +115,18 @@ def write_ids(docs: DataFrame, path: str, vocabulary: str, end_id: int | None =
     def run(batches):
         import pyspark
 
-        part, seq, waiting, total = pyspark.TaskContext.get().partitionId(), 0, [], 0
+        part, inside, waiting, total = pyspark.TaskContext.get().partitionId(), 0, [], 0
 
         def chunk():
-            nonlocal seq, waiting, total
+            nonlocal inside, waiting, total
             doc_ids, ids, n = (np.concatenate(x) for x in zip(*waiting, strict=True))
             bits, ends, planes = to_planes(ids)
-            row = [part, seq, len(ids), len(doc_ids), zlib.compress(doc_ids.astype("<i8").tobytes(), 1), zlib.compress(n.astype("<i8").tobytes(), 1), bits, ends, planes]
-            seq, waiting, total = seq + 1, [], 0
+            row = [part, inside, len(ids), len(doc_ids), zlib.compress(doc_ids.astype("<i8").tobytes(), 1), zlib.compress(n.astype("<i8").tobytes(), 1), bits, ends, planes]
+            inside, waiting, total = inside + len(ids), [], 0
             return pa.RecordBatch.from_pylist([dict(zip(names, row, strict=True))], schema=schema)
 
         names = [x.split(" ")[0] for x in CHUNK_SCHEMA.split(", ")]
-        schema = pa.schema(list(zip(names, [pa.int32(), pa.int32(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.int32(), pa.list_(pa.int32()), pa.binary()], strict=True)))
+        schema = pa.schema(list(zip(names, [pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.binary(), pa.binary(), pa.int32(), pa.list_(pa.int32()), pa.binary()], strict=True)))
         for b in batches:
             for lo in range(0, b.num_rows, 500):
                 piece = b.slice(lo, 500)
@@ -145,12 +145,9 @@ def write_ids(docs: DataFrame, path: str, vocabulary: str, end_id: int | None =
 def read_ids(spark: SparkSession, path: str, with_ids: bool = False) -> DataFrame:
     """doc_id, start, n_tokens and ids_crc32 (and the ids, if asked for) of every document, from the files."""
     files = spark.read.schema(CHUNK_SCHEMA).parquet(path)
-    # One row for each chunk (half a million ids): its start is the sum of the parts before it and of its part's chunks before it.
-    index = files.select("part", "seq", "n_ids")
-    parts = index.groupBy("part").agg(F.sum("n_ids").alias("of_part"))
+    # One row for each part (there are as many as shuffle partitions): where its ids start among all.
+    parts = files.groupBy("part").agg(F.sum("n_ids").alias("of_part"))
     before = parts.select("part", (F.sum("of_part").over(Window.orderBy("part")) - F.col("of_part")).alias("base"))
-    inside = F.sum("n_ids").over(Window.partitionBy("part").orderBy("seq")) - F.col("n_ids")
-    starts = index.select("part", "seq", inside.alias("inside")).join(before, "part").select("part", "seq", (F.col("base") + F.col("inside")).alias("begin"))
     kind = "doc_id long, start long, n_tokens long, ids_crc32 long" + ", ids array<int>" * with_ids
 
     def run(batches):
@@ -161,12 +158,12 @@ def read_ids(spark: SparkSession, path: str, with_ids: bool = False) -> DataFram
                 stop = np.cumsum(n)
                 raw = memoryview(ids.astype("<u4").tobytes())
                 crc = [zlib.crc32(raw[4 * (e - k) : 4 * e]) for e, k in zip(stop.tolist(), n.tolist(), strict=True)]
-                cols = [pa.array(doc_ids), pa.array(r["begin"] + stop - n), pa.array(n), pa.array(crc, pa.int64())]
+                cols = [pa.array(doc_ids), pa.array(r["base"] + r["inside"] + stop - n), pa.array(n), pa.array(crc, pa.int64())]
                 if with_ids:
                     cols.append(pa.ListArray.from_arrays(pa.array(np.r_[0, stop], pa.int32()), pa.array(ids.astype(np.int32))))
                 yield pa.RecordBatch.from_arrays(cols, names=[x.split(" ")[0] for x in kind.split(", ")])
 
-    return files.join(starts, ["part", "seq"]).mapInArrow(run, kind)
+    return files.join(F.broadcast(before), "part").mapInArrow(run, kind)
 
 
 def op10_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -3,14 +3,16 @@
 1. Each text becomes its set of hashed 5-word shingles, MinHash samples of it, band keys, and an odd sketch: a bitmap in
    which every sample flips one bit, so that the XOR of two sketches shows how many samples differ.
 2. Texts with equal sets are one class, held by its smallest doc_id; only such holders go on.
-3. In each band bucket all members are paired with its smallest member (a star, never all pairs). The XOR population
-   count of the sketches drops pairs that are clearly below the threshold, the rest is confirmed on the full sets.
-4. Links give components. Buckets that still hold several components are looked at again: their members of different
+3. In each band bucket the members are paired with one member, a pivot (a star, never all pairs). The XOR population
+   count of the sketches drops pairs that are clearly below the threshold, the rest is confirmed on the full sets. Links
+   give components; members still apart from the pivots of their buckets get other pivots, ROUNDS times.
+4. Buckets that still hold several components are looked at again: their members of different
    components are paired, again behind the sketches, and confirmed. After that no two members of one bucket can be
    linked and apart, so nothing is lost against comparing all pairs of all buckets.
 
-36 bands of 4 samples miss a pair at similarity 0.75 with a chance of 1e-6; the sketches let pass estimates from 0.55
-on, more than five standard errors below the threshold.
+36 bands of 4 samples miss a pair at similarity 0.75 with a chance of 1e-6. The sketches fold one-permutation samples
+(the smallest hash in each of BINS bins), so that texts with few shingles are sampled almost whole; a pair is let pass
+unless its estimate lies more than MARGIN standard errors below the threshold.
 
 Defined results: null, empty and blank texts have an empty set and are linked with nothing; texts with fewer than five
 words are one shingle; repeated rows of one doc_id stay and share a component; an empty table gives none; only the id
@@ -19,8 +21,6 @@ and text columns are read.
 
 from __future__ import annotations
 
-import math
-
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -31,8 +31,9 @@ from .common import byte_view, documents, keyed_text, mixed, settled, text_slice
 WORDS = 5
 THRESHOLD = 75  # per cent
 BANDS, ROWS = 36, 4
-SKETCH_BITS = 512
-LET_PASS = 0.55
+BINS, SKETCH_BITS = 2048, 2048
+MARGIN = 5.5
+ROUNDS = 4
 
 # A-Z are lower-cased; blank and 0x09 to 0x0D part words. The byte 0 is part of words, so all are raised by one.
 _CLASS = np.arange(1, 257, dtype=np.uint16)
@@ -77,10 +78,19 @@ def _signatures(s: np.ndarray, begin: np.ndarray) -> tuple[np.ndarray, ...]:
     for r in range(ROWS):
         bands = mixed(bands * np.uint64(31) + low[:, r::ROWS] + np.uint64(r + 1))
     bands = mixed(bands + np.arange(BANDS, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-    bit = (mixed(low + np.arange(BANDS * ROWS, dtype=np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F)) % np.uint64(SKETCH_BITS)).astype(np.int64)
-    odd = np.zeros((len(at), SKETCH_BITS), np.uint8)
-    np.add.at(odd, (np.repeat(np.arange(len(at)), BANDS * ROWS), bit.ravel()), 1)
-    return digest, bands, np.packbits(odd & 1, axis=1).view(np.uint64)
+    # one-permutation samples: the top bits of a hash name the bin, the smallest of a bin is its sample
+    n = np.diff(np.r_[at, len(s)])
+    owner = np.repeat(np.arange(len(at)), n)
+    h = mixed(s ^ np.uint64(0x5DEECE66D))
+    order = np.lexsort((h, owner))
+    h, owner = h[order], owner[order]
+    bin_ = h // np.uint64((1 << 64) // BINS)
+    sample = np.r_[True, (bin_[1:] != bin_[:-1]) | (owner[1:] != owner[:-1])]
+    bit = (mixed(h[sample]) % np.uint64(SKETCH_BITS)).astype(np.int64)
+    odd = np.bincount(owner[sample] * SKETCH_BITS + bit, minlength=len(at) * SKETCH_BITS).astype(np.uint8).reshape(len(at), SKETCH_BITS) & 1
+    # the last two numbers: how many samples, how many shingles
+    count = np.stack([np.bincount(owner[sample], minlength=len(at)), n], axis=1).astype(np.uint64)
+    return digest, bands, np.concatenate([np.packbits(odd, axis=1).view(np.uint64), count], axis=1)
 
 
 def _longs(a: np.ndarray, rows: np.ndarray, n: int) -> pa.Array:
@@ -99,17 +109,29 @@ def signatures(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id")
                 s, begin = shingle_sets(piece.column("text"))
                 n = np.diff(begin)
                 rows = np.flatnonzero(n)
-                digest, bands, sketch = _signatures(s, np.r_[begin[rows], len(s)]) if len(rows) else (np.zeros((0, k), np.uint64) for k in (2, BANDS, SKETCH_BITS // 64))
+                digest, bands, sketch = _signatures(s, np.r_[begin[rows], len(s)]) if len(rows) else (np.zeros((0, k), np.uint64) for k in (2, BANDS, SKETCH_BITS // 64 + 2))
                 yield pa.RecordBatch.from_arrays([piece.column(0), pa.array(n, pa.int64()), *(_longs(x, rows, len(n)) for x in (digest, bands, sketch))], names=["doc_id", "n_shingles", "digest", "bands", "sketch"])
 
     return keyed_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, n_shingles long, digest array<long>, bands array<long>, sketch array<long>")
 
 
 def _similar(a: str, b: str) -> Column:
-    """Whether the odd sketches leave a similarity of LET_PASS or more possible."""
-    k, n = BANDS * ROWS, SKETCH_BITS
-    most = n / 2 * (1 - math.exp(-4 * k * (1 - LET_PASS) / n))
-    return F.expr(" + ".join(f"bit_count({a}[{i}] ^ {b}[{i}])" for i in range(n // 64)) + f" <= {most}")
+    """Whether the odd sketches leave a similarity of the threshold possible.
+
+    The XOR count gives how many samples differ, so how many agree; at the threshold as many agree as it has of the
+    bins that the union fills. The error is that of the sampling (only bins that several shingles share lose any) and
+    that of the parity count.
+    """
+    n, t, words = SKETCH_BITS, THRESHOLD / 100, SKETCH_BITS // 64
+    count = " + ".join(f"bit_count({a}[{i}] ^ {b}[{i}])" for i in range(words))
+    differ = f"(-{n / 2} * ln(greatest(1 - 2D * ({count}) / {n}, 1e-6D)))"
+    agree = f"(({a}[{words}] + {b}[{words}] - {differ}) / 2)"
+    union = f"(({a}[{words + 1}] + {b}[{words + 1}]) / {1 + t})"
+    filled = f"({BINS} * (1 - exp(-{union} / {BINS})))"
+    at = f"(2 * {filled} * {1 - t})"  # differing samples at the threshold
+    sampling = f"({t * (1 - t)} * least({filled}, 2 * ({union} - {filled})))"
+    parity = f"(({n / 4} * (exp(4 * {at} / {n}) - 1) - {at}) / 4)"
+    return F.expr(f"{agree} >= {t} * {filled} - {MARGIN} * sqrt(greatest({sampling} + {parity}, 0)) - 2")
 
 
 def confirmed(pairs: DataFrame, texts: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
@@ -127,7 +149,7 @@ def confirmed(pairs: DataFrame, texts: DataFrame, threshold: int = THRESHOLD) ->
                 yield piece.select(["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     needed = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    texts = texts.join(needed, "doc_id", "left_semi").groupBy("doc_id").agg(F.first("text").alias("text"))
+    texts = texts.join(needed.hint("merge"), "doc_id", "left_semi")
     own = pairs.join(texts.withColumnsRenamed({"doc_id": "a", "text": "text_a"}), "a").join(texts.withColumnsRenamed({"doc_id": "b", "text": "text_b"}), "b")
     return own.select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long")
 
@@ -165,24 +187,45 @@ def near_duplicates(docs: DataFrame, text_col: str = "text", id_col: str = "doc_
     holders = settled(holders, "holders")
     sketches = holders.select("doc_id", "sketch")
     band = holders.select("doc_id", F.explode("bands").alias("bucket"))
-    buckets = band.groupBy("bucket").agg(F.count("*").alias("n"), F.min("doc_id").alias("pivot")).where("n > 1")
-    members = settled(band.join(buckets, "bucket").select("bucket", "pivot", "doc_id"), "members")
+    buckets = band.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1").select("bucket")
+    members = settled(band.join(buckets.hint("merge"), "bucket", "left_semi"), "members")
+    # the texts that may be compared, once each; from here on only this table is joined
+    own = texts.join(members.select("doc_id").distinct().hint("merge"), "doc_id", "left_semi")
+    compared = settled(own.dropDuplicates(["doc_id"]), "compared")
 
     def screened(pairs: DataFrame) -> DataFrame:
-        own = pairs.join(sketches.withColumnsRenamed({"doc_id": "a", "sketch": "x"}), "a").join(sketches.withColumnsRenamed({"doc_id": "b", "sketch": "y"}), "b")
+        own = pairs.join(sketches.withColumnsRenamed({"doc_id": "a", "sketch": "x"}).hint("merge"), "a").join(sketches.withColumnsRenamed({"doc_id": "b", "sketch": "y"}).hint("merge"), "b")
         return own.where(_similar("x", "y")).select("a", "b")
 
-    stars = settled(screened(members.where("doc_id > pivot").select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).distinct()), "stars")
-    links = settled(confirmed(stars, texts), "links")
-    found = components(links)
+    def placed(found: DataFrame | None) -> DataFrame:
+        if found is None:
+            return members.withColumn("component", F.col("doc_id"))
+        own = members.join(found.withColumnRenamed("node", "doc_id").hint("merge"), "doc_id", "left")
+        return own.select("bucket", "doc_id", F.coalesce("component", "doc_id").alias("component"))
+
+    found = tried = links = None
+    for turn in range(ROUNDS):
+        now = placed(found)
+        order = F.xxhash64("doc_id", F.lit(turn)) if turn else F.col("doc_id")
+        pivots = now.groupBy("bucket").agg(F.min(F.struct(order.alias("o"), "doc_id", "component")).alias("x"), F.min("component").alias("low"), F.max("component").alias("high"))
+        pivots = pivots.where("low < high").select("bucket", F.col("x.doc_id").alias("pivot"), F.col("x.component").alias("of"))
+        stars = now.join(pivots.hint("merge"), "bucket").where("component <> of").select(F.least("pivot", "doc_id").alias("a"), F.greatest("pivot", "doc_id").alias("b")).distinct()
+        stars = stars if tried is None else stars.join(tried.hint("merge"), ["a", "b"], "left_anti")
+        stars = settled(screened(stars), "stars")
+        fresh = settled(confirmed(stars, compared), "links")
+        tried = stars if tried is None else tried.unionByName(stars)
+        links = fresh if links is None else links.unionByName(fresh)
+        if turn and fresh.isEmpty():
+            break
+        found = components(links)
 
-    placed = members.join(found.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("bucket", "doc_id", F.coalesce("component", "doc_id").alias("component"))
-    mixed_buckets = placed.groupBy("bucket").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x < y").select("bucket")
-    rest = settled(placed.join(mixed_buckets, "bucket", "left_semi").join(sketches, "doc_id"), "rest")
+    now = placed(found)
+    apart = now.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("bucket")
+    rest = settled(now.join(apart.hint("merge"), "bucket", "left_semi").join(sketches.hint("merge"), "doc_id"), "rest")
     other = rest.select("bucket", *(F.col(c).alias(f"o_{c}") for c in ("doc_id", "component", "sketch")))
-    pairs = rest.join(other, "bucket").where((F.col("component") != F.col("o_component")) & (F.col("doc_id") < F.col("o_doc_id")) & _similar("sketch", "o_sketch"))
-    pairs = pairs.select(F.col("doc_id").alias("a"), F.col("o_doc_id").alias("b")).distinct().join(stars, ["a", "b"], "left_anti")
-    more = settled(confirmed(settled(pairs, "pairs"), texts), "links")
+    pairs = rest.join(other.hint("merge"), "bucket").where((F.col("component") != F.col("o_component")) & (F.col("doc_id") < F.col("o_doc_id")) & _similar("sketch", "o_sketch"))
+    pairs = pairs.select(F.col("doc_id").alias("a"), F.col("o_doc_id").alias("b")).distinct().join(tried.hint("merge"), ["a", "b"], "left_anti")
+    more = settled(confirmed(settled(pairs, "pairs"), compared), "links")
     if not more.isEmpty():
         found = components(links.unionByName(more))
     own = sig.select("doc_id", "n_shingles", "digest").join(classes, "digest", "left")

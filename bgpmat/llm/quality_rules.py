@@ -106,6 +106,13 @@ def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "tex
     return measured(docs, text_col).withColumn("base_failed", base).withColumn("kept", ~F.col("base_failed") & rules_to_column(rules))
 
 
+def passing(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text") -> DataFrame:
+    """The documents that pass, with their own columns. The verdict is tied to the row number, always 0 or more, which
+    keeps the optimizer from moving the filter below the figures and writing each of them out many times over."""
+    verdict = F.col("kept") & (F.monotonically_increasing_id() >= 0)
+    return judge(docs, rules, text_col).withColumn("kept", verdict).where("kept").select(docs.columns)
+
+
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judge(documents(spark, sf_dir).select("doc_id", "text")).select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept"

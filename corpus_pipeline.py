@@ -11,7 +11,7 @@ from bgpmat.llm.common import documents, settled
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the rules reject go."""
-    return quality_rules.judge(docs).where("kept").select(docs.columns)
+    return quality_rules.passing(docs)
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

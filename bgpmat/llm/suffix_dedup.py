@@ -36,11 +36,13 @@ ANCHOR = 16
 SHALLOW = 24
 #: Bytes of text that are looked at together for anchors.
 SLICE = 1 << 20
+#: Bytes of text whose anchors are packed together.
+AT_A_TIME = 8 << 20
 #: An anchor in more than 1 of so many documents is hot: at most HOT_SHARE times the anchors of a document are.
 HOT_SHARE = 500
 HOT_LEAST = 200
 #: Windows that are sorted at once.
-AT_ONCE = 1_500_000
+AT_ONCE = 500_000
 
 
 class BlindTrie:
@@ -207,9 +209,9 @@ def shared_anchors(texts: DataFrame, buckets: int, hot_from: int) -> DataFrame:
     """Rows (doc_id, place) of anchors that two documents have, and (null, anchor) of the hot ones."""
 
     def send(batches):
-        for b in batches:
+        for piece_of in (p for b in batches for p in text_slices(b, limit=AT_A_TIME)):
             keys, docs, places = [], [], []
-            for piece in text_slices(b, limit=SLICE):
+            for piece in text_slices(piece_of, limit=SLICE):
                 data, off = byte_view(piece.column("text"))
                 _, doc, at, h = anchors(data, off)
                 own = np.flatnonzero(np.r_[True, at[1:] != at[:-1]]) if len(at) else at
@@ -305,7 +307,7 @@ def removals(found: DataFrame, hot: np.ndarray, n_parts: int) -> DataFrame:
 
     def local(batches):
         for b in batches:
-            for piece in text_slices(b):
+            for piece in text_slices(b, limit=SLICE):
                 data, off = byte_view(piece.column("text"))
                 ids = np.asarray(piece.column("doc_id"), dtype=np.int64)
                 starts, doc, at, h = anchors(data, off)
@@ -388,7 +390,7 @@ def deduplicated(docs: DataFrame, with_text: bool = False, text_col: str = "text
     texts = keyed_text(docs, id_col, text_col)
     n_docs = docs.count()
     parts = partitions(spark)
-    buckets = max(parts, n_docs // 20_000 + 1)
+    buckets = max(4 * parts, n_docs // 5_000 + 1)
     shared = settled(shared_anchors(texts, buckets, max(HOT_LEAST, n_docs // HOT_SHARE)), "anchors")
     hot = np.array([r[0] for r in shared.where("doc_id is null").select("place").distinct().collect()], dtype=np.int64)
     places = shared.where("doc_id is not null").groupBy("doc_id").agg(F.collect_list("place").alias("places"))

@@ -69,19 +69,21 @@ class PieceEncoder:
         if len(self.memo) > self.memo_size:
             self._reset()
         split = [lower_pieces(t) for t in texts]
-        fresh = {w for s in split if s is not None for w in s if w not in self.memo}
+        found = [None if s is None else list(map(self.memo.get, s)) for s in split]
+        fresh = {w for s, f in zip(split, found, strict=True) if f is not None and None in f for w, k in zip(s, f, strict=True) if k is None}
         if fresh:
             self._learn(sorted(fresh))
+            found = [list(map(self.memo.get, s)) if f is not None and None in f else f for s, f in zip(split, found, strict=True)]
         flat = np.concatenate(self.flat) if self.flat else np.zeros(0, np.uint32)
         self.flat = [flat]
         begin, size = np.array(self.begin, dtype=np.int64), np.array(self.size, dtype=np.int64)
         tail = np.zeros(0, np.uint32) if end_id is None else np.array([end_id], dtype=np.uint32)
-        out, memo = [], self.memo
-        for t, s in zip(texts, split, strict=True):
-            if s is None:
+        out = []
+        for t, f in zip(texts, found, strict=True):
+            if f is None:
                 own = np.array(self.tok.encode(t, add_special_tokens=False).ids, dtype=np.uint32)
             else:
-                k = np.fromiter(map(memo.__getitem__, s), dtype=np.int64, count=len(s))
+                k = np.array(f, dtype=np.int64)
                 n = size[k]
                 stop = np.cumsum(n)
                 own = flat[np.arange(stop[-1] if len(stop) else 0) + np.repeat(begin[k] - stop + n, n)]
@@ -89,7 +91,7 @@ class PieceEncoder:
         return (np.concatenate(out) if out else tail[:0]), np.array([len(x) for x in out], dtype=np.int64)
 
 
-def to_planes(ids: np.ndarray, level: int = 3) -> tuple[int, list[int], bytes]:
+def to_planes(ids: np.ndarray, level: int = 1) -> tuple[int, list[int], bytes]:
     """(number of planes, end of each plane, their bytes): blocks padded to BLOCK_IDS, bit k of every id in plane k."""
     bits = max(1, int(ids.max(initial=0)).bit_length())
     padded = np.zeros(-(-max(1, len(ids)) // BLOCK_IDS) * BLOCK_IDS, dtype=np.uint32)

@@ -47,7 +47,7 @@ class PathCache:
         a = self.graph.matrix(first)
         b = self.graph.matrix(second)
         path = shared_folder(self.graph.spark, "path")
-        a.join(b.withColumnsRenamed({"row": "col", "col": "end"}), "col").select("row", F.col("end").alias("col")).distinct().write.parquet(path)
+        a.join(b.select(F.col("row").alias("col"), F.col("col").alias("end")), "col").select("row", F.col("end").alias("col")).distinct().write.parquet(path)
         self.paths[first, second] = path
         return path
 

@@ -14,6 +14,9 @@ no rows; only the id and text columns are read.
 from __future__ import annotations
 
 import zlib
+from collections import defaultdict
+from functools import lru_cache
+from itertools import count, islice
 
 import numpy as np
 import pyarrow as pa
@@ -32,35 +35,39 @@ CHUNK_SCHEMA = "part int, inside long, n_ids long, n_docs int, doc_ids binary, l
 class PieceEncoder:
     """Ids of whole texts by the tokenizers library; plain texts go through a bounded memo of pieces."""
 
-    def __init__(self, path: str, memo: int = 400_000):
+    def __init__(self, path: str, memo: int = 600_000):
         self.path, self.memo_size, self.tok = path, memo, None
 
-    def __getstate__(self):
-        return {"path": self.path, "memo_size": self.memo_size, "tok": None}
+    def __reduce__(self):
+        return shared_encoder, (self.path, self.memo_size)
 
     def _open(self):
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(self.path)
+        vocabulary, suffix = self.tok.get_vocab(), self.tok.model.end_of_word_suffix
+        self.last = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.last[[i for t, i in vocabulary.items() if t.endswith(suffix)]] = True
         self._reset()
 
     def _reset(self):
-        self.memo, self.flat, self.begin, self.size = {}, [], [], []
-
-    def _learn(self, words: list[str]) -> None:
-        """Encodes words in one call: blanks keep them apart, and word numbers give the ids of each."""
-        enc = self.tok.encode(" ".join(words), add_special_tokens=False)
-        number = np.array(enc.word_ids, dtype=np.int64)
-        sizes = np.bincount(number, minlength=len(words))
-        if len(sizes) != len(words):
+        # a piece gets the next number when it is first looked up; its ids are flat[begin : begin + size]
+        self.memo = defaultdict(count().__next__)
+        self.flat, self.begin, self.size = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64)
+
+    def _learn(self) -> None:
+        """Encodes the new words in one call: blanks keep them apart, and each ends in a token that only ends words."""
+        fresh = len(self.memo) - len(self.begin)
+        if not fresh:
+            return
+        words = list(islice(reversed(self.memo), fresh))[::-1]
+        ids = np.array(self.tok.encode_batch_fast([" ".join(words)], add_special_tokens=False)[0].ids, dtype=np.uint32)
+        sizes = np.diff(np.flatnonzero(self.last[ids]) + 1, prepend=0)
+        if len(sizes) != fresh:
             raise ValueError("the library splits pieces otherwise")
-        base = sum(map(len, self.flat[-1:])) + (self.begin[-1] + self.size[-1] - len(self.flat[-1]) if self.begin else 0)
-        starts = base + np.cumsum(sizes) - sizes
-        self.flat.append(np.array(enc.ids, dtype=np.uint32))
-        for k, w in enumerate(words):
-            self.memo[w] = len(self.begin) + k
-        self.begin += starts.tolist()
-        self.size += sizes.tolist()
+        self.begin = np.concatenate([self.begin, len(self.flat) + np.cumsum(sizes) - sizes])
+        self.size = np.concatenate([self.size, sizes])
+        self.flat = np.concatenate([self.flat, ids])
 
     def encode(self, texts: list[str], end_id: int | None) -> tuple[np.ndarray, np.ndarray]:
         """All ids, one text after another, and the number of each."""
@@ -68,27 +75,29 @@ class PieceEncoder:
             self._open()
         if len(self.memo) > self.memo_size:
             self._reset()
-        split = [lower_pieces(t) for t in texts]
-        found = [None if s is None else list(map(self.memo.get, s)) for s in split]
-        fresh = {w for s, f in zip(split, found, strict=True) if f is not None and None in f for w, k in zip(s, f, strict=True) if k is None}
-        if fresh:
-            self._learn(sorted(fresh))
-            found = [list(map(self.memo.get, s)) if f is not None and None in f else f for s, f in zip(split, found, strict=True)]
-        flat = np.concatenate(self.flat) if self.flat else np.zeros(0, np.uint32)
-        self.flat = [flat]
-        begin, size = np.array(self.begin, dtype=np.int64), np.array(self.size, dtype=np.int64)
+        number, found = self.memo.__getitem__, []
+        for t in texts:  # text by text, so that the pieces of one are gone before the next
+            s = lower_pieces(t)
+            found.append(None if s is None else np.fromiter(map(number, s), np.int64, len(s)))
+        pieces = np.array([0 if f is None else len(f) for f in found], dtype=np.int64)
+        k = np.concatenate([f for f in found if f is not None] + [np.zeros(0, np.int64)])
+        self._learn()
+        n = self.size[k]
+        stop = np.cumsum(n)
+        ids = self.flat[np.arange(stop[-1] if len(stop) else 0) + np.repeat(self.begin[k] - stop + n, n)]
+        cuts = np.r_[0, stop][np.r_[0, np.cumsum(pieces)]]
         tail = np.zeros(0, np.uint32) if end_id is None else np.array([end_id], dtype=np.uint32)
         out = []
-        for t, f in zip(texts, found, strict=True):
-            if f is None:
-                own = np.array(self.tok.encode(t, add_special_tokens=False).ids, dtype=np.uint32)
-            else:
-                k = np.array(f, dtype=np.int64)
-                n = size[k]
-                stop = np.cumsum(n)
-                own = flat[np.arange(stop[-1] if len(stop) else 0) + np.repeat(begin[k] - stop + n, n)]
-            out.append(np.concatenate([own, tail]))
-        return (np.concatenate(out) if out else tail[:0]), np.array([len(x) for x in out], dtype=np.int64)
+        for t, f, a, b in zip(texts, found, cuts[:-1].tolist(), cuts[1:].tolist(), strict=True):
+            out += [ids[a:b] if f is not None else np.array(self.tok.encode(t, add_special_tokens=False).ids, dtype=np.uint32), tail]
+        sizes = np.array([len(x) for x in out], dtype=np.int64).reshape(-1, 2).sum(axis=1)
+        return (np.concatenate(out) if out else tail[:0]), sizes
+
+
+@lru_cache(maxsize=2)
+def shared_encoder(path: str, memo: int) -> PieceEncoder:
+    """One encoder for each worker process: its memo serves one task after another."""
+    return PieceEncoder(path, memo)
 
 
 def to_planes(ids: np.ndarray, level: int = 1) -> tuple[int, list[int], bytes]:

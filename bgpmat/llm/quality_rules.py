@@ -101,16 +101,16 @@ def rules_to_column(rules: tuple[Rule, ...]) -> Column:
 
 
 def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text") -> DataFrame:
-    """The input's columns, the figures, ``base_failed`` and ``kept``."""
+    """The input's columns, the figures, ``base_failed`` and ``kept``. The verdict is tied to the row number, always 0 or
+    more, which keeps the optimizer from moving a filter below the figures and writing each of them out many times over."""
     base = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
-    return measured(docs, text_col).withColumn("base_failed", base).withColumn("kept", ~F.col("base_failed") & rules_to_column(rules))
+    passes = rules_to_column(rules) & (F.monotonically_increasing_id() >= 0)
+    return measured(docs, text_col).withColumn("base_failed", base).withColumn("kept", ~F.col("base_failed") & passes)
 
 
 def passing(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text") -> DataFrame:
-    """The documents that pass, with their own columns. The verdict is tied to the row number, always 0 or more, which
-    keeps the optimizer from moving the filter below the figures and writing each of them out many times over."""
-    verdict = F.col("kept") & (F.monotonically_increasing_id() >= 0)
-    return judge(docs, rules, text_col).withColumn("kept", verdict).where("kept").select(docs.columns)
+    """The documents that pass, with their own columns."""
+    return judge(docs, rules, text_col).where("kept").select(docs.columns)
 
 
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -5,7 +5,8 @@
 2. Texts with equal sets are one class, held by its smallest doc_id; only such holders go on.
 3. In each band bucket the members are paired with one member, a pivot (a star, never all pairs). The XOR population
    count of the sketches drops pairs that are clearly below the threshold, the rest is confirmed on the full sets. Links
-   give components; members still apart from the pivots of their buckets get other pivots, ROUNDS times.
+   give components; members still apart from the pivots of their buckets get other pivots, ROUNDS times. The first round
+   takes the buckets of FIRST_BANDS bands only: it joins most of a large group, which then costs no pairs in the others.
 4. Buckets that still hold several components are looked at again: their members of different
    components are paired, again behind the sketches, and confirmed. After that no two members of one bucket can be
    linked and apart, so nothing is lost against comparing all pairs of all buckets.
@@ -34,6 +35,7 @@ BANDS, ROWS = 36, 4
 BINS, SKETCH_BITS = 2048, 2048
 MARGIN = 5.5
 ROUNDS = 4
+FIRST_BANDS = 3
 
 # A-Z are lower-cased; blank and 0x09 to 0x0D part words. The byte 0 is part of words, so all are raised by one.
 _CLASS = np.arange(1, 257, dtype=np.uint16)
@@ -186,7 +188,7 @@ def near_duplicates(docs: DataFrame, text_col: str = "text", id_col: str = "doc_
     holders = sig.join(classes.select(F.col("holder").alias("doc_id")), "doc_id", "left_semi").select("doc_id", "bands", "sketch").dropDuplicates(["doc_id"])
     holders = settled(holders, "holders")
     sketches = holders.select("doc_id", "sketch")
-    band = holders.select("doc_id", F.explode("bands").alias("bucket"))
+    band = holders.select("doc_id", F.posexplode("bands").alias("band", "bucket")).withColumn("band", F.col("band").cast("byte"))
     buckets = band.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1").select("bucket")
     members = settled(band.join(buckets.hint("merge"), "bucket", "left_semi"), "members")
     # the texts that may be compared, once each; from here on only this table is joined
@@ -201,11 +203,11 @@ def near_duplicates(docs: DataFrame, text_col: str = "text", id_col: str = "doc_
         if found is None:
             return members.withColumn("component", F.col("doc_id"))
         own = members.join(found.withColumnRenamed("node", "doc_id").hint("merge"), "doc_id", "left")
-        return own.select("bucket", "doc_id", F.coalesce("component", "doc_id").alias("component"))
+        return own.select("bucket", "band", "doc_id", F.coalesce("component", "doc_id").alias("component"))
 
     found = tried = links = None
     for turn in range(ROUNDS):
-        now = placed(found)
+        now = placed(found).where(F.col("band") < (BANDS if turn else FIRST_BANDS))
         order = F.xxhash64("doc_id", F.lit(turn)) if turn else F.col("doc_id")
         pivots = now.groupBy("bucket").agg(F.min(F.struct(order.alias("o"), "doc_id", "component")).alias("x"), F.min("component").alias("low"), F.max("component").alias("high"))
         pivots = pivots.where("low < high").select("bucket", F.col("x.doc_id").alias("pivot"), F.col("x.component").alias("of"))

@@ -11,9 +11,10 @@
    components are paired, again behind the sketches, and confirmed. After that no two members of one bucket can be
    linked and apart, so nothing is lost against comparing all pairs of all buckets.
 
-36 bands of 4 samples miss a pair at similarity 0.75 with a chance of 1e-6. The sketches fold one-permutation samples
-(the smallest hash in each of BINS bins), so that texts with few shingles are sampled almost whole; a pair is let pass
-unless its estimate lies more than MARGIN standard errors below the threshold.
+36 bands of 4 samples miss a pair at similarity 0.75 with a chance of 1e-6. Texts of up to WHOLE shingles fold each of
+them into the sketch: the XOR then has at most as many bits as shingles differ, so no linked pair is ever dropped. Longer
+ones fold one-permutation samples (the smallest hash in each of BINS bins), and a pair is let pass unless its estimate
+lies more than MARGIN standard errors below the threshold. A pair on both sides of WHOLE is let pass if its sizes allow.
 
 Defined results: null, empty and blank texts have an empty set and are linked with nothing; texts with fewer than five
 words are one shingle; repeated rows of one doc_id stay and share a component; an empty table gives none; only the id
@@ -32,7 +33,7 @@ from .common import byte_view, documents, keyed_text, mixed, settled, text_slice
 WORDS = 5
 THRESHOLD = 75  # per cent
 BANDS, ROWS = 36, 4
-BINS, SKETCH_BITS = 2048, 2048
+WHOLE, BINS, SKETCH_BITS = 1024, 2048, 2048
 MARGIN = 5.5
 ROUNDS = 4
 FIRST_BANDS = 3
@@ -87,7 +88,7 @@ def _signatures(s: np.ndarray, begin: np.ndarray) -> tuple[np.ndarray, ...]:
     order = np.lexsort((h, owner))
     h, owner = h[order], owner[order]
     bin_ = h // np.uint64((1 << 64) // BINS)
-    sample = np.r_[True, (bin_[1:] != bin_[:-1]) | (owner[1:] != owner[:-1])]
+    sample = np.r_[True, (bin_[1:] != bin_[:-1]) | (owner[1:] != owner[:-1])] | (n <= WHOLE)[owner]
     bit = (mixed(h[sample]) % np.uint64(SKETCH_BITS)).astype(np.int64)
     odd = np.bincount(owner[sample] * SKETCH_BITS + bit, minlength=len(at) * SKETCH_BITS).astype(np.uint8).reshape(len(at), SKETCH_BITS) & 1
     # the last two numbers: how many samples, how many shingles
@@ -118,22 +119,25 @@ def signatures(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id")
 
 
 def _similar(a: str, b: str) -> Column:
-    """Whether the odd sketches leave a similarity of the threshold possible.
+    """Whether the odd sketches leave a similarity of the threshold possible: the XOR has at most so many bits.
 
-    The XOR count gives how many samples differ, so how many agree; at the threshold as many agree as it has of the
-    bins that the union fills. The error is that of the sampling (only bins that several shingles share lose any) and
-    that of the parity count.
+    For sampled texts, the XOR count gives how many samples differ, so how many agree; at the threshold as many agree as
+    it has of the bins that the union fills. The error is that of the sampling (only bins that several shingles share
+    lose any) and that of the parity count.
     """
     n, t, words = SKETCH_BITS, THRESHOLD / 100, SKETCH_BITS // 64
     count = " + ".join(f"bit_count({a}[{i}] ^ {b}[{i}])" for i in range(words))
-    differ = f"(-{n / 2} * ln(greatest(1 - 2D * ({count}) / {n}, 1e-6D)))"
-    agree = f"(({a}[{words}] + {b}[{words}] - {differ}) / 2)"
-    union = f"(({a}[{words + 1}] + {b}[{words + 1}]) / {1 + t})"
+    size_a, size_b = f"{a}[{words + 1}]", f"{b}[{words + 1}]"
+    union = f"(({size_a} + {size_b}) / {1 + t})"
     filled = f"({BINS} * (1 - exp(-{union} / {BINS})))"
     at = f"(2 * {filled} * {1 - t})"  # differing samples at the threshold
     sampling = f"({t * (1 - t)} * least({filled}, 2 * ({union} - {filled})))"
     parity = f"(({n / 4} * (exp(4 * {at} / {n}) - 1) - {at}) / 4)"
-    return F.expr(f"{agree} >= {t} * {filled} - {MARGIN} * sqrt(greatest({sampling} + {parity}, 0)) - 2")
+    agree = f"({t} * {filled} - {MARGIN} * sqrt(greatest({sampling} + {parity}, 0)) - 2)"
+    sampled = f"({n / 2} * (1 - exp(-2 * ({a}[{words}] + {b}[{words}] - 2 * {agree}) / {n})))"
+    limit = f"if({size_a} <= {WHOLE}, {1 - t} * {union}, {sampled}) + 1e-6"
+    sizes = f"100 * least({size_a}, {size_b}) >= {THRESHOLD} * greatest({size_a}, {size_b})"
+    return F.expr(f"{sizes} and (({size_a} <= {WHOLE}) <> ({size_b} <= {WHOLE}) or ({count}) <= {limit})")
 
 
 def confirmed(pairs: DataFrame, texts: DataFrame, threshold: int = THRESHOLD) -> DataFrame:

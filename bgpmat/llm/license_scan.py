@@ -1,7 +1,7 @@
 """License scans: ordered signature rules over normalised words, native Spark SQL only.
 
-A text becomes its lower-cased words joined by single blanks. A cheap keyword test decides whether any rule can
-apply; only then each word that may begin a signature is looked at, and the rules of its first word are tried on the
+A text becomes its lower-cased words joined by single blanks. A cheap test for words that the rules themselves need
+(worked out from them, each rule has one) decides whether any rule can apply; only then each word that may begin a signature is looked at, and the rules of its first word are tried on the
 next words. Of the rules that match at one place the one of the best priority stands; a detection that lies within
 another one (from an earlier or the same start) of the same or better priority is suppressed.
 
@@ -11,6 +11,7 @@ further columns do not matter; an empty table gives none.
 
 from __future__ import annotations
 
+import re
 from functools import cache
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -21,6 +22,9 @@ from .common import documents
 #: Words after a start that a signature may cover.
 REACH = 16
 
+#: Words of rules that are too common to tell anything.
+COMMON = ("only", "later", "by")
+
 # Phrases and labels of the contract.
 BASE = (("cc by", "cc-by"), ("general public license", "gpl"), ("all rights reserved", "reserved"))
 
@@ -90,13 +94,30 @@ def rules() -> tuple[tuple[str, str, int, float], ...]:
         out += [(f"cc-{short}", f"cc {words}", 50, 0.9), (f"cc-{short}", f"creative commons {long}", 50, 0.9)]
     out += [(label, f"spdx license identifier {rx}", 95, 1.0) for label, rx in (("mit", "mit"), ("isc", "isc"), ("zlib", "zlib"), ("cc0", "cc0 1 0"))]
     out += [(label, rx, 60 if " " in rx else 30, 0.9 if " " in rx else 0.5) for label, rx in SINGLE]
-    return tuple(sorted(out, key=lambda r: (-r[2], -len(r[1]), r[1])))
+    # a version whose zero may be left out comes after those with other minor numbers, or it would take "1.1" for "1"
+    return tuple(sorted(out, key=lambda r: (-r[2], "(?: 0)?" in r[1], -len(r[1]), r[1])))
 
 
 def _first(rx: str) -> str:
     return rx.split(" ")[0].replace("(?:", "")
 
 
+def needed(rx: str) -> list[str]:
+    """Whole words that every match of a rule holds: those outside its choices, optional parts and classes."""
+    fixed = re.sub(r"\(\?:[^()]*\)(?: \?|\?)?", lambda m: " ~ " if m[0].endswith("?") or "|" in m[0] else f" {m[0][3:-1]} ", rx)
+    return [w for w in fixed.split() if re.fullmatch("[a-z0-9]+", w)]
+
+
+@cache
+def gate_words() -> tuple[str, ...]:
+    """Words of which each rule and base phrase needs one: again and again the one that the most of those left need."""
+    left, out = [set(words) - set(COMMON) for words in (*(needed(r[1]) for r in rules()), *(p.split() for p, _ in BASE))], []
+    while left:
+        out.append(min(set().union(*left), key=lambda w: (-sum(w in x for x in left) * (len(w) > 3), -len(w), w)))
+        left = [x for x in left if out[-1] not in x]
+    return tuple(out)
+
+
 def _normal(text: Column) -> Column:
     lower = F.translate(F.coalesce(text, F.lit("")), "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
     return F.trim(F.regexp_replace(lower, "[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+", " "))
@@ -118,7 +139,7 @@ def scan(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """Adds n_words, n_base, first_word, last_word, base_labels, labels, score and detections (array of
     start, end, label, priority and weight, word positions, end exclusive)."""
     firsts = ", ".join(f"'{w}'" for w in sorted({_first(r[1]) for r in rules()}))
-    gate = " or ".join(f"contains(_line, '{k}')" for k in ("licen", "rights", "copyright", "public", " cc ", " cc0 ", "spdx", "bsd", "commons", "permission", "redistribution", "proprietary", "pl ", " c 19", " c 20", "bl ", "sl ", "zero clause", "publication"))
+    gate = " or ".join(f"contains(_line, ' {w} ')" for w in gate_words())
     df = docs.withColumn("_norm", _normal(F.col(text_col)))
     df = df.withColumn("n_words", F.when(F.col("_norm") == "", 0).otherwise(F.length("_norm") - F.length(F.replace("_norm", F.lit(" "), F.lit(""))) + 1).cast("long"))
     df = df.withColumn("_line", F.concat(F.lit(" "), "_norm", F.lit(" ")))

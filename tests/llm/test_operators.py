@@ -125,6 +125,27 @@ def test_licenses(docs):
     assert {"cc-by-nc-4.0", "gpl-3.0"} <= set(got[9]["labels"].split(","))
 
 
+def _examples(rx):
+    """The shortest and a longest text that a rule matches."""
+    short = re.sub(r"(?:\(\?:[^()]*\)| |[a-z])\?", "", rx)
+    long = re.sub(r"(\(\?:[^()]*\)| |[a-z])\?", r"\1", rx)
+    for text in (short, long):
+        text = re.sub(r"\(\?:([^()|]*)[^()]*\)", r"\1", text)
+        yield text.replace("[0-9]{2}", "24").replace("[cs]", "c")
+
+
+def test_every_license_rule_passes_the_gate(spark):
+    texts = {t: (label, rx, p) for label, rx, p, _ in license_scan.rules() for t in _examples(rx)}
+    assert all(re.fullmatch(rx, t) for t, (_, rx, _) in texts.items())
+    df = spark.createDataFrame([(i, f"xx {t} yy") for i, t in enumerate(texts)], "doc_id long, text string")
+    got = by_id(license_scan.scan(df))
+    assert [t for i, t in enumerate(texts) if not got[i]["labels"]] == []
+    assert [(t, label, got[i]["labels"]) for i, (t, (label, _, p)) in enumerate(texts.items()) if p >= 80 and label not in got[i]["labels"].split(",")] == []
+    said = {"Released under CDDL 1.0": "cddl-1.0", "SIL OFL 1.1": "ofl-1.1", "AFL 3.0": "afl-3.0", "GFDL v1.3 or later": "gfdl-1.3-or-later", "ECL 2.0 only": "ecl-2.0-only"}
+    got = by_id(license_scan.scan(spark.createDataFrame(list(enumerate(said)), "doc_id long, text string")))
+    assert [got[i]["labels"] for i in range(len(said))] == list(said.values())
+
+
 def test_near_dedup(docs):
     def shingles(t):
         w = re.findall(r"[^\x20\x09-\x0D]+", (t or "").translate(LOW))

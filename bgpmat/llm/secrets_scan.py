@@ -16,6 +16,7 @@ import hashlib
 import math
 import re
 from collections import Counter
+from itertools import chain
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -37,10 +38,13 @@ SENSITIVE = {
 }
 THRESHOLD = 1.2
 
-_PAIR = re.compile(
-    r"""(?P<q>["']?)(?P<name>[A-Za-z_][A-Za-z0-9_.\-]{0,63})(?P=q)[ \t]{0,8}(?::=|=>|[:=])[ \t]{0,8}"""
-    r"""(?:"(?P<dq>[^"\n]{0,4096})"|'(?P<sq>[^'\n]{0,4096})'|(?P<bare>[A-Za-z0-9+/_.=@$!%^&*~\-]+))"""
-)
+# A name is the run of its characters from the first letter on. Runs, blanks and literals are taken whole (possessive),
+# and no match starts within a run, so that each is read a fixed number of times whatever its length.
+_NAME = r"""(?<![A-Za-z0-9_.\-])[0-9.\-]*+(?P<name>[A-Za-z_][A-Za-z0-9_.\-]*+)"""
+_VALUE = r"""(?:"(?P<dq>[^"\n]*+)"|'(?P<sq>[^'\n]*+)'|(?P<bare>{}[A-Za-z0-9+/_.=@$!%^&*~\-]++))"""
+_PAIR = re.compile(r"""(?P<q>["']?)""" + _NAME + r"""(?P=q)[ \t]*+(?::=|=>|[:=])[ \t]*+""" + _VALUE.format(""))
+# An option's value does not begin as an option does. Looked for apart, as its bare value may be a pair itself.
+_OPTION = re.compile(r"(?<![A-Za-z0-9_.\-])(?=--[A-Za-z_])" + _NAME + r"[ \t]++" + _VALUE.format("(?!-)"))
 _IDENTIFIER = re.compile(r"[A-Za-z_][A-Za-z0-9_.]*\Z")
 _PARTS = re.compile(r"[A-Z]+(?![a-z])|[A-Z]?[a-z]+|[0-9]+")
 
@@ -65,7 +69,7 @@ def lexed(text: str) -> list[tuple[int, int, float]]:
     """(start, end, score) of the literals whose names make them secrets."""
     literals: list[tuple[str, int, int, str]] = []
     aliases: dict[str, set[str]] = {}  # source name -> names that are bound to it
-    for m in _PAIR.finditer(text):
+    for m in chain(_PAIR.finditer(text), _OPTION.finditer(text) if "--" in text else ()):
         part = next(p for p in ("dq", "sq", "bare") if m[p] is not None)
         if part == "bare" and _IDENTIFIER.match(m[part]):
             aliases.setdefault(m[part], set()).add(m["name"])
@@ -104,7 +108,7 @@ _HEX_CLASS = bytes(120 if c in b"0123456789abcdef" else 32 for c in range(256))
 
 def all_spans(text: str) -> list[tuple[int, int, int]]:
     spans = base_spans(text)
-    if "=" in text or ":" in text:
+    if "=" in text or ":" in text or "--" in text:
         spans += [(s, e, 3) for s, e, _ in lexed(text)]
     return sorted(set(spans))
 

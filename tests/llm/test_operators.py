@@ -2,6 +2,7 @@
 
 import hashlib
 import re
+import time
 import zlib
 
 import numpy as np
@@ -91,6 +92,22 @@ def test_secrets(docs):
     assert by_id(secrets_scan.redact(docs))[0]["text"] is None
 
 
+def test_secrets_of_any_length_and_form():
+    mixed = "".join(f"aZ{k}#" for k in range(2000))
+    for text, secret in (
+        (f'private_key = "{mixed}"', mixed), (f"private_key: '{mixed}'", mixed), ('db_pwd              =              "q8!Zr5#Lm2@Wk9$T"', "q8!Zr5#Lm2@Wk9$T"), ("db_pwd" + "\t" * 300 + ": q8!Zr5.Lm2@Wk9$T", "q8!Zr5.Lm2@Wk9$T"),
+        (f'secret_{"of_a_long_name_" * 9}x = "q8!Zr5#Lm2@Wk9$T"', "q8!Zr5#Lm2@Wk9$T"), ("run --pwd q8!Zr5.Lm2@Wk9$T", "q8!Zr5.Lm2@Wk9$T"), ("run --pwd 'q8!Zr5#Lm2@Wk9$T' x", "q8!Zr5#Lm2@Wk9$T"), ("run --verbose --pwd q8!Zr5.Lm2@Wk9$T", "q8!Zr5.Lm2@Wk9$T"),
+        ("run --verbose db_pwd=q8!Zr5.Lm2@Wk9$T", "q8!Zr5.Lm2@Wk9$T"), ("9db_pwd = q8!Zr5.Lm2@Wk9$T", "q8!Zr5.Lm2@Wk9$T"),
+    ):
+        at = text.index(secret)
+        assert (at, at + len(secret), 3) in secrets_scan.all_spans(text), text[:60]
+        assert secret not in secrets_scan.redacted(text, secrets_scan.all_spans(text))
+    for text in ("a" * 300_000, "a=" + " " * 300_000, ("x" + " " * 99) * 3000, "a" * 99_999 + '="' + "b" * 200_000, '"a' * 100_000, "a='b=\"" * 40_000, "--a " * 80_000, "-" * 300_000):
+        began = time.perf_counter()
+        secrets_scan.lexed(text)
+        assert time.perf_counter() - began < 5
+
+
 def test_quality_rules(docs):
     got = by_id(quality_rules.judge(docs))
     for i, text in enumerate(TEXTS):

@@ -53,18 +53,25 @@ def pick_root(graph: Graph, g: QueryGraph, edges: list[Edge], mode: str = "paper
     return min(edges, key=lambda e: (estimate(graph, g, e), e.id)).s, {e.id: e.id for e in edges}
 
 
-def enumerate_plans(g: QueryGraph, edges: list[Edge], most: int = 64):
-    """Every root with every rank of the edges, distinct trees only, up to ``most``."""
-    seen = set()
-    for root in sorted({v for e in edges for v in (e.s, e.o)}):
-        for perm in itertools.permutations(edges):
-            rank = {e.id: k for k, e in enumerate(perm)}
-            steps = translate(g, unroll(edges, root, rank)).steps
-            if steps not in seen:
-                seen.add(steps)
-                yield root, rank
-                if len(seen) >= most:
-                    return
+def enumerate_plans(g: QueryGraph, edges: list[Edge], most: int | None = None):
+    """Every root with every order of the children at each vertex, one after the other; ``most`` ends it early."""
+
+    def orders(stack: tuple[str, ...], used: tuple[Edge, ...], seen: frozenset[str]):
+        """The orders in which a walk can use the edges; each is another tree or another order of one."""
+        while stack:
+            left = [e for e in edges if stack[-1] in (e.s, e.o) and e not in used]
+            if left:
+                break
+            stack = stack[:-1]
+        else:
+            yield {e.id: k for k, e in enumerate(used)}
+            return
+        for e in left:
+            far = e.o if e.s == stack[-1] else e.s
+            yield from orders(stack if far in seen else (*stack, far), (*used, e), seen | {far})
+
+    roots = sorted({v for e in edges for v in (e.s, e.o)})
+    yield from itertools.islice(((root, rank) for root in roots for rank in orders((root,), (), frozenset({root}))), most)
 
 
 # results

@@ -60,8 +60,8 @@ def phases(text: str, graph: Graph) -> dict[str, float]:
     return {"translate": t1 - t0, "bindings": t2 - t1, "result": time.perf_counter() - t2}
 
 
-def plan_quality(text: str, graph: Graph, most: int = 12, runs: int = 1) -> dict[str, float]:
-    """Seconds of the chosen, the fastest and the slowest plan."""
+def plan_quality(text: str, graph: Graph, most: int | None = None, runs: int = 1) -> dict[str, float]:
+    """Seconds of the chosen, the fastest and the slowest plan, of all plans if ``most`` is not given."""
     g = QueryGraph.of(parse(text))
     times = [timed(lambda p=p: Answer(text, graph, root=p).frame(), runs) for p in enumerate_plans(g, g.components()[0], most)]
     return {"chosen": timed(lambda: Answer(text, graph).frame(), runs), "fastest": min(times), "slowest": max(times)}

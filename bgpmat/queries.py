@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -99,18 +100,29 @@ _add("res_assemble", lambda s, d: answer(select(ALL["q_tree_fig3"]), graph_of(s,
 _add("res_shadow_filter", lambda s, d: answer(select(ALL["q_triangle_directed"]), graph_of(s, d), fuse_shadow=False), SQL["q_triangle_directed"])
 
 
-def plan_all_equal(spark: SparkSession, sf_dir: str, key: str = "wl_w_f1", most: int = 6) -> DataFrame:
-    """Answers of several plans, all together as a set: equal to one answer if all plans agree."""
-    g, out = graph_of(spark, sf_dir), None
-    q = QueryGraph.of(parse(select(ALL[key])))
-    for p in enumerate_plans(q, q.components()[0], most):
-        df = Answer(select(ALL[key]), g, root=p).frame()
-        out = df if out is None else out.unionByName(df)
-    return out.distinct()
+def plan_all_equal(spark: SparkSession, sf_dir: str, key: str = "wl_w_f1", most: int | None = None, at_once: int = 4) -> DataFrame:
+    """The answer, if every plan gives the same rows; else an error that names the plans that do not. Plans are compared
+    by number and hash sum of their rows, each in a job of its own, ``at_once`` of them at a time."""
+    g, text = graph_of(spark, sf_dir), select(ALL[key])
+    q = QueryGraph.of(parse(text))
+    plans = list(enumerate_plans(q, q.components()[0], most))
+
+    def digest(p) -> tuple:
+        ids = Answer(text, g, root=p).ids()
+        row_hash = F.xxhash64(*(F.col(f"`{c}`") for c in sorted(ids.columns))).cast("decimal(38,0)")
+        return tuple(ids.agg(F.count("*"), F.sum(row_hash)).first())
+
+    with ThreadPoolExecutor(at_once) as pool:
+        found = list(pool.map(digest, plans))
+    if len(set(found)) != 1:
+        raise ValueError(f"{key}: plans differ: {[(plans[i], x) for i, x in enumerate(found) if x != found[0]]}")
+    return Answer(text, g, root=plans[0]).frame()
 
 
 _add("plan_all_equal", plan_all_equal, SQL["wl_w_f1"])
-_add("wl_plans", lambda s, d: plan_all_equal(s, d, "wl_d3b", 6), SQL["wl_d3b"])
+_add("wl_plans", lambda s, d: plan_all_equal(s, d, "wl_d3b"), SQL["wl_d3b"])
+for _k in ("wl_d1", "wl_d7"):
+    _add(f"wl_plans_{_k[3:]}", lambda s, d, k=_k: plan_all_equal(s, d, k), SQL[_k])
 _add("bgp_flagship", QUERIES["q_tree_fig3"], SQL["q_tree_fig3"])
 _add("api_builder", lambda s, d: Answer(Bgp(()).pattern("?o", "placedBy", "?c").pattern("?c", "locatedIn", "N:7"), graph_of(s, d)).frame(), oracle("?o placedBy ?c · ?c locatedIn N:7"))
 

@@ -1,11 +1,12 @@
 """Worked examples on the toy graph and random graphs against enumeration."""
 
+import itertools
 import random
 
 import pytest
 
-from bgpmat import baselines
-from bgpmat.engine import Answer, answer, select
+from bgpmat import baselines, queries
+from bgpmat.engine import Answer, answer, enumerate_plans, select
 from bgpmat.graph import Graph, toy_graph
 from bgpmat.pattern import QueryGraph, parse, shape
 from bgpmat.program import Open, Trim, full_reducer, translate, unroll, walk
@@ -61,6 +62,30 @@ def test_shapes():
     assert [shape(parse(select(p))) for p in ("?x a ?y", "?x a ?y · ?x b ?z · ?x c ?w", "?x a ?y · ?y b ?x", "?x a ?y · ?u b ?v")] == ["linear", "star", "cyclic", "disconnected"]
 
 
+def test_all_plans_are_enumerated():
+    for key in ("wl_d1", "wl_d3b", "wl_d7", "q_selfloop", "q_triangle_directed", "q_parallel_edges"):
+        g = QueryGraph.of(parse(select(queries.ALL[key])))
+        steps = [translate(g, unroll(g.edges, root, rank)).steps for root, rank in enumerate_plans(g, g.components()[0])]
+        every = {translate(g, unroll(g.edges, v, {e.id: k for k, e in enumerate(perm)})).steps for v in {v for e in g.edges for v in (e.s, e.o)} for perm in itertools.permutations(g.edges)}
+        assert len(steps) == len(set(steps)), key
+        assert set(steps) == every, key
+
+
+def test_a_wrong_plan_is_seen(spark, monkeypatch):
+    class Wrong(Answer):
+        def ids(self):
+            return super().ids().limit(0) if self.root == last else super().ids()
+
+    monkeypatch.setitem(queries.ALL, "toy", "?x a ?y · ?y c ?z · ?x b ?w")
+    monkeypatch.setattr(queries, "graph_of", lambda s, d: toy_graph(s))
+    g = QueryGraph.of(parse(select(queries.ALL["toy"])))
+    last = list(enumerate_plans(g, g.edges))[-1]
+    assert rows(queries.plan_all_equal(spark, "", "toy")) == {("A", "C", "D", "B")}
+    monkeypatch.setattr(queries, "Answer", Wrong)
+    with pytest.raises(ValueError, match="plans differ"):
+        queries.plan_all_equal(spark, "", "toy")
+
+
 def test_random_graphs(spark):
     rnd = random.Random(3)
     for _ in range(2):

@@ -247,9 +247,15 @@ def _stream(spark: SparkSession, sf_dir: str, fn) -> DataFrame:
     return fn(streaming.event_stream(spark, f"{folder}/in"), folder)
 
 
-_add("stream_tumbling", lambda s, d: _stream(s, d, lambda e, f: streaming.drained(streaming.windowed(e, "1 hour", late="3650 days"), f)))
-_add("stream_sliding", lambda s, d: _stream(s, d, lambda e, f: streaming.drained(streaming.windowed(e, "1 hour", "30 minutes"), f)))
-_add("stream_session", lambda s, d: _stream(s, d, lambda e, f: streaming.drained(streaming.sessions(e, "30 minutes"), f)))
+def _windows(make, late: str, size: str) -> Query:
+    return lambda s, d: _stream(s, d, lambda e, f: streaming.drained_windows(make(e, late), f, f"{f}/in", late, size))
+
+
+_EVENTS_AT = "SELECT ts, time_bucket(INTERVAL 30 MINUTE, ts) AS half, time_bucket(INTERVAL 1 HOUR, ts) AS hour, user_id, event_type AS p FROM events WHERE ts IS NOT NULL"
+_add("stream_tumbling", _windows(lambda e, late: streaming.windowed(e, "1 hour", late=late), "3650 days", "1 hour"), f'SELECT hour AS start, hour + INTERVAL 1 HOUR AS "end", p, count(*) AS n FROM ({_EVENTS_AT}) GROUP BY hour, p')
+_add("stream_sliding", _windows(lambda e, late: streaming.windowed(e, "1 hour", "30 minutes", late), "1 day", "1 hour"), f'SELECT start, start + INTERVAL 1 HOUR AS "end", p, count(*) AS n FROM (SELECT half AS start, p FROM ({_EVENTS_AT}) UNION ALL SELECT half - INTERVAL 30 MINUTE, p FROM ({_EVENTS_AT})) GROUP BY start, p')
+_SESSIONS = f"SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) <= INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM ({_EVENTS_AT}))"
+_add("stream_session", _windows(lambda e, late: streaming.sessions(e, "30 minutes", late), "1 day", "30 minutes"), f"SELECT min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS \"end\", 'U:' || user_id AS s, count(*) AS n FROM ({_SESSIONS}) GROUP BY user_id, k")
 _add("stream_pattern", lambda s, d: _stream(s, d, lambda e, f: streaming.drained(streaming.followed(e, "view", "purchase", late="3650 days"), f)), "SELECT 'U:' || a.user_id AS s, 'I:' || json_extract_string(a.props, '$.k') AS o, a.ts AS t1, b.ts AS t2 FROM events a JOIN events b ON a.user_id = b.user_id AND json_extract_string(a.props, '$.k') = json_extract_string(b.props, '$.k') AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 1 HOUR")
 _add("stream_dedup", lambda s, d: _stream(s, d, lambda e, f: streaming.drained(streaming.deduplicated(e, "3650 days").select("s", "p", "o"), f)), SQL["src_json_edges"])
 

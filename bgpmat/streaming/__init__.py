@@ -22,6 +22,24 @@ def drained(df: DataFrame, folder: str, mode: str = "append") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(f"{folder}/out")
 
 
+def closing_event(spark: SparkSession, path: str, late: str, size: str) -> None:
+    """Adds an event so late that the watermark passes the end of every window of the events before it. Its own window
+    stays open, so it is not seen in any result. Without events there is nothing to close."""
+    last = spark.read.schema(EVENT_SCHEMA).parquet(path).agg(F.max("ts").alias("last")).where("last is not null").select("last")
+    ts = F.expr(f"last + 2 * interval {size} + interval {late} + interval 1 day")
+    values = {"ts": ts}
+    cols = [values.get(c, F.lit(None)).cast(t).alias(c) for c, t in (x.split() for x in EVENT_SCHEMA.split(", "))]
+    last.select(*cols).write.mode("append").parquet(path)
+
+
+def drained_windows(df: DataFrame, folder: str, path: str, late: str, size: str) -> DataFrame:
+    """As ``drained``, with the windows that are open at the end of the events: those come out by a second run, over the
+    closing event alone. ``path``: where the stream reads."""
+    drained(df, folder)
+    closing_event(df.sparkSession, path, late, size)
+    return drained(df, folder)
+
+
 def windowed(edges: DataFrame, size: str, slide: str | None = None, late: str = "1 day") -> DataFrame:
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
     out = edges.withWatermark("ts", late) if edges.isStreaming else edges

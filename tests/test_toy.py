@@ -4,8 +4,9 @@ import itertools
 import random
 
 import pytest
+from pyspark.sql import functions as F
 
-from bgpmat import baselines, queries
+from bgpmat import baselines, queries, streaming
 from bgpmat.engine import Answer, answer, enumerate_plans, select
 from bgpmat.graph import Graph, toy_graph
 from bgpmat.pattern import QueryGraph, parse, shape
@@ -86,6 +87,16 @@ def test_a_wrong_plan_is_seen(spark, monkeypatch):
         queries.plan_all_equal(spark, "", "toy")
 
 
+@pytest.mark.parametrize("key", ["stream_tumbling", "stream_sliding", "stream_session"])
+def test_windows_of_the_last_day_come_out(spark, tmp_path, key):
+    at = ("2024-01-01 10:10:00", "2024-01-01 10:20:00", "2024-01-05 10:50:00", "2024-01-05 10:55:00")
+    events = [(i, t, 1 + i // 3, "view", 1.0, '{"k": 1}') for i, t in enumerate(at)]
+    spark.createDataFrame(events, streaming.EVENT_SCHEMA.replace("ts timestamp_ntz", "ts string")).withColumn("ts", F.col("ts").cast("timestamp_ntz")).write.parquet(f"{tmp_path}/events.parquet")
+    got = queries.QUERIES[key](spark, str(tmp_path)).collect()
+    assert sum(r["n"] for r in got) == len(at) * (2 if key == "stream_sliding" else 1)
+    assert len(got) == {"stream_tumbling": 2, "stream_sliding": 4, "stream_session": 3}[key]
+
+
 def test_random_graphs(spark):
     rnd = random.Random(3)
     for _ in range(2):

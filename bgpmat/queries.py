@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from concurrent.futures import ThreadPoolExecutor
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -172,6 +173,24 @@ def _batch_counts(template: str, slot: str, pred: str, axis: str) -> Query:
 
 _add("wl_batch_commerce", _batch_counts("?o placedBy ?C · ?o type class:Order", "?C", "placedBy", "col"), oracle("?o placedBy ?qid · ?o type class:Order", "qid, count(*) AS n", tail="GROUP BY qid"))
 _add("wl_batch_events", _batch_counts("?u purchase ?I · ?u click ?j", "?I", "purchase", "col"), oracle("?u purchase ?qid · ?u click ?j", "qid, count(*) AS n", tail="GROUP BY qid"))
+# the whole batches: (template, its patterns with the slot ?qid, label and axis of the slot's terms)
+_BATCHES = {
+    "commerce": (
+        ("s4", ALL["wl_s4"].replace("N:7", "?qid"), "locatedIn", "col"), ("s5", ALL["wl_s5"].replace("C:1", "?qid"), "placedBy", "col"), ("s6", ALL["wl_s6"].replace("R:2", "?qid"), "partOf", "col"),
+        ("f1", ALL["wl_w_f1"].replace("R:3", "?qid"), "partOf", "col"), ("l2", ALL["wl_w_l2"].replace("N:5", "?qid"), "locatedIn", "col"),
+    ),
+    "events": (("l3", ALL["wl_w_l3"].replace("I:7", "?qid"), "purchase", "col"), ("s4", ALL["wl_w_s4"].replace("I:3", "?qid"), "view", "col"), ("f5", ALL["wl_w_f5"].replace("I:7", "?qid"), "purchase", "col")),
+}
+
+
+def _batch_all(parts) -> Query:
+    return lambda s, d: reduce(DataFrame.unionByName, (_batch_counts(p, "?qid", pred, axis)(s, d).select(F.lit(name).alias("template"), "qid", "n") for name, p, pred, axis in parts))
+
+
+for _k, _parts in _BATCHES.items():
+    _add(f"wl_batch_{_k}_all", _batch_all(_parts), " UNION ALL ".join(oracle(p, f"'{name}' AS template, qid, count(*) AS n", tail="GROUP BY qid") for name, p, _, _ in _parts))
+_S4 = ALL["wl_s4"].replace("N:7", "?qid")
+_add("batch_star_s4", lambda s, d: extensions.batch(select(_S4), "?qid", [f"N:{i}" for i in range(25)], graph_of(s, d)), oracle(_S4))
 _NEW = [(f"O:{-i}", "placedBy", f"C:{i}") for i in range(1, 11)]
 _NEW_SQL = EDGE_SQL["placedBy"] + " UNION " + " UNION ".join(f"SELECT '{s}', '{o}'" for s, _, o in _NEW)
 _add("upd_insert", lambda s, d: answer(select(ALL["q_tree_chain"]), graph_of(s, d).updated(add=s.createDataFrame(_NEW, tables.SCHEMA))), oracle(ALL["q_tree_chain"], extra={"placedBy": f"SELECT * FROM ({_NEW_SQL}) x(s, o)"}))

@@ -97,6 +97,15 @@ def test_windows_of_the_last_day_come_out(spark, tmp_path, key):
     assert len(got) == {"stream_tumbling": 2, "stream_sliding": 4, "stream_session": 3}[key]
 
 
+def test_whole_batches(spark):
+    sf, g = "/root/testdata/sf0.001", queries.graph_of(spark, "/root/testdata/sf0.001")
+    for batch, single in (("commerce", {("s4", "N:7"): "wl_s4", ("f1", "R:3"): "wl_w_f1"}), ("events", {("f5", "I:7"): "wl_w_f5"})):
+        got = {(r["template"], r["qid"]): r["n"] for r in queries.QUERIES[f"wl_batch_{batch}_all"](spark, sf).collect()}
+        assert {t for t, _ in got} <= {t for t, *_ in queries._BATCHES[batch]}
+        for at, key in single.items():
+            assert got.get(at, 0) == answer(select(queries.ALL[key]), g).count(), at
+
+
 def test_random_graphs(spark):
     rnd = random.Random(3)
     for _ in range(2):

@@ -113,20 +113,16 @@ def union(queries: list[str], graph: Graph) -> DataFrame:
     return out.distinct()
 
 
-def reachable(pred: str, graph: Graph, start: str, most: int = 100) -> DataFrame:
+def reachable(pred: str, graph: Graph, start: str) -> DataFrame:
     """Nodes that one or more edges of a label lead to from a start: each round opens from what the last one added, and
-    is a stored table, so that the plan does not grow."""
+    is a stored table; all rounds are read as one, so that the plan does not grow. Ends when a round adds nothing."""
     spark = graph.spark
     m = graph.matrix(pred)
-    seen, new = None, m.where(F.col("row") == F.lit(graph.id_of(start) or 0)).select(F.col("col").alias("idx")).distinct()
-    for _ in range(most):
-        path = shared_folder(spark, "reach")
-        (new if seen is None else new.join(seen, "idx", "left_anti")).write.parquet(path)
-        new = spark.read.schema("idx long").parquet(path)
+    seen, rounds, new = None, [], m.where(F.col("row") == F.lit(graph.id_of(start) or 0)).select(F.col("col").alias("idx")).distinct()
+    while True:
+        rounds.append(shared_folder(spark, "reach"))
+        (new if seen is None else new.join(seen, "idx", "left_anti")).write.parquet(rounds[-1])
+        seen, new = (spark.read.schema("idx long").parquet(*x) for x in (rounds, rounds[-1:]))
         if new.isEmpty():
-            break
-        seen = new if seen is None else seen.unionByName(new)
+            return graph.decode(seen.select(F.col("idx").alias("x")), ["x"])
         new = m.join(new.withColumnRenamed("idx", "row"), "row", "left_semi").select(F.col("col").alias("idx")).distinct()
-    return graph.decode((seen if seen is not None else new).select(F.col("idx").alias("x")), ["x"])
-
-

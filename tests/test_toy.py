@@ -6,7 +6,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from bgpmat import baselines, queries, streaming
+from bgpmat import baselines, extensions, queries, streaming
 from bgpmat.engine import Answer, answer, enumerate_plans, select
 from bgpmat.graph import Graph, toy_graph
 from bgpmat.pattern import QueryGraph, parse, shape
@@ -87,6 +87,11 @@ def test_a_wrong_plan_is_seen(spark, monkeypatch):
         queries.plan_all_equal(spark, "", "toy")
 
 
+def test_paths_of_any_length(spark):
+    g = Graph.build(spark.createDataFrame([(f"n{i}", "next", f"n{i + 1}") for i in range(103)] + [("n103", "next", "n101")], tables.SCHEMA))
+    assert rows(extensions.reachable("next", g, "n0")) == {(f"n{i}",) for i in range(1, 104)}
+
+
 @pytest.mark.parametrize("key", ["stream_tumbling", "stream_sliding", "stream_session"])
 def test_windows_of_the_last_day_come_out(spark, tmp_path, key):
     at = ("2024-01-01 10:10:00", "2024-01-01 10:20:00", "2024-01-05 10:50:00", "2024-01-05 10:55:00")

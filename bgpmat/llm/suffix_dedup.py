@@ -3,46 +3,59 @@
 A window is a string of 50 bytes; it is removed where it also starts in a document with a smaller id. Sorting every
 suffix of the corpus in one place is out of the question, so suffixes are brought together by content:
 
-1. Every window has an anchor, the 16-byte run of smallest hash inside it (leftmost on ties). Equal windows have equal
-   anchors. Tasks send the anchors of their documents, packed, to buckets by hash; an anchor that one task has already
-   seen in two documents travels as a stub, so that a passage of a third of all documents costs a bucket one entry for
-   each task. What comes back are the places whose anchor stands in two documents or more.
-2. Only windows on such anchors go on. Each task sorts the suffixes at its own windows, decides those that a smaller
-   document of the same task beats, and passes on the rest: stretches of text keyed by anchor, or, for anchors in more
-   than one document of HOT_SHARE, single windows keyed by their own hash, so that no bucket gathers a share of the corpus.
-3. Buckets sort what they are sent in the same way, and the decided windows go back to their documents.
-
-Sorting: multikey quicksort on eight-byte keys down to a depth of 24 bytes; groups that still tie there (long common
-prefixes) are ordered by a blind trie over their distinct tails.
+1. Texts are packed into pieces (whole documents, PIECE bytes or one longer document), written once. All later steps name
+   a place by piece and byte, so rows that share a doc_id are never mixed up.
+2. Every window has an anchor, the 16-byte run of smallest hash inside it (leftmost on ties), and so a core: the anchor
+   with the 17 bytes before it, or, if the window has fewer, with the 17 bytes after it. Equal windows have equal cores.
+   A piece sends the hashes of its cores, sorted and packed, to buckets by hash; the answer is one flag for each: stands
+   in one document only, in several, or in so many (HOT) that it is hot.
+3. Windows on cores of several documents go on. Each piece sorts them, AT_ONCE at a time, decides those that a smaller
+   document of its own beats, and sends one of each of the others, packed with its text, to buckets by core. Windows on a
+   hot core are sent by their own hash, and only once a task unless a smaller document turns up, so that no bucket
+   gathers a share of the corpus. What is equal to a window that was sent shares its fate.
+4. Buckets sort what they are sent in the same way, and the runs of decided windows go back to the pieces.
+
+Sorting: deep-shallow. Down to a depth of SHALLOW bytes a multikey quicksort whose key is eight bytes wide (numpy sorts the
+keys, only ties go on to the next key); groups that still tie there (long common prefixes) are ordered by a blind trie
+over their distinct tails.
 
 Defined results: null, empty and short texts (under 50 bytes) lose nothing; windows of documents with equal ids do not
-remove each other; texts of any length work; an empty table gives none; only the id and text columns are read.
+remove each other, and each row is judged by its own text; a text of any length is one piece, looked at SEGMENT bytes at a
+time; an empty table gives none; only the id and text columns are read.
 """
 
 from __future__ import annotations
 
 import hashlib
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import zstandard
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import byte_view, documents, keyed_text, merged, mixed, partitions, settled, text_slices
+from .common import byte_view, documents, keyed_text, merged, mixed, partitions, settled
 
 WINDOW = 50
 ANCHOR = 16
+SIDE = (WINDOW - ANCHOR) // 2
 SHALLOW = 24
-#: Bytes of text that are looked at together for anchors.
-SLICE = 1 << 20
-#: Bytes of text whose anchors are packed together.
-AT_A_TIME = 8 << 20
-#: An anchor in more than 1 of so many documents is hot: at most HOT_SHARE times the anchors of a document are.
-HOT_SHARE = 500
-HOT_LEAST = 200
+#: Bytes of text in a piece; a longer document is a piece of its own.
+PIECE = 16 << 20
+#: Bytes of a piece whose anchors are looked for together.
+SEGMENT = 2 << 20
 #: Windows that are sorted at once.
-AT_ONCE = 500_000
+AT_ONCE = 1_000_000
+#: Bytes of window text that a task gathers before it packs them by bucket.
+OUTBOX = 24 << 20
+#: Bytes of corpus text for each bucket of cores, and of windows.
+CORE_BUCKET, WINDOW_BUCKET = 48 << 20, 4 << 20
+#: A core with more occurrences than this is hot.
+HOT = 4096
+#: Hot windows that a task remembers; beyond that they are sent again.
+MEMO = 100_000
 
 
 class BlindTrie:
@@ -151,44 +164,71 @@ def sorted_windows(data: np.ndarray, at: np.ndarray, window: int = WINDOW) -> tu
     return order, ~fresh
 
 
-def beaten(data: np.ndarray, at: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(whether a smaller document has this window, whether this document is the smallest that has it)."""
+def verdicts(data: np.ndarray, at: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(whether a smaller document has this window; for the others the index of the first window equal to it among them)."""
     order, like = sorted_windows(data, at)
-    if not len(at):
-        return like, like
+    n = len(at)
+    if not n:
+        return like, order
     heads = np.flatnonzero(~like)
     run = np.cumsum(~like) - 1
     low = np.minimum.reduceat(doc[order], heads)[run]
-    out = np.zeros(len(at), bool)
-    out[order] = doc[order] > low
-    held = np.zeros(len(at), bool)
-    held[order] = doc[order] == low
-    return out, held
-
-
-def anchors(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """(window starts, text of each, place of the anchor of each, hash of the 16 bytes at every place)."""
-    n = len(data)
-    starts = np.zeros(0, np.int64)
-    if n < WINDOW:
-        return starts, starts, starts, np.zeros(0, np.uint64)
-    h = data.astype(np.uint64) + np.uint64(1)
-    span = 1
-    for step in (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93):
-        h = h[:-span] * np.uint64(step) + h[span:]
-        span *= 2
-    h = mixed(h)
-    # 32 bits of hash above the place: the smallest is the leftmost of smallest hash
-    reach, best, length = WINDOW - ANCHOR + 1, (h >> np.uint64(32) << np.uint64(32)) | np.arange(len(h), dtype=np.uint64), 1
-    while length < reach:
-        hop = min(length, reach - length)
-        best = np.minimum(best[:-hop], best[hop:])
-        length += hop
-    best = best & np.uint64(0xFFFFFFFF)
-    doc = np.repeat(np.arange(len(off) - 1), np.maximum(np.diff(off) - WINDOW + 1, 0))
-    size = np.maximum(np.diff(off) - WINDOW + 1, 0)
-    starts = np.arange(len(doc)) - np.repeat(np.cumsum(size) - size, size) + np.repeat(off[:-1], size)
-    return starts, doc, best[starts].astype(np.int64), h
+    gone = doc[order] > low
+    first = np.minimum.reduceat(np.where(gone, n, order), heads)[run]
+    out, rep = np.zeros(n, bool), np.zeros(n, np.int64)
+    out[order], rep[order] = gone, first
+    return out, rep
+
+
+_STEPS = (0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93)
+_RIGHT, _LEFT = np.uint64(0xA0761D6478BD642F), np.uint64(0xE7037ED1A0B428DB)
+_KEEP = np.uint64(16)  # cores are compared by 48 bits: more would only rarely spare a window a second look
+
+
+class Groups:
+    """Runs of windows with one core in one document: first window, how many, core, document number."""
+
+    def __init__(self, start: np.ndarray, n: np.ndarray, key: np.ndarray, doc: np.ndarray):
+        self.start, self.n, self.key, self.doc = start, n, key, doc
+
+    @classmethod
+    def of(cls, data: np.ndarray, off: np.ndarray) -> Groups:
+        parts = [cls._segment(data, off, lo, min(lo + SEGMENT, len(data))) for lo in range(0, len(data), SEGMENT)]
+        if not parts:
+            return cls(*(np.zeros(0, k) for k in (np.int64, np.int64, np.uint64, np.int64)))
+        return cls(*(np.concatenate(x) for x in zip(*parts, strict=True)))
+
+    @staticmethod
+    def _segment(data: np.ndarray, off: np.ndarray, lo: int, hi: int) -> tuple[np.ndarray, ...]:
+        """Groups of the windows that start in [lo, hi); they may reach beyond it."""
+        first, last = np.searchsorted(off, lo, side="right") - 1, np.searchsorted(off, hi, side="left")
+        begin, end = np.maximum(off[first:last], lo), np.minimum(off[first + 1 : last + 1] - WINDOW + 1, hi)
+        size = np.maximum(end - begin, 0)
+        if not size.sum():
+            return tuple(np.zeros(0, k) for k in (np.int64, np.int64, np.uint64, np.int64))
+        text = data[lo : hi + WINDOW - 1]
+        h = text.astype(np.uint64) + np.uint64(1)
+        span = 1
+        for step in _STEPS:
+            h = h[:-span] * np.uint64(step) + h[span:]
+            span *= 2
+        h = mixed(h)
+        # 32 bits of hash above the place: the smallest is the leftmost of smallest hash
+        reach, best, length = WINDOW - ANCHOR + 1, (h >> np.uint64(32) << np.uint64(32)) | np.arange(len(h), dtype=np.uint64), 1
+        while length < reach:
+            hop = min(length, reach - length)
+            best = np.minimum(best[:-hop], best[hop:])
+            length += hop
+        doc = np.repeat(np.arange(first, last), size)
+        start = np.arange(len(doc)) - np.repeat(np.cumsum(size) - size - begin + lo, size)
+        at = (best[start] & np.uint64(0xFFFFFFFF)).astype(np.int64)
+        left = at - start >= SIDE
+        head = np.flatnonzero(np.r_[True, (at[1:] != at[:-1]) | (left[1:] != left[:-1]) | (doc[1:] != doc[:-1]) | (start[1:] != start[:-1] + 1)])
+        n = np.diff(np.r_[head, len(start)])
+        start, at, left, doc = start[head], at[head], left[head], doc[head]
+        q = np.where(left, at - SIDE, at)  # the core is the ANCHOR + SIDE bytes from here
+        key = mixed((h[q] * _RIGHT + h[q + SIDE]) ^ np.where(left, _LEFT, _RIGHT))
+        return start + lo, n, key >> _KEEP, doc
 
 
 def _pack(*columns: np.ndarray) -> bytes:
@@ -202,217 +242,312 @@ def _unpack(blob: bytes, columns: int) -> list[np.ndarray]:
     return [np.ascontiguousarray(c.T).view("<u8").ravel() for c in raw]
 
 
-_KEEP = np.uint64(16)  # anchors are compared by 48 bits: more would only rarely spare a window a second look
+def _steps(a: np.ndarray) -> np.ndarray:
+    """A column as differences; ``_whole`` turns it back."""
+    return np.diff(a.astype(np.uint64), prepend=np.uint64(0))
+
+
+def _whole(a: np.ndarray) -> np.ndarray:
+    return np.cumsum(a, dtype=np.uint64)
+
+
+def _bucket(key: np.ndarray, buckets: int) -> np.ndarray:
+    """Buckets are ranges of the 48 bits."""
+    return ((key >> _KEEP) * np.uint64(buckets)) >> np.uint64(32)
+
+
+_PIECES = pa.schema([("piece", pa.int64()), ("ids", pa.list_(pa.int64())), ("sizes", pa.list_(pa.int64())), ("n_bytes", pa.int64()), ("blob", pa.binary())])
+
+
+def pieces_of(texts: DataFrame) -> DataFrame:
+    """Whole documents packed together: piece, ids, sizes, n_bytes, blob (their bytes, compressed)."""
+
+    def run(batches):
+        k, held, size = TaskContext.get().partitionId() << 32, [], 0
+
+        def packed(rows):
+            nonlocal k
+            k += 1
+            raw = b"".join(t for _, t in rows)
+            blob = zstandard.ZstdCompressor(level=3).compress(raw)
+            return pa.RecordBatch.from_pydict({"piece": [k], "ids": [[i for i, _ in rows]], "sizes": [[len(t) for _, t in rows]], "n_bytes": [len(raw)], "blob": [blob]}, schema=_PIECES)
+
+        for b in batches:
+            for i, t in zip(b.column(0).to_pylist(), b.column(1), strict=True):
+                t = t.as_buffer().to_pybytes()
+                if held and size + len(t) > PIECE:
+                    yield packed(held)
+                    held, size = [], 0
+                held.append((i, t))
+                size += len(t)
+        if held:
+            yield packed(held)
+
+    return texts.mapInArrow(run, "piece long, ids array<long>, sizes array<long>, n_bytes long, blob binary")
+
+
+def _opened(row: dict) -> tuple[np.ndarray, np.ndarray]:
+    """(bytes, offsets of the documents) of a piece."""
+    return np.frombuffer(zstandard.ZstdDecompressor().decompress(row["blob"], max_output_size=max(row["n_bytes"], 1)), np.uint8), np.r_[0, np.cumsum(np.array(row["sizes"], np.int64))]
+
+
+def _rows(batches) -> Iterator[dict]:
+    for b in batches:
+        for k in range(b.num_rows):
+            yield b.slice(k, 1).to_pylist()[0]
+
 
+def _by_bucket(batches) -> Iterator[tuple[int, list[dict]]]:
+    """Rows that come sorted by bucket, a bucket at a time."""
+    held: list[dict] = []
+    for row in _rows(batches):
+        if held and held[0]["bucket"] != row["bucket"]:
+            yield held[0]["bucket"], held
+            held = []
+        held.append(row)
+    if held:
+        yield held[0]["bucket"], held
 
-def shared_anchors(texts: DataFrame, buckets: int, hot_from: int) -> DataFrame:
-    """Rows (doc_id, place) of anchors that two documents have, and (null, anchor) of the hot ones."""
+
+def core_flags(pieces: DataFrame, buckets: int, n_parts: int) -> DataFrame:
+    """piece, bucket, flags: for each core of the piece that falls in the bucket, in order, 0 if one document has it, 1 if
+    several have, 2 if it is hot."""
 
     def send(batches):
-        for piece_of in (p for b in batches for p in text_slices(b, limit=AT_A_TIME)):
-            keys, docs, places = [], [], []
-            for piece in text_slices(piece_of, limit=SLICE):
-                data, off = byte_view(piece.column("text"))
-                _, doc, at, h = anchors(data, off)
-                own = np.flatnonzero(np.r_[True, at[1:] != at[:-1]]) if len(at) else at
-                keys.append(h[at[own]] >> _KEEP)
-                docs.append(np.asarray(piece.column(0))[doc[own]])
-                places.append(at[own] - off[:-1][doc[own]])
-            k, d, p = (np.concatenate(x) for x in (keys, docs, places)) if keys else (np.zeros(0, np.uint64), *[np.zeros(0, np.int64)] * 2)
-            if not len(k):
+        for row in _rows(batches):
+            data, off = _opened(row)
+            g = Groups.of(data, off)
+            order = np.argsort(g.key, kind="stable")  # documents rise within a core
+            key, doc = g.key[order], g.doc[order]
+            if not len(key):
                 continue
-            order = np.lexsort((d, k))
-            k, d, p = k[order], d[order], p[order]
-            head = np.flatnonzero(np.r_[True, k[1:] != k[:-1]])
-            run = np.cumsum(np.r_[True, k[1:] != k[:-1]]) - 1
-            size = np.diff(np.r_[head, len(k)])
-            other = np.r_[True, (k[1:] != k[:-1]) | (d[1:] != d[:-1])]
-            n_docs = np.add.reduceat(other.astype(np.int64), head)
-            many = n_docs > 1
-            sent = many[run]
-            # stubs first: anchor, number of documents here; then anchors of a single document here: anchor, id, place
-            base = int(d.min())
-            one = np.flatnonzero(~sent)
-            at_bucket = (k * np.uint64(buckets)) >> np.uint64(48)
-            stub_bucket = at_bucket[head[many]]
-            rows = {"bucket": [], "stubs": [], "singles": [], "base": [], "shared": []}
-            cut_s, cut_o = np.searchsorted(stub_bucket, np.arange(buckets + 1)), np.searchsorted(at_bucket[one], np.arange(buckets + 1))
-            for x in range(buckets):
-                s, o = slice(cut_s[x], cut_s[x + 1]), one[cut_o[x] : cut_o[x + 1]]
-                whole = slice(cut_s[x], cut_s[x + 1])
-                if cut_s[x] == cut_s[x + 1] and not len(o):
-                    continue
-                heads = head[many][whole]
-                places_known = np.concatenate([np.arange(a, a + c) for a, c in zip(heads, size[many][whole], strict=True)]) if len(heads) else heads
-                rows["bucket"].append(x)
-                rows["base"].append(base)
-                rows["stubs"].append(_pack(np.diff(k[heads], prepend=np.uint64(0)), n_docs[many][s]))
-                rows["singles"].append(_pack(np.diff(k[o], prepend=np.uint64(0)), d[o] - base, p[o]))
-                rows["shared"].append(_pack(d[places_known] - base, p[places_known]))
-            yield pa.RecordBatch.from_pydict(rows, schema=pa.schema([("bucket", pa.int32()), ("stubs", pa.binary()), ("singles", pa.binary()), ("base", pa.int64()), ("shared", pa.binary())]))
+            new = np.r_[True, key[1:] != key[:-1]]
+            head = np.flatnonzero(new)
+            n = np.add.reduceat((new | np.r_[True, doc[1:] != doc[:-1]]).astype(np.int64), head)
+            key = key[head]
+            at = _bucket(key, buckets)
+            cut = np.flatnonzero(np.r_[True, at[1:] != at[:-1], True])
+            yield pa.RecordBatch.from_pydict(
+                {"bucket": at[cut[:-1]].astype(np.int64), "piece": [row["piece"]] * (len(cut) - 1), "cores": [_pack(_steps(key[a:b]), n[a:b] - 1) for a, b in zip(cut, cut[1:], strict=False)]},
+                schema=pa.schema([("bucket", pa.int64()), ("piece", pa.int64()), ("cores", pa.binary())]),
+            )
 
     def meet(batches):
-        held: dict[int, list] = {}
-        empty = pa.schema([("doc_id", pa.int64()), ("place", pa.int64())])
-        for b in batches:
-            for r in b.to_pylist():
-                d, p = _unpack(r["shared"], 2)
-                if len(d):
-                    yield pa.RecordBatch.from_arrays([pa.array(d.astype(np.int64) + r["base"]), pa.array(p.astype(np.int64))], schema=empty)
-                held.setdefault(r["bucket"], []).append((r["stubs"], r["singles"], r["base"]))
-        for own in held.values():
-            parts = []
-            for stubs, singles, base in own:
-                k, n = _unpack(stubs, 2)
-                parts.append((np.cumsum(k, dtype=np.uint64), np.full(len(k), -1), np.zeros(len(k), np.int64), n.astype(np.int64)))
-                k, d, p = _unpack(singles, 3)
-                parts.append((np.cumsum(k, dtype=np.uint64), d.astype(np.int64) + base, p.astype(np.int64), np.ones(len(k), np.int64)))
-            k, d, p, n = (np.concatenate(x) for x in zip(*parts, strict=True))
-            if not len(k):
-                continue
-            order = np.argsort(k, kind="stable")
-            k, d, p, n = k[order], d[order], p[order], n[order]
-            new = np.r_[True, k[1:] != k[:-1]]
-            head, run = np.flatnonzero(new), np.cumsum(new) - 1
-            stub = np.logical_or.reduceat(d < 0, head)
-            differ = np.maximum.reduceat(d, head) != np.minimum.reduceat(d, head)
-            keep = (stub | differ)[run] & (d >= 0)
-            yield pa.RecordBatch.from_arrays([pa.array(d[keep]), pa.array(p[keep])], schema=empty)
-            hot = np.add.reduceat(n, head) > hot_from
-            if hot.any():
-                yield pa.RecordBatch.from_arrays([pa.nulls(int(hot.sum()), pa.int64()), pa.array(k[head[hot]].astype(np.int64))], schema=empty)
+        for bucket, own in _by_bucket(batches):
+            parts = [_unpack(r["cores"], 2) for r in own]
+            size = [len(k) for k, _ in parts]
+            key, n = np.concatenate([_whole(k) for k, _ in parts]), np.concatenate([n for _, n in parts]).astype(np.int64) + 1
+            order = np.argsort(key)
+            sorted_ = key[order]
+            new = np.r_[True, sorted_[1:] != sorted_[:-1]]
+            total = np.add.reduceat(n[order], np.flatnonzero(new))
+            flag = np.empty(len(key), np.uint8)
+            flag[order] = ((total > 1).astype(np.uint8) + (total > HOT).astype(np.uint8))[np.cumsum(new) - 1]
+            z = zstandard.ZstdCompressor(level=1)
+            flags = [z.compress(f.tobytes()) for f in np.split(flag, np.cumsum(size)[:-1])]
+            yield pa.RecordBatch.from_pydict({"piece": [r["piece"] for r in own], "bucket": [bucket] * len(own), "flags": flags}, schema=pa.schema([("piece", pa.int64()), ("bucket", pa.int64()), ("flags", pa.binary())]))
+
+    sent = pieces.mapInArrow(send, "bucket long, piece long, cores binary")
+    return sent.repartition(n_parts, "bucket").sortWithinPartitions("bucket").mapInArrow(meet, "piece long, bucket long, flags binary")
+
+
+_MAIL = pa.schema([("bucket", pa.int64()), ("piece", pa.int64()), ("numbers", pa.binary()), ("text", pa.binary())])
+
+
+class Outbox:
+    """Runs of windows on their way to buckets, packed when enough have come together."""
+
+    def __init__(self, buckets: int):
+        self.buckets, self.runs, self.size = buckets, [], 0
 
-    sent = texts.mapInArrow(send, "bucket int, stubs binary, singles binary, base long, shared binary")
-    return sent.repartition(buckets, "bucket").mapInArrow(meet, "doc_id long, place long")
+    def put(self, raw: bytes, piece: int, key: np.ndarray, doc: np.ndarray, start: np.ndarray, n: np.ndarray) -> None:
+        self.runs.append((key, doc.astype(np.uint64), np.full(len(key), piece, np.uint64), start.astype(np.uint64), n.astype(np.uint64), [raw[s : s + k + WINDOW - 1] for s, k in zip(start.tolist(), n.tolist(), strict=True)]))
+        self.size += int(n.sum()) + (WINDOW - 1) * len(n)
+
+    def packed(self) -> Iterator[pa.RecordBatch]:
+        if not self.size:
+            return
+        columns = [np.concatenate([r[k] for r in self.runs]) for k in range(5)]
+        text = [t for r in self.runs for t in r[5]]
+        self.runs, self.size = [], 0
+        order = np.argsort(columns[0], kind="stable")
+        key, *columns = (c[order] for c in columns)
+        at = _bucket(key, self.buckets)
+        cut = np.flatnonzero(np.r_[True, at[1:] != at[:-1], True])
+        z, out = zstandard.ZstdCompressor(level=3), {k: [] for k in _MAIL.names}
+        for a, b in zip(cut[:-1].tolist(), cut[1:].tolist(), strict=True):
+            out["bucket"].append(int(at[a]))
+            out["piece"].append(None)
+            out["numbers"].append(_pack(*(_steps(c[a:b]) for c in columns[:2]), *(c[a:b] for c in columns[2:])))
+            out["text"].append(z.compress(b"".join([text[k] for k in order[a:b].tolist()])))
+        yield pa.RecordBatch.from_pydict(out, schema=_MAIL)
 
 
-_ROW = pa.schema([("key", pa.int64()), ("doc_id", pa.int64()), ("start", pa.int64()), ("n", pa.int32()), ("stretch", pa.binary())])
+def _spread(start: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(run, place) of every window of the runs."""
+    run = np.repeat(np.arange(len(n)), n)
+    return run, np.arange(len(run)) - np.repeat(np.cumsum(n) - n - start, n)
 
 
-def _runs(rows: np.ndarray, start: np.ndarray) -> np.ndarray:
-    """Where a run of successive starts in the same row begins."""
-    return np.flatnonzero(np.r_[True, (rows[1:] != rows[:-1]) | (start[1:] != start[:-1] + 1)]) if len(rows) else np.zeros(0, np.int64)
+def _run_heads(*columns: np.ndarray) -> np.ndarray:
+    """Where the last column does not go on by one, or another one changes."""
+    *others, last = columns
+    change = last[1:] != last[:-1] + 1
+    for c in others:
+        change |= c[1:] != c[:-1]
+    return np.flatnonzero(np.r_[True, change][: len(last)])
 
 
-def _decided(doc: np.ndarray, start: np.ndarray, key: np.ndarray) -> pa.RecordBatch:
-    """Rows without text: windows start, start + 1, ..., start + n - 1 of the document are to go."""
-    head = _runs(doc, start)
-    n = np.diff(np.r_[head, len(doc)])
-    return pa.RecordBatch.from_arrays([pa.array(key[head] if len(key) else key), pa.array(doc[head]), pa.array(start[head]), pa.array(n, pa.int32()), pa.nulls(len(head), pa.binary())], schema=_ROW)
+def _mail(piece: int, numbers: bytes, kind: bytes) -> pa.RecordBatch:
+    """What a piece is to keep of itself: ``gone`` runs of windows, or which windows are ``like`` others."""
+    return pa.RecordBatch.from_pydict({"bucket": [-1], "piece": [piece], "numbers": [numbers], "text": [kind]}, schema=_MAIL)
 
 
-def removals(found: DataFrame, hot: np.ndarray, n_parts: int) -> DataFrame:
-    """From (doc_id, text, places of shared anchors): rows (doc_id, start, n), runs of windows to remove."""
-    shared_hot = found.sparkSession.sparkContext.broadcast(np.sort(hot.astype(np.uint64)))
+def removals(pieces: DataFrame, flags: DataFrame, buckets: int, n_parts: int) -> DataFrame:
+    """piece, kind, numbers: ``gone`` (first window, how many) or ``like`` (first window, first of its equals, how many)."""
 
     def local(batches):
-        for b in batches:
-            for piece in text_slices(b, limit=SLICE):
-                data, off = byte_view(piece.column("text"))
-                ids = np.asarray(piece.column("doc_id"), dtype=np.int64)
-                starts, doc, at, h = anchors(data, off)
-                places = piece.column("places")
-                row = np.repeat(np.arange(piece.num_rows), np.asarray(pa.compute.list_value_length(places)))
-                flat = np.asarray(places.flatten()) + off[:-1][row]
-                marked = np.zeros(len(data) + 1, bool)
-                marked[flat] = True
-                use = marked[at]
-                starts, doc, at = starts[use], doc[use], at[use]
-                if not len(starts):
+        out, memo = Outbox(buckets), {}
+        for row in _rows(batches):
+            data, off = _opened(row)
+            raw, piece = data.tobytes(), row["piece"]
+            g = Groups.of(data, off)
+            cores, place = np.unique(g.key, return_inverse=True)
+            flag = np.concatenate([np.frombuffer(zstandard.ZstdDecompressor().decompress(x["flags"]), np.uint8) for x in sorted(row["flags"], key=lambda x: x["bucket"])])
+            if len(flag) != len(cores):
+                raise ValueError("the flags are not those of this piece")
+            flag = flag[place]
+            use = np.flatnonzero(flag)
+            ids = np.array(row["ids"], np.int64)
+            stops = np.cumsum(g.n[use])
+            for lo in range(0, int(stops[-1]) if len(use) else 0, AT_ONCE):
+                part = use[np.searchsorted(stops, lo, side="right") : np.searchsorted(stops, lo + AT_ONCE, side="right")]
+                if not len(part):
                     continue
-                gone, first = beaten(data, starts, ids[doc])
-                if gone.any():
-                    yield _decided(ids[doc[gone]], starts[gone] - off[:-1][doc[gone]], mixed(ids[doc[gone]].astype(np.uint64)).view(np.int64))
-                # what no smaller document here has, once each
-                starts, doc, at = starts[first], doc[first], at[first]
-                key = h[at] >> _KEEP
-                is_hot = np.isin(key, shared_hot.value)
-                key = mixed(key)
-                if is_hot.any():
-                    w = np.zeros(int(is_hot.sum()), np.uint64)
+                run, at = _spread(g.start[part], g.n[part])
+                doc = ids[g.doc[part]][run]
+                gone, rep = verdicts(data, at, doc)
+                hot = flag[part][run] == 2
+                own = ~gone & (rep == np.arange(len(at)))
+                key = g.key[part][run]
+                if hot.any():
+                    for k in np.flatnonzero(hot & own).tolist():
+                        w = raw[at[k] : at[k] + WINDOW]
+                        known = memo.get(w)
+                        if known is not None and known < doc[k]:
+                            gone[k] = True
+                        elif known is not None or len(memo) < MEMO:
+                            memo[w] = int(doc[k]) if known is None else min(known, int(doc[k]))
+                    gone = gone | (gone[np.minimum(rep, len(at) - 1)] & (rep < len(at)))
+                    own &= ~gone
+                    w, sent = np.zeros(int((hot & own).sum()), np.uint64), np.flatnonzero(hot & own)
                     for d in range(0, WINDOW, 8):
-                        w = mixed(w * np.uint64(31) + _keys(data, starts[is_hot] + d, min(8, WINDOW - d)))
-                    key[is_hot] = w
-                new = np.r_[True, (at[1:] != at[:-1]) | (doc[1:] != doc[:-1]) | (starts[1:] != starts[:-1] + 1) | is_hot[1:] | is_hot[:-1]][: len(at)]
-                head = np.flatnonzero(new)
-                n = np.diff(np.r_[head, len(at)])
-                raw = data.tobytes()
-                text = [raw[s : s + k + WINDOW - 1] for s, k in zip(starts[head].tolist(), n.tolist(), strict=True)]
-                yield pa.RecordBatch.from_arrays([pa.array(key[head].view(np.int64)), pa.array(ids[doc[head]]), pa.array(starts[head] - off[:-1][doc[head]]), pa.array(n, pa.int32()), pa.array(text, pa.binary())], schema=_ROW)
-
-    def settle(rows: list[pa.RecordBatch]):
-        t = pa.Table.from_batches(rows, schema=_ROW).combine_chunks()
-        data, off = byte_view(t.column("stretch").combine_chunks().cast(pa.large_binary()))
-        n = np.asarray(t.column("n"), dtype=np.int64)
-        owner = np.repeat(np.arange(len(n)), n)
-        inside = np.arange(len(owner)) - np.repeat(np.cumsum(n) - n, n)
-        doc = np.asarray(t.column("doc_id"))[owner]
-        gone, _ = beaten(data, off[:-1][owner] + inside, doc)
-        return _decided(doc[gone], (np.asarray(t.column("start"))[owner] + inside)[gone], np.zeros(int(gone.sum()), np.int64))
+                        w = mixed(w * np.uint64(31) + _keys(data, at[sent] + d, min(8, WINDOW - d)))
+                    key[sent] = w >> _KEEP
+                if gone.any():
+                    p = at[gone]
+                    h = _run_heads(p)
+                    yield _mail(piece, _pack(_steps(p[h]), np.diff(np.r_[h, len(p)])), b"gone")
+                same = np.flatnonzero(~gone & (rep != np.arange(len(at))))
+                if len(same):
+                    h = _run_heads(at[rep[same]] - at[same], at[same])
+                    yield _mail(piece, _pack(_steps(at[same][h]), _steps(at[rep[same]][h]), np.diff(np.r_[h, len(same)])), b"like")
+                sent = np.flatnonzero(own)
+                alone = hot[sent]
+                new = np.r_[True, (run[sent][1:] != run[sent][:-1]) | (at[sent][1:] != at[sent][:-1] + 1) | alone[1:] | alone[:-1]][: len(sent)]
+                h = np.flatnonzero(new)
+                first = sent[h]
+                out.put(raw, piece, key[first], doc[first], at[first], np.diff(np.r_[h, len(sent)]))
+                if out.size >= OUTBOX:
+                    yield from out.packed()
+        yield from out.packed()
+
+    kept = pa.schema([("piece", pa.int64()), ("kind", pa.string()), ("numbers", pa.binary())])
 
     def meet(batches):
-        held, count = [], 0
-        for b in batches:
-            text = pa.compute.is_valid(b.column("stretch"))
-            done = b.filter(pa.compute.invert(text))
-            if done.num_rows:
-                yield done
-            b = b.filter(text)
-            while b.num_rows:  # rows come sorted by key; a key is never cut
-                key = np.asarray(b.column("key"))
-                total = np.cumsum(np.asarray(b.column("n"), dtype=np.int64)) + count
-                over = np.flatnonzero((total > AT_ONCE) & np.r_[True, key[1:] != key[:-1]])
-                if count and held and len(over) and over[0] == 0 and held[-1].column("key")[-1].as_py() == key[0]:
-                    over = over[1:]
-                cut = int(over[0]) if len(over) else b.num_rows
-                if cut:
-                    held.append(b.slice(0, cut))
-                    count = int(total[cut - 1])
-                if cut < b.num_rows:
-                    if held:
-                        yield settle(held)
-                    held, count = [], 0
-                    if cut == 0:
-                        held, count = [b.slice(0, 1)], int(b.column("n")[0].as_py())
-                        cut = 1
-                b = b.slice(cut)
-        if held:
-            yield settle(held)
-
-    kind = "key long, doc_id long, start long, n int, stretch binary"
-    met = found.mapInArrow(local, kind).repartition(n_parts, "key").sortWithinPartitions("key").mapInArrow(meet, kind)
-    return met.select("doc_id", "start", "n")
+        for bucket, own in _by_bucket(batches):
+            if bucket < 0:
+                yield pa.RecordBatch.from_pydict({"piece": [r["piece"] for r in own], "kind": [r["text"].decode() for r in own], "numbers": [r["numbers"] for r in own]}, schema=kept)
+                continue
+            parts = [_unpack(r["numbers"], 4) for r in own]
+            doc, piece = (np.concatenate([_whole(x[k]) for x in parts]).view(np.int64) for k in (0, 1))
+            start, n = (np.concatenate([x[k] for x in parts]).astype(np.int64) for k in (2, 3))
+            data = np.frombuffer(b"".join([zstandard.ZstdDecompressor().decompress(r["text"]) for r in own]), np.uint8)
+            size = n + WINDOW - 1
+            run, at = _spread(np.cumsum(size) - size, n)
+            gone, _ = verdicts(data, at, doc[run])
+            p, q = piece[run][gone], (at + (start - np.cumsum(size) + size)[run])[gone]
+            order = np.lexsort((q, p))
+            p, q = p[order], q[order]
+            h = _run_heads(p, q)
+            n, p, q = np.diff(np.r_[h, len(p)]), p[h], q[h]
+            cut = np.flatnonzero(np.r_[True, p[1:] != p[:-1], True]) if len(p) else np.zeros(1, np.int64)
+            if len(p):
+                yield pa.RecordBatch.from_pydict({"piece": p[cut[:-1]], "kind": ["gone"] * (len(cut) - 1), "numbers": [_pack(_steps(q[a:b]), n[a:b]) for a, b in zip(cut, cut[1:], strict=False)]}, schema=kept)
+
+    marked = pieces.join(flags.groupBy("piece").agg(F.collect_list(F.struct("bucket", "flags")).alias("flags")), "piece")
+    mail = marked.select("piece", "ids", "sizes", "n_bytes", "blob", "flags").mapInArrow(local, "bucket long, piece long, numbers binary, text binary")
+    # what a piece keeps of itself is dealt by piece, the rest by bucket
+    dealt = mail.repartition(n_parts, F.when(F.col("bucket") < 0, -F.col("piece")).otherwise(F.col("bucket")))
+    return dealt.sortWithinPartitions("bucket").mapInArrow(meet, "piece long, kind string, numbers binary")
+
+
+def _gone(found: list[dict]) -> np.ndarray:
+    """[first window, last window + 1) of all runs to remove, those of their equals included."""
+    own = [(_whole(a), n) for a, n in (_unpack(x["numbers"], 2) for x in found if x["kind"] == "gone")]
+    if not own:
+        return np.zeros((0, 2), np.int64)
+    start, n = (np.concatenate(x).astype(np.int64) for x in zip(*own, strict=True))
+    runs = merged(np.stack([start, start + n], axis=1))
+    like = [(_whole(a), _whole(b), n) for a, b, n in (_unpack(x["numbers"], 3) for x in found if x["kind"] == "like")]
+    if not like:
+        return runs
+    start, first, n = (np.concatenate(x).astype(np.int64) for x in zip(*like, strict=True))
+    run, rep = _spread(first, n)
+    k = np.searchsorted(runs[:, 0], rep, side="right") - 1
+    hit = (k >= 0) & (rep < runs[np.maximum(k, 0), 1])
+    also = (rep + (start - first)[run])[hit]
+    return merged(np.concatenate([runs, np.stack([also, also + 1], axis=1)]))
 
 
 def deduplicated(docs: DataFrame, with_text: bool = False, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 (and kept, the bytes that stay) of every document."""
     spark = docs.sparkSession
-    texts = keyed_text(docs, id_col, text_col)
-    n_docs = docs.count()
+    pieces = settled(pieces_of(keyed_text(docs, id_col, text_col)), "pieces")
+    n_bytes = pieces.agg(F.sum("n_bytes")).first()[0] or 0
     parts = partitions(spark)
-    buckets = max(4 * parts, n_docs // 5_000 + 1)
-    shared = settled(shared_anchors(texts, buckets, max(HOT_LEAST, n_docs // HOT_SHARE)), "anchors")
-    hot = np.array([r[0] for r in shared.where("doc_id is null").select("place").distinct().collect()], dtype=np.int64)
-    places = shared.where("doc_id is not null").groupBy("doc_id").agg(F.collect_list("place").alias("places"))
-    by_id = texts.repartition(parts, "doc_id")
-    runs = removals(by_id.join(places, "doc_id").select("doc_id", "text", "places"), hot, parts)
-    runs = runs.groupBy("doc_id").agg(F.collect_list("start").alias("starts"), F.collect_list("n").alias("ns"))
+    count = lambda each: max(parts, n_bytes // each + 1)
+    flags = core_flags(pieces, count(CORE_BUCKET), count(CORE_BUCKET))
+    runs = removals(pieces, flags, count(WINDOW_BUCKET), max(parts, count(WINDOW_BUCKET) // 4))
+    runs = runs.groupBy("piece").agg(F.collect_list(F.struct("kind", "numbers")).alias("found"))
+    kinds = [pa.int64()] * 4 + [pa.string(), pa.binary()][: 1 + with_text]
     kind = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text
 
     def cut(batches):
-        for b in batches:
-            raw = pa.compute.cast(b.column("text"), pa.binary()).to_pylist()
-            rows = []
-            for t, s, n in zip(raw, b.column("starts").to_pylist(), b.column("ns").to_pylist(), strict=True):
-                gone = merged(np.stack([np.array(s), np.array(s) + np.array(n) + WINDOW - 1], axis=1)).tolist() if s else []
-                edges = [0, *(x for g in gone for x in g), len(t)]
-                kept = b"".join(t[a:e] for a, e in zip(edges[::2], edges[1::2], strict=True))
-                rows.append((len(t), len(t) - len(kept), len(gone), hashlib.sha256(kept).hexdigest(), kept)[: 4 + with_text])
-            cols = list(zip(*rows, strict=True)) or [()] * (4 + with_text)
-            kinds = [pa.int64()] * 3 + [pa.string(), pa.binary()][: 1 + with_text]
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array(c, k) for c, k in zip(cols, kinds, strict=True))], names=[x.split(" ")[0] for x in kind.split(", ")])
-
-    return by_id.join(runs, "doc_id", "left").select("doc_id", "text", "starts", "ns").mapInArrow(cut, kind)
+        for row in _rows(batches):
+            data, off = _opened(row)
+            raw, size = data.tobytes(), np.diff(off)
+            gone = _gone(row["found"] or [])
+            doc = np.searchsorted(off, gone[:, 0], side="right") - 1
+            # a gap of one byte between documents keeps their spans apart
+            spans = merged(gone + np.array([0, WINDOW - 1]) + doc[:, None]) if len(gone) else gone
+            doc = np.searchsorted(off + np.arange(len(off)), spans[:, 0], side="right") - 1
+            spans = spans - doc[:, None]
+            first = np.searchsorted(doc, np.arange(len(off)))
+            n_spans, removed, edges, hashes, texts = np.diff(first), np.zeros(len(size), np.int64), spans.tolist(), [], []
+            np.add.at(removed, doc, spans[:, 1] - spans[:, 0])
+            for k, (a, e) in enumerate(zip(off[:-1].tolist(), off[1:].tolist(), strict=True)):
+                keep = []
+                for s, t in edges[first[k] : first[k + 1]]:
+                    keep.append(raw[a:s])
+                    a = t
+                kept = b"".join([*keep, raw[a:e]])
+                hashes.append(hashlib.sha256(kept).hexdigest())
+                if with_text:
+                    texts.append(kept)
+            yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip((row["ids"], size, removed, n_spans, hashes, texts)[: len(kinds)], kinds, strict=True)], names=[x.split(" ")[0] for x in kind.split(", ")])
+
+    return pieces.join(runs, "piece", "left").select("piece", "ids", "sizes", "n_bytes", "blob", "found").mapInArrow(cut, kind)
 
 
 def op1_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -25,23 +25,36 @@ def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 def scratch(spark: SparkSession, what: str) -> str:
     """A new path below the folder that all executors share (``spark.checkpoint.dir``).
 
-    Only where the session names none (tests, a laptop) a temporary folder is made and set.
+    Only where the session names none and runs on one machine (tests, a laptop) a temporary folder is made and set; on a
+    cluster its absence is an error, as a folder of the driver would be out of the executors' reach.
     """
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         base = tempfile.mkdtemp(prefix="bgpmat-")
         spark.sparkContext.setCheckpointDir(base)
     return f"{base.rstrip('/')}/{what}-{uuid.uuid4().hex}"
 
 
-def settled(df: DataFrame, what: str) -> DataFrame:
-    """Written as Parquet in the shared folder and read back: cuts the lineage, survives lost executors."""
+def settled(df: DataFrame, what: str, folders: list[str] | None = None) -> DataFrame:
+    """Written as Parquet in the shared folder and read back: cuts the lineage, survives lost executors. ``folders``
+    collects where, for ``removed`` later on."""
     spark = df.sparkSession
     path = scratch(spark, what)
     df.write.parquet(path)
+    if folders is not None:
+        folders.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def removed(spark: SparkSession, folders: list[str]) -> None:
+    """Deletes folders of ``settled`` that nothing reads any more."""
+    for path in folders:
+        own = spark._jvm.org.apache.hadoop.fs.Path(path)
+        own.getFileSystem(spark._jsc.hadoopConfiguration()).delete(own, True)
+
+
 def partitions(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
@@ -51,6 +64,18 @@ def keyed_text(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
 
 
+def set_aside(docs: DataFrame, text_col: str) -> tuple[DataFrame, str]:
+    """The columns under names by position, so that no result can clash with them; and the name of the text among them."""
+    names = [f"_in{i}" for i in range(len(docs.columns))]
+    return docs.toDF(*names), names[docs.columns.index(text_col)]
+
+
+def given_back(df: DataFrame, docs: DataFrame, results: tuple[str, ...]) -> DataFrame:
+    """The input's columns and the results; a column that has the name of a result comes out as ``<name>_in``."""
+    taken = {r.lower() for r in results}
+    return df.select(*(F.col(f"_in{i}").alias(f"{c}_in" if c.lower() in taken else c) for i, c in enumerate(docs.columns)), *results)
+
+
 def text_slices(batch: pa.RecordBatch, col: str = "text", limit: int = SLICE_BYTES):
     """Cuts a batch into runs of rows whose text is at most ``limit`` bytes long (single longer rows stand alone)."""
     n = batch.num_rows

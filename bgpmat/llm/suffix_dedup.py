@@ -47,7 +47,7 @@ PIECE = 16 << 20
 #: Bytes of a piece whose anchors are looked for together.
 SEGMENT = 2 << 20
 #: Windows that are sorted at once.
-AT_ONCE = 1_000_000
+AT_ONCE = 700_000
 #: Bytes of window text that a task gathers before it packs them by bucket.
 OUTBOX = 24 << 20
 #: Bytes of corpus text for each bucket of cores, and of windows.
@@ -485,7 +485,8 @@ def removals(pieces: DataFrame, flags: DataFrame, buckets: int, n_parts: int) ->
             if len(p):
                 yield pa.RecordBatch.from_pydict({"piece": p[cut[:-1]], "kind": ["gone"] * (len(cut) - 1), "numbers": [_pack(_steps(q[a:b]), n[a:b]) for a, b in zip(cut, cut[1:], strict=False)]}, schema=kept)
 
-    marked = pieces.join(flags.groupBy("piece").agg(F.collect_list(F.struct("bucket", "flags")).alias("flags")), "piece")
+    flags = flags.repartition(n_parts, "piece").groupBy("piece").agg(F.collect_list(F.struct("bucket", "flags")).alias("flags"))
+    marked = pieces.repartition(n_parts, "piece").join(flags, "piece")
     mail = marked.select("piece", "ids", "sizes", "n_bytes", "blob", "flags").mapInArrow(local, "bucket long, piece long, numbers binary, text binary")
     # what a piece keeps of itself is dealt by piece, the rest by bucket
     dealt = mail.repartition(n_parts, F.when(F.col("bucket") < 0, -F.col("piece")).otherwise(F.col("bucket")))
@@ -519,7 +520,8 @@ def deduplicated(docs: DataFrame, with_text: bool = False, text_col: str = "text
     count = lambda each: max(parts, n_bytes // each + 1)
     flags = core_flags(pieces, count(CORE_BUCKET), count(CORE_BUCKET))
     runs = removals(pieces, flags, count(WINDOW_BUCKET), max(parts, count(WINDOW_BUCKET) // 4))
-    runs = runs.groupBy("piece").agg(F.collect_list(F.struct("kind", "numbers")).alias("found"))
+    n_parts = max(parts, count(WINDOW_BUCKET) // 4)
+    runs = runs.repartition(n_parts, "piece").groupBy("piece").agg(F.collect_list(F.struct("kind", "numbers")).alias("found"))
     kinds = [pa.int64()] * 4 + [pa.string(), pa.binary()][: 1 + with_text]
     kind = "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string" + ", kept binary" * with_text
 
@@ -547,7 +549,7 @@ def deduplicated(docs: DataFrame, with_text: bool = False, text_col: str = "text
                     texts.append(kept)
             yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in zip((row["ids"], size, removed, n_spans, hashes, texts)[: len(kinds)], kinds, strict=True)], names=[x.split(" ")[0] for x in kind.split(", ")])
 
-    return pieces.join(runs, "piece", "left").select("piece", "ids", "sizes", "n_bytes", "blob", "found").mapInArrow(cut, kind)
+    return pieces.repartition(n_parts, "piece").join(runs, "piece", "left").select("piece", "ids", "sizes", "n_bytes", "blob", "found").mapInArrow(cut, kind)
 
 
 def op1_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,9 +1,14 @@
 """Secret scans by assignment-aware lexing.
 
 A text is read as source or configuration: quoted literals, bare values and the names they are bound to become
-name-literal pairs (``name = "x"``, ``name: x``, ``"name": "x"``, ``export NAME=x``, ``--name x``). Names bound to
-another name take over its literal (constants propagate, to any depth, cycles end). A literal is scored by how
-sensitive the names are that it reaches, and by its look; those over the threshold are reported beside the fixed kinds.
+name-literal pairs (``name = "x"``, ``name: x``, ``"name": "x"``, ``export NAME=x``, ``--name x``). Quoted literals know
+escapes, may run over lines between triple quotes, and go on where a quote follows behind ``+``, ``.``, a backslash or
+nothing (the parts are one literal). A pair whose name says ``name`` or ``key``, with one right after it whose name says
+``value``, gives its literal as the name of the other (attributes, lists of settings). Comments are read like the rest: a
+setting that is commented out is no less a secret. Names bound to another name take over its literal (constants propagate,
+to any depth, cycles end): each name learns once, from the most sensitive one down, the best that it reaches, so the cost
+is that of the text. A literal is scored by that and by its look; those over the threshold are reported beside the fixed
+kinds.
 
 Defined results: null and empty texts have no spans; positions are code points, end exclusive; overlapping spans of
 different kinds all stay, a span found twice is reported once; repeated rows are judged alike; an empty table gives
@@ -16,13 +21,14 @@ import hashlib
 import math
 import re
 from collections import Counter
+from functools import lru_cache
 from itertools import chain
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents, keyed_text
+from .common import documents, keyed_text, text_slices
 
 # The three base kinds.
 ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.IGNORECASE | re.ASCII)
@@ -37,18 +43,24 @@ SENSITIVE = {
     "credential": 0.9, "credentials": 0.9, "auth": 0.6, "bearer": 0.8, "signature": 0.5, "cookie": 0.5, "salt": 0.5, "dsn": 0.5, "key": 0.5,
 }
 THRESHOLD = 1.2
+#: Names of pairs that name the next one, and of pairs that are named so.
+_NAMING, _HOLDING = {"name", "key", "id"}, {"value", "val", "content", "default"}
 
 # A name is the run of its characters from the first letter on. Runs, blanks and literals are taken whole (possessive),
 # and no match starts within a run, so that each is read a fixed number of times whatever its length.
 _NAME = r"""(?<![A-Za-z0-9_.\-])[0-9.\-]*+(?P<name>[A-Za-z_][A-Za-z0-9_.\-]*+)"""
-_VALUE = r"""(?:"(?P<dq>[^"\n]*+)"|'(?P<sq>[^'\n]*+)'|(?P<bare>{}[A-Za-z0-9+/_.=@$!%^&*~\-]++))"""
-_PAIR = re.compile(r"""(?P<q>["']?)""" + _NAME + r"""(?P=q)[ \t]*+(?::=|=>|[:=])[ \t]*+""" + _VALUE.format(""))
+_QUOTED = r"""(?:\"\"\"(?P<tdq>(?:(?!\"\"\")[\s\S])*+)\"\"\"|'{3}(?P<tsq>(?:(?!'{3})[\s\S])*+)'{3}|"(?P<dq>(?:[^"\\\n]|\\[\s\S])*+)"|'(?P<sq>(?:[^'\\\n]|\\[\s\S])*+)')"""
+_VALUE = "(?:" + _QUOTED + r"""|(?P<bare>{}[A-Za-z0-9+/_.=@$!%^&*~\-]++))"""
+_PAIR = re.compile(r"""(?P<q>["']?)""" + _NAME + r"""(?P=q)[ \t]*+(?::=|=>|[:=])[ \t]*+""" + _VALUE.replace("{}", ""))
 # An option's value does not begin as an option does. Looked for apart, as its bare value may be a pair itself.
-_OPTION = re.compile(r"(?<![A-Za-z0-9_.\-])(?=--[A-Za-z_])" + _NAME + r"[ \t]++" + _VALUE.format("(?!-)"))
+_OPTION = re.compile(r"(?<![A-Za-z0-9_.\-])(?=--[A-Za-z_])" + _NAME + r"[ \t]++" + _VALUE.replace("{}", "(?!-)"))
+_NEXT = re.compile(r"[ \t]*+[+.\\]?+[ \t]*+(?:\r?\n[ \t]*+)?" + _QUOTED)
+_BETWEEN = re.compile(r"""[\s,;"'}{\-]*+""")
 _IDENTIFIER = re.compile(r"[A-Za-z_][A-Za-z0-9_.]*\Z")
 _PARTS = re.compile(r"[A-Z]+(?![a-z])|[A-Z]?[a-z]+|[0-9]+")
 
 
+@lru_cache(50_000)
 def sensitivity(name: str) -> float:
     parts = [p.lower() for p in _PARTS.findall(name)]
     joined = [a + b for a, b in zip(parts, parts[1:], strict=False)]
@@ -65,27 +77,49 @@ def look(literal: str) -> float:
     return min(1.0, 0.2 * (mix - 1) + 0.15 * max(0.0, entropy - 2.0) + (0.1 if n >= 16 else 0.0))
 
 
+def _reached(names: set[str], aliases: dict[str, set[str]]) -> dict[str, float]:
+    """How sensitive the most sensitive name is that each name reaches, itself included. ``aliases``: target -> sources."""
+    best: dict[str, float] = {}
+    for name in sorted(names, key=lambda n: (-sensitivity(n), n)):
+        worth, todo = sensitivity(name), [name]
+        while todo:
+            n = todo.pop()
+            if n not in best:
+                best[n] = worth
+                todo += aliases.get(n, ())
+    return best
+
+
+def pairs(text: str) -> list[tuple[str, int, int, str, bool]]:
+    """(name, start, end, literal, whether it is bare) of every assignment."""
+    out: list[tuple[str, int, int, str, bool]] = []
+    before = None  # name, literal and end of the match before
+    for m in chain(_PAIR.finditer(text), _OPTION.finditer(text) if "--" in text else ()):
+        part = next(p for p in ("tdq", "tsq", "dq", "sq", "bare") if m[p] is not None)
+        name, (start, end), literal, stop = m["name"], m.span(part), m[part], m.end()
+        if part != "bare":
+            while more := _NEXT.match(text, stop):
+                own = next(p for p in ("tdq", "tsq", "dq", "sq") if more[p] is not None)
+                literal, end, stop = literal + more[own], more.end(own), more.end()
+        if before and before[0] in _NAMING and name.rpartition(".")[2].lower() in _HOLDING and before[2] <= m.start() and _BETWEEN.match(text, before[2]).end() >= m.start():
+            name = before[1]
+        before = (m["name"].rpartition(".")[2].lower(), literal, stop)
+        out.append((name, start, end, literal, part == "bare"))
+    return out
+
+
 def lexed(text: str) -> list[tuple[int, int, float]]:
     """(start, end, score) of the literals whose names make them secrets."""
-    literals: list[tuple[str, int, int, str]] = []
-    aliases: dict[str, set[str]] = {}  # source name -> names that are bound to it
-    for m in chain(_PAIR.finditer(text), _OPTION.finditer(text) if "--" in text else ()):
-        part = next(p for p in ("dq", "sq", "bare") if m[p] is not None)
-        if part == "bare" and _IDENTIFIER.match(m[part]):
-            aliases.setdefault(m[part], set()).add(m["name"])
-        literals.append((m["name"], *m.span(part), m[part]))
-    out = []
-    for name, start, end, literal in literals:
-        if not (shape := look(literal)):
-            continue
-        seen, todo = {name}, [name]
-        while todo:
-            fresh = aliases.get(todo.pop(), set()) - seen
-            seen |= fresh
-            todo += fresh
-        score = max(map(sensitivity, seen)) + shape
-        if score >= THRESHOLD and max(map(sensitivity, seen)) > 0:
-            out.append((start, end, score))
+    found = pairs(text)
+    names, aliases = {x[0] for x in found}, {}
+    for name, _, _, literal, bare in found:
+        if bare and _IDENTIFIER.match(literal):
+            names.add(literal)
+            aliases.setdefault(name, set()).add(literal)
+    best, out = _reached(names, aliases), []
+    for name, start, end, literal, _ in found:
+        if best[name] > 0 and (shape := look(literal)) and best[name] + shape >= THRESHOLD:
+            out.append((start, end, best[name] + shape))
     return out
 
 
@@ -133,7 +167,7 @@ def scan(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> Dat
     kind = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int32()), ("end", pa.int32())]))
 
     def run(batches):
-        for b in batches:
+        for b in (piece for whole in batches for piece in text_slices(whole)):
             rows = [[{"kind": KINDS[k], "start": s, "end": e} for s, e, k in all_spans(t)] for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rows, kind)], names=["doc_id", "spans"])
 
@@ -152,7 +186,7 @@ def redact(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
 def digested(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     def run(batches):
-        for b in batches:
+        for b in (piece for whole in batches for piece in text_slices(whole)):
             rows = []
             for t in b.column(1).to_pylist():
                 spans = all_spans(t)

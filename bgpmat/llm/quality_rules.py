@@ -2,7 +2,8 @@
 
 Every figure is a DataFrame expression over the document's own row: no Python, no shuffle.
 Defined results: a null or empty text has no words and fails the base test; ties and repeated rows do not
-matter because rows are judged one by one; further columns of the input are ignored; an empty table gives none.
+matter because rows are judged one by one; further columns pass through, those with the name of a result as
+``<name>_in``; an empty table gives none.
 """
 
 from __future__ import annotations
@@ -12,7 +13,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents
+from .common import documents, given_back, set_aside
 
 # White space and symbols of the contract.
 SPACE = " \t\n\x0b\x0c\r"
@@ -50,11 +51,21 @@ RULES = (
 )
 
 
+#: Hash of the window that begins at word i.
+HASH = "xxhash64(_words[i], _words[i + 1], _words[i + 2])"
+FIGURES = ("n_symbols", "n_capitals", "n_shouts", "n_words", "n_lines", "word_chars", "n_dup_lines", "n_stop_words", "n_repeat_words")
+
+
 def measured(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """Adds the figures. Repeated words: positions covered by a three-word window that occurs twice or more.
+    """Adds the figures."""
+    return given_back(_measured(*set_aside(docs, text_col)), docs, FIGURES)
+
+
+def _measured(docs: DataFrame, text_col: str) -> DataFrame:
+    """Repeated words: positions covered by a three-word window that occurs twice or more.
 
-    Windows are sorted as longs, the hash above and the position in the low bits; neighbours (up to two places away,
-    in case two hashes meet) count as equal when their words are.
+    Windows are sorted as longs, the hash above and the position in the low bits, so that those of one hash are
+    neighbours. In a text where two different windows meet in one hash, windows are sorted by their words instead.
     """
     raw = F.coalesce(F.col(text_col), F.lit(""))
     words = F.filter(F.split(raw, "[ \\t\\n\\x0B\\f\\r]+"), lambda w: w != "")
@@ -76,18 +87,19 @@ def measured(docs: DataFrame, text_col: str = "text") -> DataFrame:
             "_bits": F.expr("cast(ceil(log2(greatest(n_words, 2L))) as int)"),
         }
     )
-    pack = "shiftleft(shiftright(xxhash64(_words[i], _words[i + 1], _words[i + 2]), _bits), _bits) | i"
+    pack = f"shiftleft(shiftright({HASH}, _bits), _bits) | i"
     df = df.withColumn("_grams", F.expr(f"if(n_words < 3, array(), sort_array(transform(sequence(0L, n_words - 3), i -> {pack})))"))
-    word = "_words[cast({g} & (shiftleft(1L, _bits) - 1) as int) + {o}]"
-    words_equal = " and ".join(f"{word.format(g='g', o=o)} = {word.format(g='_near[{k}]', o=o)}" for o in range(3))
-    equal = f"(shiftright(g, _bits) = shiftright(_near[{{k}}], _bits) and {words_equal})"
-    sides = (("k - 1", "k > 0"), ("k + 1", "k < size({g}) - 1"), ("k - 2", "k > 1"), ("k + 2", "k < size({g}) - 2"))
-    alike = " or ".join(f"({inside.format(g='_grams')} and shiftright(g, _bits) = shiftright(_grams[{k}], _bits))" for k, inside in sides[:2])
-    near = " or ".join(f"({inside.format(g='_near')} and {equal.format(k=k)})" for k, inside in sides)
-    df = df.withColumn("_near", F.expr(f"filter(_grams, (g, k) -> {alike})"))
-    df = df.withColumn("_hit", F.expr(f"sort_array(transform(filter(_near, (g, k) -> {near}), g -> g & (shiftleft(1L, _bits) - 1)))"))
+    hash_of, place = "shiftright({0}, _bits)", "cast({0} & (shiftleft(1L, _bits) - 1) as int)"
+    beside = [f"({inside} and {hash_of.format('g')} = {hash_of.format(f'_grams[{k}]')})" for k, inside in (("k - 1", "k > 0"), ("k + 1", "k < size(_grams) - 1"))]
+    df = df.withColumn("_near", F.expr(f"filter(_grams, (g, k) -> {' or '.join(beside)})"))
+    differ = " or ".join(f"_words[{place.format('g')} + {o}] <> _words[{place.format('_near[k - 1]')} + {o}]" for o in range(3))
+    df = df.withColumn("_met", F.expr(f"size(filter(_near, (g, k) -> k > 0 and {hash_of.format('g')} = {hash_of.format('_near[k - 1]')} and ({differ}))) > 0"))
+    by_words = "sort_array(transform(sequence(0L, n_words - 3), i -> struct(struct(_words[i] as a, _words[i + 1] as b, _words[i + 2] as c) as w, i)))"
+    df = df.withColumn("_sorted", F.expr(f"if(_met, {by_words}, null)"))
+    exact = "transform(filter(_sorted, (g, k) -> (k > 0 and g.w = _sorted[k - 1].w) or (k < size(_sorted) - 1 and g.w = _sorted[k + 1].w)), g -> g.i)"
+    df = df.withColumn("_hit", F.expr(f"sort_array(if(_met, {exact}, transform(_near, g -> cast({place.format('g')} as bigint))))"))
     covered = "aggregate(transform(_hit, (p, k) -> if(k < size(_hit) - 1, least(3L, _hit[k + 1] - p), 3L)), 0L, (a, x) -> a + x)"
-    return df.withColumn("n_repeat_words", F.expr(covered)).drop("_words", "_lines", "_grams", "_hit", "_near", "_bits")
+    return df.withColumn("n_repeat_words", F.expr(covered))
 
 
 def rules_to_column(rules: tuple[Rule, ...]) -> Column:
@@ -103,14 +115,17 @@ def rules_to_column(rules: tuple[Rule, ...]) -> Column:
 def judge(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text") -> DataFrame:
     """The input's columns, the figures, ``base_failed`` and ``kept``. The verdict is tied to the row number, always 0 or
     more, which keeps the optimizer from moving a filter below the figures and writing each of them out many times over."""
+    df, text = set_aside(docs, text_col)
     base = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     passes = rules_to_column(rules) & (F.monotonically_increasing_id() >= 0)
-    return measured(docs, text_col).withColumn("base_failed", base).withColumn("kept", ~F.col("base_failed") & passes)
+    df = _measured(df, text).withColumn("base_failed", base).withColumn("kept", ~F.col("base_failed") & passes)
+    return given_back(df, docs, (*FIGURES, "base_failed", "kept"))
 
 
 def passing(docs: DataFrame, rules: tuple[Rule, ...] = RULES, text_col: str = "text") -> DataFrame:
-    """The documents that pass, with their own columns."""
-    return judge(docs, rules, text_col).where("kept").select(docs.columns)
+    """The documents that pass, with their own columns under their own names."""
+    own = judge(docs, rules, text_col).where("kept")
+    return own.toDF(*(f"c{i}" for i in range(len(own.columns)))).select(*(F.col(f"c{i}").alias(c) for i, c in enumerate(docs.columns)))
 
 
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:

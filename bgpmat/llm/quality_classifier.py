@@ -8,7 +8,7 @@ block, and its nearest neighbours vote with their similarity; classes of the sam
 Bound of the sample: ``SAMPLE_DOCS`` labelled documents, half of each label where there are enough, by hash of the id.
 Defined results: null and empty texts have no trigrams: they get the share of label 1 in the sample, as do texts
 without any positive similarity; no labels at all gives 0.5; ties among neighbours are resolved by their order in the
-sample; repeated rows are judged alike; an empty table gives none; only id and text are read for a score.
+sample; repeated rows are judged alike, and learned from once (smallest label, smallest text of an id); an empty table gives none; only id and text are read for a score.
 """
 
 from __future__ import annotations
@@ -40,6 +40,15 @@ def trigram_counts(data: np.ndarray, off: np.ndarray) -> np.ndarray:
     return np.log1p(out, out=out)
 
 
+def nearest(cosine: np.ndarray, k: int) -> np.ndarray:
+    """Columns of the k largest of each row; of equal ones at the edge the first come in."""
+    near = np.argpartition(-cosine, k - 1, axis=1)[:, :k]
+    edge = np.take_along_axis(cosine, near, axis=1).min(1)
+    tied = np.flatnonzero((cosine >= edge[:, None]).sum(1) > k)
+    near[tied] = np.argsort(-cosine[tied], axis=1, kind="stable")[:, :k]
+    return near
+
+
 class LatentNeighbours:
     """Projection, labelled unit vectors and labels; picklable, its size set by the parameters alone."""
 
@@ -74,7 +83,7 @@ class LatentNeighbours:
             at = off[lo : lo + BLOCK + 1]
             x = self._unit((trigram_counts(data[at[0] : at[-1]], at - at[0]) * self.idf) @ self.project)
             cosine = x @ self.vectors.T
-            near = np.argpartition(-cosine, k - 1, axis=1)[:, :k]
+            near = nearest(cosine, k)
             vote = np.maximum(np.take_along_axis(cosine, near, axis=1), 0) * self.weights[near]
             total = vote.sum(1)
             yes = (vote * self.labels[near]).sum(1)
@@ -88,12 +97,13 @@ def share_of(id_col: str = "doc_id") -> Column:
 
 def train(docs: DataFrame, labels: DataFrame, label_col: str = "quality", text_col: str = "text", id_col: str = "doc_id", sample: int = SAMPLE_DOCS) -> LatentNeighbours:
     """Learns from at most ``sample`` labelled documents."""
-    lab = labels.where(F.col(label_col).isin(0, 1)).select(F.col(id_col).cast("long").alias("doc_id"), F.col(label_col).cast("int").alias("label")).dropDuplicates(["doc_id"])
+    lab = labels.where(F.col(label_col).isin(0, 1)).select(F.col(id_col).cast("long").alias("doc_id"), F.col(label_col).cast("int").alias("label"))
+    lab = lab.groupBy("doc_id").agg(F.min("label").alias("label"))
     chosen = None
     for value in (0, 1):
         part = lab.where(F.col("label") == value).orderBy(F.xxhash64(F.col("doc_id").cast("string")), "doc_id").limit(sample // 2)
         chosen = part if chosen is None else chosen.unionByName(part)
-    rows = keyed_text(docs, id_col, text_col).join(F.broadcast(chosen), "doc_id").dropDuplicates(["doc_id"]).orderBy("doc_id").collect()
+    rows = keyed_text(docs, id_col, text_col).join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "label").agg(F.min("text").alias("text")).orderBy("doc_id").collect()
     return LatentNeighbours([r["text"] for r in rows], [r["label"] for r in rows])
 
 

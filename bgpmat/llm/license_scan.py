@@ -1,12 +1,12 @@
 """License scans: ordered signature rules over normalised words, native Spark SQL only.
 
 A text becomes its lower-cased words joined by single blanks. A cheap test for words that the rules themselves need
-(worked out from them, each rule has one) decides whether any rule can apply; only then each word that may begin a signature is looked at, and the rules of its first word are tried on the
-next words. Of the rules that match at one place the one of the best priority stands; a detection that lies within
+(worked out from them, each rule has one) decides whether any rule can apply; only then each word that may begin a
+signature is looked at, and the rules of its first word are tried on the next words. Of the rules that match at one place the one of the best priority stands; a detection that lies within
 another one (from an earlier or the same start) of the same or better priority is suppressed.
 
-Defined results: a null or empty text has no words and no labels; rows are judged alone, so ties, repeated rows and
-further columns do not matter; an empty table gives none.
+Defined results: a null or empty text has no words and no labels; rows are judged alone, so ties and repeated rows do not
+matter; further columns pass through, those with the name of a result as ``<name>_in``; an empty table gives none.
 """
 
 from __future__ import annotations
@@ -17,7 +17,7 @@ from functools import cache
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import documents
+from .common import documents, given_back, set_aside
 
 #: Words after a start that a signature may cover.
 REACH = 16
@@ -135,12 +135,16 @@ def _found_sql() -> str:
     return f"case {' '.join(cases)} end"
 
 
+RESULTS = ("n_words", "n_base", "first_word", "last_word", "base_labels", "labels", "score", "detections")
+
+
 def scan(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """Adds n_words, n_base, first_word, last_word, base_labels, labels, score and detections (array of
     start, end, label, priority and weight, word positions, end exclusive)."""
     firsts = ", ".join(f"'{w}'" for w in sorted({_first(r[1]) for r in rules()}))
     gate = " or ".join(f"contains(_line, ' {w} ')" for w in gate_words())
-    df = docs.withColumn("_norm", _normal(F.col(text_col)))
+    df, text = set_aside(docs, text_col)
+    df = df.withColumn("_norm", _normal(F.col(text)))
     df = df.withColumn("n_words", F.when(F.col("_norm") == "", 0).otherwise(F.length("_norm") - F.length(F.replace("_norm", F.lit(" "), F.lit(""))) + 1).cast("long"))
     df = df.withColumn("_line", F.concat(F.lit(" "), "_norm", F.lit(" ")))
     df = df.withColumn("_words", F.expr(f"if({gate}, split(_norm, ' '), cast(array() as array<string>))")).drop("_line", "_norm")
@@ -170,7 +174,7 @@ def scan(docs: DataFrame, text_col: str = "text") -> DataFrame:
     df = df.withColumn("detections", F.expr(f"filter(_spans, (x, k) -> k = 0 or not {within})"))
     labels = F.array_sort(F.array_distinct(F.concat(F.filter(F.split("base_labels", ","), lambda x: x != ""), F.transform("detections", lambda d: d["label"]))))
     df = df.withColumns({"labels": F.array_join(labels, ","), "score": F.coalesce(F.array_max(F.transform("detections", lambda d: d["weight"])), F.lit(0.0))})
-    return df.drop("_words", "_base", "_starts", "_near", "_found", "_spans", *places)
+    return given_back(df, docs, RESULTS)
 
 
 def op6_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -7,9 +7,10 @@
    count of the sketches drops pairs that are clearly below the threshold, the rest is confirmed on the full sets. Links
    give components; members still apart from the pivots of their buckets get other pivots, ROUNDS times. The first round
    takes the buckets of FIRST_BANDS bands only: it joins most of a large group, which then costs no pairs in the others.
-4. Buckets that still hold several components are looked at again: their members of different
-   components are paired, again behind the sketches, and confirmed. After that no two members of one bucket can be
-   linked and apart, so nothing is lost against comparing all pairs of all buckets.
+4. Buckets that still hold several components are looked at again: their members of different components are compared
+   by their sketches, and pairs that pass are confirmed. A bucket is dealt into blocks of about BLOCK members by hash, and
+   each two blocks meet in a task's cell of their own, so that no task holds a bucket. After that no two members of one
+   bucket can be linked and apart, so nothing is lost against comparing all pairs of all buckets.
 
 36 bands of 4 samples miss a pair at similarity 0.75 with a chance of 1e-6. Texts of up to WHOLE shingles fold each of
 them into the sketch: the XOR then has at most as many bits as shingles differ, so no linked pair is ever dropped. Longer
@@ -18,7 +19,7 @@ lies more than MARGIN standard errors below the threshold. A pair on both sides
 
 Defined results: null, empty and blank texts have an empty set and are linked with nothing; texts with fewer than five
 words are one shingle; repeated rows of one doc_id stay and share a component; an empty table gives none; only the id
-and text columns are read.
+and text columns are read. The result is a written table; the tables on the way are removed.
 """
 
 from __future__ import annotations
@@ -28,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import byte_view, documents, keyed_text, mixed, settled, text_slices, word_hashes
+from .common import byte_view, documents, keyed_text, mixed, removed, settled, text_slices, word_hashes
 
 WORDS = 5
 THRESHOLD = 75  # per cent
@@ -37,6 +38,8 @@ WHOLE, BINS, SKETCH_BITS = 1024, 2048, 2048
 MARGIN = 5.5
 ROUNDS = 4
 FIRST_BANDS = 3
+#: Members of a bucket that meet as many others in one cell of the last step.
+BLOCK = 64
 
 # A-Z are lower-cased; blank and 0x09 to 0x0D part words. The byte 0 is part of words, so all are raised by one.
 _CLASS = np.arange(1, 257, dtype=np.uint16)
@@ -160,11 +163,11 @@ def confirmed(pairs: DataFrame, texts: DataFrame, threshold: int = THRESHOLD) ->
     return own.select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long")
 
 
-def components(edges: DataFrame) -> DataFrame:
+def components(edges: DataFrame, folders: list[str] | None = None) -> DataFrame:
     """(node, component) of every node on an edge; component is the smallest node. Stars are drawn together, large and
     small in turn, until nothing moves; each round is a settled table."""
     spark = edges.sparkSession
-    now = settled(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u != v").distinct(), "edges")
+    now = settled(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u != v").distinct(), "edges", folders)
 
     def print_of(df: DataFrame):
         return tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
@@ -174,10 +177,10 @@ def components(edges: DataFrame) -> DataFrame:
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
         large = both.join(low, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        large = settled(large.where("u != v").distinct(), "edges")
+        large = settled(large.where("u != v").distinct(), "edges", folders)
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v")))
-        now = settled(small.where("u != v").distinct(), "edges")
+        now = settled(small.where("u != v").distinct(), "edges", folders)
         if (got := print_of(now)) == was:
             break
         was = got
@@ -186,18 +189,19 @@ def components(edges: DataFrame) -> DataFrame:
 
 def near_duplicates(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """doc_id, n_shingles, component_id, kept."""
+    folders: list[str] = []
     texts = keyed_text(docs, id_col, text_col)
-    sig = settled(signatures(docs, text_col, id_col), "signatures")
-    classes = settled(sig.where("n_shingles > 0").groupBy("digest").agg(F.min("doc_id").alias("holder")), "classes")
+    sig = settled(signatures(docs, text_col, id_col), "signatures", folders)
+    classes = settled(sig.where("n_shingles > 0").groupBy("digest").agg(F.min("doc_id").alias("holder")), "classes", folders)
     holders = sig.join(classes.select(F.col("holder").alias("doc_id")), "doc_id", "left_semi").select("doc_id", "bands", "sketch").dropDuplicates(["doc_id"])
-    holders = settled(holders, "holders")
+    holders = settled(holders, "holders", folders)
     sketches = holders.select("doc_id", "sketch")
     band = holders.select("doc_id", F.posexplode("bands").alias("band", "bucket")).withColumn("band", F.col("band").cast("byte"))
     buckets = band.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1").select("bucket")
-    members = settled(band.join(buckets.hint("merge"), "bucket", "left_semi"), "members")
+    members = settled(band.join(buckets.hint("merge"), "bucket", "left_semi"), "members", folders)
     # the texts that may be compared, once each; from here on only this table is joined
     own = texts.join(members.select("doc_id").distinct().hint("merge"), "doc_id", "left_semi")
-    compared = settled(own.dropDuplicates(["doc_id"]), "compared")
+    compared = settled(own.dropDuplicates(["doc_id"]), "compared", folders)
 
     def screened(pairs: DataFrame) -> DataFrame:
         own = pairs.join(sketches.withColumnsRenamed({"doc_id": "a", "sketch": "x"}).hint("merge"), "a").join(sketches.withColumnsRenamed({"doc_id": "b", "sketch": "y"}).hint("merge"), "b")
@@ -217,27 +221,32 @@ def near_duplicates(docs: DataFrame, text_col: str = "text", id_col: str = "doc_
         pivots = pivots.where("low < high").select("bucket", F.col("x.doc_id").alias("pivot"), F.col("x.component").alias("of"))
         stars = now.join(pivots.hint("merge"), "bucket").where("component <> of").select(F.least("pivot", "doc_id").alias("a"), F.greatest("pivot", "doc_id").alias("b")).distinct()
         stars = stars if tried is None else stars.join(tried.hint("merge"), ["a", "b"], "left_anti")
-        stars = settled(screened(stars), "stars")
-        fresh = settled(confirmed(stars, compared), "links")
+        stars = settled(screened(stars), "stars", folders)
+        fresh = settled(confirmed(stars, compared), "links", folders)
         tried = stars if tried is None else tried.unionByName(stars)
         links = fresh if links is None else links.unionByName(fresh)
         if turn and fresh.isEmpty():
             break
-        found = components(links)
+        found = components(links, folders)
 
     now = placed(found)
-    apart = now.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("bucket")
-    rest = settled(now.join(apart.hint("merge"), "bucket", "left_semi").join(sketches.hint("merge"), "doc_id"), "rest")
-    other = rest.select("bucket", *(F.col(c).alias(f"o_{c}") for c in ("doc_id", "component", "sketch")))
-    pairs = rest.join(other.hint("merge"), "bucket").where((F.col("component") != F.col("o_component")) & (F.col("doc_id") < F.col("o_doc_id")) & _similar("sketch", "o_sketch"))
-    pairs = pairs.select(F.col("doc_id").alias("a"), F.col("o_doc_id").alias("b")).distinct().join(tried.hint("merge"), ["a", "b"], "left_anti")
-    more = settled(confirmed(settled(pairs, "pairs"), compared), "links")
+    apart = now.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count("*").alias("n")).where("low < high").select("bucket", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
+    rest = now.join(apart.hint("merge"), "bucket").withColumn("block", F.expr("cast(pmod(xxhash64(doc_id), blocks) as int)"))
+    rest = settled(rest.join(sketches.hint("merge"), "doc_id").select("bucket", "blocks", "block", "doc_id", "component", "sketch"), "rest", folders)
+    # the cell of blocks x <= y: members of x on one side, of y on the other
+    one = rest.select("bucket", F.col("block").alias("x"), F.explode(F.sequence("block", F.col("blocks") - 1)).alias("y"), "doc_id", "component", "sketch")
+    two = rest.select("bucket", F.explode(F.sequence(F.lit(0), "block")).alias("x"), F.col("block").alias("y"), *(F.col(c).alias(f"o_{c}") for c in ("doc_id", "component", "sketch")))
+    pairs = one.join(two.hint("merge"), ["bucket", "x", "y"]).where((F.col("component") != F.col("o_component")) & ((F.col("x") < F.col("y")) | (F.col("doc_id") < F.col("o_doc_id"))) & _similar("sketch", "o_sketch"))
+    pairs = pairs.select(F.least("doc_id", "o_doc_id").alias("a"), F.greatest("doc_id", "o_doc_id").alias("b")).distinct().join(tried.hint("merge"), ["a", "b"], "left_anti")
+    more = settled(confirmed(settled(pairs, "pairs", folders), compared), "links", folders)
     if not more.isEmpty():
-        found = components(links.unionByName(more))
+        found = components(links.unionByName(more), folders)
     own = sig.select("doc_id", "n_shingles", "digest").join(classes, "digest", "left")
     own = own.join(found.withColumnRenamed("node", "holder"), "holder", "left")
     df = own.select("doc_id", "n_shingles", F.coalesce("component", "holder", "doc_id").alias("component_id"))
-    return df.withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    out = settled(df.withColumn("kept", F.col("doc_id") == F.col("component_id")), "near-duplicates")
+    removed(docs.sparkSession, folders)
+    return out
 
 
 def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -143,6 +143,12 @@ class Codec:
     def decode(self, ids: Iterable[int]) -> bytes:
         return b"".join([self.pieces[i] for i in ids])
 
+    def encoded(self, text: str) -> tuple[list[int], str, str]:
+        """The ids, and the digests of their decimals and of the bytes that they decode to."""
+        known = self._known(text)
+        said = " ".join([x[1] for x in known])
+        return list(map(int, said.split())), hashlib.sha256(said.encode()).hexdigest(), hashlib.sha256(b"".join([x[2] for x in known])).hexdigest()
+
     def digests(self, text: str) -> tuple[int, str, str]:
         known = self._known(text)
         ids = " ".join([x[1] for x in known])
@@ -161,10 +167,8 @@ def encoded(docs: DataFrame, own: Codec, text_col: str = "text", id_col: str = "
     def run(batches):
         for b in batches:
             for piece in text_slices(b):
-                texts = piece.column(1).to_pylist()
-                rows = [shared.value.digests(t) for t in texts]
-                ids = [shared.value.encode(t) for t in texts]
-                n, said, back = zip(*rows, strict=True)
+                ids, said, back = zip(*(shared.value.encoded(t) for t in piece.column(1).to_pylist()), strict=True)
+                n = [len(x) for x in ids]
                 cols = [piece.column(0), pa.array(ids, pa.list_(pa.int32())), pa.array(n, pa.int64()), pa.array(said, pa.string()), pa.array(back, pa.string())]
                 yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "ids", "n_tokens", "ids_sha256", "decoded_sha256"])
 
@@ -176,9 +180,8 @@ def digested(docs: DataFrame, own: Codec, text_col: str = "text", id_col: str =
     shared = docs.sparkSession.sparkContext.broadcast(own)
 
     def run(batches):
-        for b in batches:
-            rows = [shared.value.digests(t) for t in b.column(1).to_pylist()]
-            n, ids, back = zip(*rows, strict=True) if rows else ((), (), ())
+        for b in (piece for whole in batches for piece in text_slices(whole)):
+            n, ids, back = zip(*(shared.value.digests(t) for t in b.column(1).to_pylist()), strict=True)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(back, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     return keyed_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

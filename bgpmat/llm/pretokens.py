@@ -26,13 +26,17 @@ def _plain(c: str) -> bool:
 #: Characters of the Latin blocks on which both modules agree.
 PLAIN = frozenset(c for c in map(chr, [*range(0x180), *range(0x2010, 0x2028), *range(0x2030, 0x205F), 0x20AC]) if _plain(c))
 
+# Fixed value: the byte-level pattern that the fast form stands for.
+BYTE_LEVEL = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 _WORDS_FAST = re.compile(r" ?[^\W\d_]+|'s|'t|'re|'ve|'m|'ll|'d| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+")
 _PIECES_FAST = re.compile(r"[^\W\d_]+|'s|'t|'re|'ve|'m|'ll|'d|\d|(?:[^\s\w]|_)+")
 
 
 def splitter(pattern: str):
-    """A function from a text to its matches of the byte-level pattern."""
+    """A function from a text to its matches of the pattern; only the byte-level one has a fast form."""
     slow = regex.compile(pattern).findall
+    if pattern != BYTE_LEVEL:
+        return slow
 
     def split(text: str) -> list[str]:
         return _WORDS_FAST.findall(text) if PLAIN.issuperset(text) else slow(text)

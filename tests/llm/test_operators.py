@@ -1,6 +1,8 @@
 """Each operator on a small table with nulls, empty and long texts, repeats and clashing columns, against brute force."""
 
 import hashlib
+import math
+import random
 import re
 import time
 import zlib
@@ -49,6 +51,50 @@ def test_suffix_dedup(docs):
     assert suffix_dedup.deduplicated(empty(docs)).count() == 0
 
 
+def test_suffix_dedup_of_repeated_ids(spark, monkeypatch):
+    r = random.Random(4)
+    words = ["alpha", "beta", "gamma", "delta", "été", "omega", "zz", "the", "of"]
+    text = lambda n: " ".join(r.choice(words) for _ in range(n))
+    common, rows = text(40), []
+    for _ in range(120):
+        t = "x" * r.randint(40, 3000) * (r.random() < 0.1) + text(r.randint(0, 60)) + f" {common} {text(5)}" * (r.random() < 0.5)
+        rows.append((r.randint(-5, 80), t * (2 if r.random() < 0.1 else 1) if r.random() > 0.02 else None))
+    first = {}
+    for i, t in rows:
+        t = (t or "").encode()
+        for k in range(len(t) - 49):
+            first[t[k : k + 50]] = min(i, first.get(t[k : k + 50], i))
+    expected = []
+    for i, t in rows:
+        t = (t or "").encode()
+        mask = bytearray(len(t))
+        for k in range(len(t) - 49):
+            if first[t[k : k + 50]] < i:
+                mask[k : k + 50] = b"\1" * 50
+        kept = bytes(b for b, x in zip(t, mask, strict=True) if not x)
+        expected.append((i, len(t), sum(mask), sum(1 for k in range(len(mask)) if mask[k] and not (k and mask[k - 1])), hashlib.sha256(kept).hexdigest()))
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    for limits in ({}, {"HOT": 20, "MEMO": 3, "AT_ONCE": 700, "PIECE": 5000, "OUTBOX": 9000, "WINDOW_BUCKET": 20_000, "CORE_BUCKET": 30_000}):
+        for k, v in limits.items():
+            monkeypatch.setattr(suffix_dedup, k, v)
+        assert sorted(tuple(x) for x in suffix_dedup.deduplicated(df).collect()) == sorted(expected)
+
+
+def test_cores_do_not_depend_on_segments(monkeypatch):
+    r = np.random.default_rng(3)
+    data = r.integers(97, 100, 3000).astype(np.uint8)
+    off = np.array([0, 10, 10, 700, 749, 2900, 3000])
+
+    def cores():
+        g = suffix_dedup.Groups.of(data, off)
+        return {(s + k, key, d) for s, n, key, d in zip(g.start.tolist(), g.n.tolist(), g.key.tolist(), g.doc.tolist(), strict=True) for k in range(n)}
+
+    whole = cores()
+    assert {s for s, _, _ in whole} == {s for a, b in zip(off, off[1:], strict=False) for s in range(a, b - 49)}
+    monkeypatch.setattr(suffix_dedup, "SEGMENT", 77)
+    assert cores() == whole
+
+
 def test_windows_are_sorted():
     r = np.random.default_rng(5)
     data = r.integers(97, 99, 2500).astype(np.uint8)
@@ -72,10 +118,61 @@ def test_language_id(spark):
     assert {r["lang_pred"] for r in language_id.predict(df, language_id.train(empty(df))).collect()} == {"und"}
 
 
-def test_costs_are_a_distribution():
-    trees = language_id.ContextTrees({"a": [b"abracadabra"], "b": [b"banana bandana"]})
-    for cost in trees.cost:
-        assert np.allclose((2.0 ** -cost.reshape(-1, trees.size)).sum(1), 1, atol=1e-3)
+def _bits(samples, order, text, lang):
+    """Code length of a text by the model, byte by byte."""
+    seen = sorted(set(b"".join(b"".join(v) for v in samples.values())))
+    letters = {b: i + 1 for i, b in enumerate(seen)}
+    code = lambda t: [letters.get(b, 0) for b in t]
+    count = {}
+    for k, texts in samples.items():
+        for c in map(code, texts):
+            for d in range(1, order + 2):
+                for i in range(len(c) - d + 1):
+                    count[k, tuple(c[i : i + d])] = count.get((k, tuple(c[i : i + d])), 0) + 1
+    known = {(), *(g for _, g in count if len(g) <= order)}
+    c, bits = code(text), 0.0
+    for i, x in enumerate(c):
+        context = tuple(c[max(0, i - order) : i])
+        while context not in known:
+            context = context[1:]
+        left = set(range(len(seen) + 1))
+        while True:
+            after = {y: count.get((lang, (*context, y)), 0) for y in left}
+            total, distinct = sum(after.values()), sum(v > 0 for v in after.values())
+            if after[x]:
+                bits -= math.log2(after[x] / (total + distinct))
+                break
+            bits -= math.log2(distinct / (total + distinct)) if distinct else 0
+            left = {y for y in left if not after[y]}
+            if not context:
+                bits += math.log2(len(left))
+                break
+            context = context[1:]
+    return bits
+
+
+def test_code_lengths_are_those_of_the_model():
+    r = random.Random(2)
+    samples = {"a": [b"abracadabra zbcd", b"a"], "b": [b"banana bandana", b""], "c": [b"xyz xzyy abc"]}
+    texts = [bytes(r.choice(b"abcdrnxyz q") for _ in range(r.randint(0, 12))) for _ in range(100)]
+    off = np.r_[0, np.cumsum([len(t) for t in texts])]
+    for order in (1, 2, 3):
+        trees = language_id.ContextTrees(samples, order)
+        got = trees.code_lengths(np.frombuffer(b"".join(texts), np.uint8), off)
+        assert np.allclose(got, [[_bits(samples, order, t, k) for k in trees.languages] for t in texts], atol=1e-4)
+        for cost in trees.cost:
+            assert np.allclose((2.0 ** -cost.reshape(-1, trees.size)).sum(1), 1, atol=1e-3)
+
+
+def test_the_language_sample_is_that_of_the_smallest_hashes(spark):
+    df = spark.createDataFrame([(i, f"text {i} of {'ab'[i % 2]}", "ab"[i % 2]) for i in range(4000)] + [(7, "text 7 again", "b"), (9001, "few", "c")], "doc_id long, text string, lang string")
+    rows = {k: sorted((r["h"], r["t"]) for r in df.where(f"lang = '{k}'").selectExpr("xxhash64(string(doc_id)) h", "text t").collect()) for k in "abc"}
+    own = {k: [t.encode() for _, t in sorted({h: t for h, t in reversed(v)}.items())[:40]] for k, v in rows.items()}
+    for parts in (1, 13):
+        got = language_id.train(df.repartition(parts), sample=40)
+        assert got.languages == ["a", "b", "c"]
+        for x, y in zip(got.cost, language_id.ContextTrees(own).cost, strict=True):
+            assert np.array_equal(x, y)
 
 
 def test_secrets(docs):
@@ -102,12 +199,39 @@ def test_secrets_of_any_length_and_form():
         at = text.index(secret)
         assert (at, at + len(secret), 3) in secrets_scan.all_spans(text), text[:60]
         assert secret not in secrets_scan.redacted(text, secrets_scan.all_spans(text))
-    for text in ("a" * 300_000, "a=" + " " * 300_000, ("x" + " " * 99) * 3000, "a" * 99_999 + '="' + "b" * 200_000, '"a' * 100_000, "a='b=\"" * 40_000, "--a " * 80_000, "-" * 300_000):
+    for text in ("a" * 300_000, "a=" + " " * 300_000, ("x" + " " * 99) * 3000, "a" * 99_999 + '="' + "b" * 200_000, '"a' * 100_000, "a='b=\"" * 40_000, "--a " * 80_000, "-" * 300_000, "\n".join(f"n{k}=n{k + 1}" for k in range(60_000)), 'a="x"+' * 50_000, 'a="""' * 50_000, "a='\\" * 50_000, "a='b\\\n" * 50_000):
         began = time.perf_counter()
         secrets_scan.lexed(text)
         assert time.perf_counter() - began < 5
 
 
+def test_secrets_as_tokens():
+    secret = "q8!Zr5#Lm2@Wk9$T"
+    for text, literal in (
+        (f'password = "ab\\"{secret}"', f'ab\\"{secret}'), ("- name: DB_PASSWORD\n  value: q8.Zr5.Lm2@Wk9$T", "q8.Zr5.Lm2@Wk9$T"), (f"<add key='db_password' value='{secret}'/>", secret),
+        ('db_secret = "q8!Zr5" +\n   "#Lm2@Wk9$T"', 'q8!Zr5" +\n   "#Lm2@Wk9$T'), (f'# old_token = "{secret}"', secret), ('private_key = """q8!Zr5#Lm2\n@Wk9$T"""', "q8!Zr5#Lm2\n@Wk9$T"),
+        (f'C = B\nA = "{secret}"\nB = A\nC = A\napi_key = C', secret),
+    ):
+        at = text.index(literal)
+        assert (at, at + len(literal)) in [x[:2] for x in secrets_scan.lexed(text)], text
+    assert secrets_scan.lexed(f"<add key='title' value='{secret}'/>") == []
+    r = random.Random(5)
+    for _ in range(50):  # what each name reaches, against a search from each
+        names = [f"{r.choice(['a', 'b_token', 'c_key', 'my_pwd', 'x'])}{k}" for k in range(12)]
+        sources = {}
+        for _ in range(14):
+            sources.setdefault(r.choice(names), set()).add(r.choice(names))
+        best = secrets_scan._reached(set(names), sources)
+        for n in names:
+            seen, todo = {n}, [n]
+            while todo:
+                x = todo.pop()
+                fresh = {t for t, s in sources.items() if x in s} - seen
+                seen |= fresh
+                todo += fresh
+            assert best[n] == max(map(secrets_scan.sensitivity, seen))
+
+
 def test_quality_rules(docs):
     got = by_id(quality_rules.judge(docs))
     for i, text in enumerate(TEXTS):
@@ -122,6 +246,40 @@ def test_quality_rules(docs):
         assert not (r["kept"] and r["base_failed"])
 
 
+def test_clashing_columns(spark):
+    df = spark.createDataFrame([(1, BASE * 3, 5, "x", 0.5, True)], "doc_id long, text string, n_words int, labels string, score double, kept boolean")
+    own = quality_rules.judge(df).first().asDict()
+    assert (own["n_words_in"], own["kept_in"], own["labels"]) == (5, True, "x")
+    assert own["n_words"] == len((BASE * 3).split())
+    assert quality_rules.passing(df).columns == df.columns
+    own = license_scan.scan(df).first().asDict()
+    assert (own["n_words_in"], own["labels_in"], own["score_in"], own["labels"]) == (5, "x", 0.5, "")
+
+
+def test_windows_that_meet_in_one_hash(docs, monkeypatch):
+    figures = [tuple(r) for r in quality_rules.measured(docs).orderBy("doc_id").collect()]
+    monkeypatch.setattr(quality_rules, "HASH", "0L")
+    assert [tuple(r) for r in quality_rules.measured(docs).orderBy("doc_id").collect()] == figures
+
+
+def test_nearest_neighbours_by_brute_force():
+    r = np.random.default_rng(1)
+    cosine = np.round(r.random((40, 30)), 1)
+    expected = [set(sorted(range(30), key=lambda k: (-row[k], k))[:7]) for row in cosine]
+    assert [set(x) for x in quality_classifier.nearest(cosine, 7).tolist()] == expected
+    texts = [" ".join(r.choice(["aa", "bb", "cc", "dd", "ee"], 20)) for _ in range(40)]
+    labels = [k % 2 for k in range(40)]
+    model = quality_classifier.LatentNeighbours(texts, labels, dimensions=6, neighbours=5)
+    raw = [t.encode() for t in [*texts, "", "zz"]]
+    got = model.scores(np.frombuffer(b"".join(raw), np.uint8), np.r_[0, np.cumsum([len(t) for t in raw])])
+    for t, score in zip(raw, got, strict=True):
+        x = quality_classifier.trigram_counts(np.frombuffer(t, np.uint8), np.array([0, len(t)]))[0] * model.idf @ model.project
+        cos = [float(x @ v) / max(float(np.linalg.norm(x)), 1e-12) for v in model.vectors]
+        votes = [(max(cos[k], 0) * float(model.weights[k]), labels[k]) for k in sorted(range(40), key=lambda k: (-cos[k], k))[:5]]
+        total = sum(v for v, _ in votes)
+        assert abs(score - (sum(v * y for v, y in votes) / total if total > 1e-9 else model.prior)) < 1e-4
+
+
 def test_quality_classifier(spark):
     rows = [(i, (BASE + " ") * (1 + i % 3), 1) for i in range(20)] + [(100 + i, "### $$$ %%% " * (5 + i), 0) for i in range(20)] + [(200, None, None), (201, "", None)]
     df = spark.createDataFrame([(i, t) for i, t, _ in rows], "doc_id long, text string")
@@ -179,6 +337,48 @@ def test_near_dedup(docs):
     assert near_dedup.near_duplicates(empty(docs)).count() == 0
 
 
+def test_near_dedup_of_long_texts_and_large_groups(spark):
+    r = random.Random(6)
+    text = lambda n: [f"w{r.randint(0, 9999)}" for _ in range(n)]
+
+    def changed(words, share):
+        out, size = list(words), max(1, int(len(words) * share))
+        at = r.randint(0, len(words) - size)
+        out[at : at + size] = text(size)
+        return out
+
+    long, mid = text(2500), text(900)
+    rows = [long, mid, *(changed(long, x) for x in (0.01, 0.05, 0.1, 0.13, 0.16, 0.2)), *(changed(mid, x) for x in (0.02, 0.1, 0.13, 0.15, 0.3)), long + text(400), long[:2000], mid + text(1500)]
+    seed = text(40)
+    rows += [changed(seed, 0.05) for _ in range(150)] + [text(30) for _ in range(20)]
+    sets = [set(zip(*(w[k:] for k in range(5)), strict=False)) for w in rows]
+    group = list(range(len(rows)))
+    for a in range(len(rows)):
+        for b in range(a + 1, len(rows)):
+            both = len(sets[a] & sets[b])
+            if group[a] != group[b] and 100 * both >= 75 * (len(sets[a]) + len(sets[b]) - both):
+                old, new = max(group[a], group[b]), min(group[a], group[b])
+                group = [new if g == old else g for g in group]
+    got = by_id(near_dedup.near_duplicates(spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(rows)], "doc_id long, text string")))
+    assert [got[i]["component_id"] for i in range(len(rows))] == group
+
+
+def test_byte_bpe_query(spark, docs):
+    from bgpmat import _tokenizer_assets
+    import tiktoken
+
+    own = byte_bpe.production_codec()
+    other = tiktoken.Encoding("own", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=own.ranks, special_tokens={})
+    short, long = by_id(byte_bpe.digested(docs, own)), by_id(byte_bpe.encoded(docs, own))
+    for i, t in enumerate(TEXTS):
+        ids = other.encode_ordinary(t or "")
+        row = (len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256((t or "").encode()).hexdigest())
+        assert tuple(short[i])[1:] == row
+        assert (long[i]["ids"], long[i]["n_tokens"], long[i]["ids_sha256"], long[i]["decoded_sha256"]) == (ids, *row)
+    assert byte_bpe.Codec(own.ranks, r"\w+|\W+")._known("it's") is not None  # another pattern is split by itself
+    assert [x[2] for x in byte_bpe.Codec(own.ranks, r"\w+|\W+")._known("it's")] == [b"it", b"'", b"s"]
+
+
 def test_byte_bpe():
     from bgpmat import _tokenizer_assets
     import tiktoken
@@ -215,3 +415,43 @@ def test_decontamination(spark, docs):
     assert got[8]["items_sha256"] == hashlib.sha256(b"a,b").hexdigest()
     assert not got[0]["contaminated"]
     assert not any(r["contaminated"] for r in decontaminate.judged(docs, items.limit(0)).collect())
+
+
+def test_decontamination_by_brute_force(spark, monkeypatch):
+    r = random.Random(8)
+    words = lambda t: re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", (t or "").translate(LOW))
+    text = lambda n: " ".join(r.choice(["a", "B", "cc", "é1"]) + r.choice(["", "", "-", "."]) for _ in range(n))
+    items = [(f"i{k}", text(r.choice([0, 1, 2, 5, 9, 10, 12, 20]))) for k in range(25)] + [("i3", None), ("i3", text(14)), ("z", "solo")]
+    rows = [(r.randint(0, 30), None if r.random() < 0.05 else text(r.randint(0, 40)) + (f" {r.choice(items)[1]} " if r.random() < 0.5 else "")) for _ in range(60)] + [(99, "solo"), (99, "solo solo")]
+    expected = []
+    for i, t in rows:
+        w = words(t)
+        hit, found = set(), set()
+        for item, x in items:
+            x = words(x)
+            need = min(10, len(x))
+            for s in range(len(x) - need + 1) if x else ():
+                for p in range(len(w) - need + 1):
+                    if w[p : p + need] == x[s : s + need]:
+                        hit |= set(range(p, p + need))
+                        found.add(item)
+        expected.append((i, len(w), len(hit), len(found), hashlib.sha256(",".join(sorted(found)).encode()).hexdigest(), bool(hit)))
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    tests = spark.createDataFrame(items, "item_id string, text string")
+    names = ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"]
+    for size in (decontaminate.BLOCK_BYTES, 150, 1):
+        monkeypatch.setattr(decontaminate, "BLOCK_BYTES", size)
+        got = [tuple(x) for x in decontaminate.judged(df, tests).select(names).collect()]
+        assert sorted(got) == sorted(expected)
+    found = decontaminate.find_matches(spark.createDataFrame([(1, "x one two three four five six seven eight nine ten eleven y")], "doc_id long, text string"), spark.createDataFrame([("q", "zero one two three four five six seven eight nine ten eleven twelve")], "item_id string, text string")).first()
+    assert [tuple(m) for m in found["matches"]] == [("q", 1, 1, 12)]
+
+
+def test_empty_tables(spark, docs):
+    none, labels = empty(docs), spark.createDataFrame([], "doc_id long, quality int")
+    own = byte_bpe.production_codec()
+    for df in (
+        language_id.predict(none, language_id.train(none)), secrets_scan.digested(none), secrets_scan.redact(none), quality_rules.judge(none), quality_rules.passing(none), license_scan.scan(none),
+        quality_classifier.score(none, quality_classifier.train(none, labels)), byte_bpe.digested(none, own), byte_bpe.encoded(none, own), decontaminate.judged(none, spark.createDataFrame([("a", "b c")], "item_id string, text string")),
+    ):
+        assert df.count() == 0

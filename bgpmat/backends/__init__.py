@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from ..graph import Graph
 from ..operators import algebra as alg
+from ..pattern import is_var
 from ..program import Domain, Open, Program, Trim
 
 #: Rows up to which a vector is broadcast by the scanning back-end; longer ones are joined by shuffle.
@@ -17,15 +18,22 @@ class Backend:
     """Runs statements; ``mats`` holds (row, col) DataFrames by edge."""
 
     name = "coo"
+    #: How often a statement's result is read at the least.
+    rereads = 1
 
-    def __init__(self, graph: Graph, orient: str = "row"):
-        self.graph, self.orient = graph, orient
+    def __init__(self, graph: Graph, orient: str = "row", filters: dict[str, DataFrame] | None = None):
+        """``filters``: for a variable, the (idx) that it may be."""
+        self.graph, self.orient, self.filters = graph, orient, filters or {}
         self.mats: dict[int, DataFrame] = {}
 
     def labelled(self, pred: str, flipped: bool) -> DataFrame:
         """Edges of one label, near end as row. Walking against the direction reads the transposed layout; so does the
         column-major orientation the other way round."""
-        a = self.graph.coo(transposed=flipped != (self.orient == "col")).where(F.col("p") == self.graph.preds.get(pred, 0))
+        a = self.graph.coo(transposed=flipped != (self.orient == "col"))
+        return alg.pick_any(a, flipped) if is_var(pred) else self._turned(a.where(F.col("p") == self.graph.preds.get(pred, 0)), flipped)
+
+    @staticmethod
+    def _turned(a: DataFrame, flipped: bool) -> DataFrame:
         return alg.transpose(a.select("row", "col")) if flipped else a.select("row", "col")
 
     def domain(self, d: Domain) -> DataFrame | None:
@@ -52,10 +60,25 @@ class Backend:
         m = self.mats[s.edge]
         return alg.keep_rows(sel, m) if s.axis == "row" else alg.keep_cols(m, sel)
 
-    def run(self, program: Program, keep=lambda df, step, program: df) -> dict[int, DataFrame]:
+    def filtered(self, m: DataFrame, edge: int, program: Program, done: set[str]) -> DataFrame:
+        """The first matrix of a variable is filtered as it is opened; what is opened later starts from that."""
+        for axis, v in zip(("row", "col"), program.ends[edge], strict=True):
+            if v in self.filters and v not in done:
+                done.add(v)
+                m = m.join(self.filters[v].withColumnRenamed("idx", axis), axis, "left_semi").select(*m.columns)
+        return m
+
+    def run(self, program: Program, keep=lambda df, step, program: df, live: set[int] | None = None) -> dict[int, DataFrame]:
+        """Runs the statements, or those of ``live``. ``keep`` sees each result and gives what stands for it from then on;
+        None ends the run: the answer is empty."""
+        done: set[str] = set()
         for k, s in enumerate(program.steps):
-            df = self.open(s) if isinstance(s, Open) else self.trim(s)
-            self.mats[s.edge] = keep(df, k, program)
+            if live is not None and k not in live:
+                continue
+            df = keep(self.filtered(self.open(s), s.edge, program, done) if isinstance(s, Open) else self.trim(s), k, program)
+            if df is None:
+                return {}
+            self.mats[s.edge] = df
         return self.mats
 
 
@@ -69,6 +92,8 @@ class PerPredicate(Backend):
     name = "perpred"
 
     def labelled(self, pred: str, flipped: bool) -> DataFrame:
+        if is_var(pred):
+            return super().labelled(pred, flipped)
         m = self.graph.matrix(pred, transposed=flipped != (self.orient == "col"))
         return alg.transpose(m) if self.orient == "col" else m
 
@@ -77,9 +102,10 @@ class Vectors(PerPredicate):
     """Only vectors flow: images and pre-images of vertex domains; matrices are drawn from the graph at the end."""
 
     name = "vectors"
+    rereads = 3  # a vector is drawn into each matrix of its vertex, forward, backward and at the end
 
-    def run(self, program: Program, keep=lambda df, step, program: df) -> dict[int, DataFrame]:
-        value: dict[str, DataFrame | None] = {}
+    def run(self, program: Program, keep=lambda df, step, program: df, live: set[int] | None = None) -> dict[int, DataFrame]:
+        value: dict[str, DataFrame | None] = dict(self.filters)
         opened: dict[int, Open] = {}
 
         def matrix(edge: int) -> DataFrame:
@@ -90,7 +116,7 @@ class Vectors(PerPredicate):
                 if v in program.constants:
                     m = m.where(F.col(axis) == F.lit(self.constant(program.constants[v])))
                 elif value.get(v) is not None:
-                    m = m.join(value[v].withColumnRenamed("idx", axis), axis, "left_semi").select("row", "col")
+                    m = m.join(value[v].withColumnRenamed("idx", axis), axis, "left_semi").select(*m.columns)
             return m
 
         for k, s in enumerate(program.steps):
@@ -98,9 +124,13 @@ class Vectors(PerPredicate):
             if isinstance(s, Open):
                 opened[s.edge] = s
                 value[far] = keep(alg.any_cols(matrix(s.edge)), k, program)
+                if value[far] is None:
+                    return {}
             m = matrix(s.edge)
             if near not in program.constants:
                 value[near] = keep(alg.any_rows(m), k, program)
+                if value[near] is None:
+                    return {}
         self.mats = {e: matrix(e) for e in opened}
         return self.mats
 
@@ -111,7 +141,7 @@ class DimScan(Backend):
     name = "dimscan"
 
     def open(self, s: Open) -> DataFrame:
-        if s.domain.kind in ("all", "one"):
+        if s.domain.kind in ("all", "one") or is_var(s.pred):
             return super().open(s)
         k = self.graph.preds.get(s.pred, 0)
         v = self.domain(s.domain).distinct().withColumn("p", F.lit(k))
@@ -133,30 +163,30 @@ def sql_text(program: Program, graph: Graph) -> tuple[str, dict[int, str]]:
     for k, s in enumerate(program.steps):
         if isinstance(s, Open):
             row, col = ("col", "row") if s.flipped else ("row", "col")
-            where = [f"p = {graph.preds.get(s.pred, 0)}"]
+            where = ["true"] if is_var(s.pred) else [f"p = {graph.preds.get(s.pred, 0)}"]
             if s.domain.kind == "one":
                 where.append(f"{row} = {const(s.domain.of)}")
             elif s.domain.kind != "all":
                 where.append(f"EXISTS (SELECT 1 FROM {dom(s.domain)} d WHERE d.idx = a.{row})")
             if s.far_one is not None:
                 where.append(f"{col} = {const(s.far_one)}")
-            body = f"SELECT {row} AS row, {col} AS col FROM bgp_cells a WHERE {' AND '.join(where)}"
+            body = f"SELECT {row} AS row, {col} AS col{', p' * is_var(s.pred)} FROM {{cells}} a WHERE {' AND '.join(where)}"
         else:
-            body = f"SELECT row, col FROM {last[s.edge]} m WHERE EXISTS (SELECT 1 FROM {dom(s.by)} d WHERE d.idx = m.{s.axis})"
+            body = f"SELECT * FROM {last[s.edge]} m WHERE EXISTS (SELECT 1 FROM {dom(s.by)} d WHERE d.idx = m.{s.axis})"
         parts.append(f"m{k} AS ({body})")
         last[s.edge] = f"m{k}"
     return ", ".join(parts), last
 
 
 class SqlText(Backend):
-    """The whole program as one SQL text over a view of the cells."""
+    """The whole program as one SQL text; the cells are a parameter of it, not a view that others could change."""
 
     name = "sqltext"
 
-    def run(self, program: Program, keep=lambda df, step, program: df) -> dict[int, DataFrame]:
-        self.graph.coo().createOrReplaceTempView("bgp_cells")
+    def run(self, program: Program, keep=lambda df, step, program: df, live: set[int] | None = None) -> dict[int, DataFrame]:
         parts, last = sql_text(program, self.graph)
-        return {e: self.graph.spark.sql(f"WITH {parts} SELECT row, col FROM {name}") for e, name in last.items()}
+        cells, done = self.graph.coo(), set()
+        return {e: self.filtered(self.graph.spark.sql(f"WITH {parts} SELECT * FROM {name}", cells=cells), e, program, done) for e, name in last.items()}
 
 
 BACKENDS = {b.name: b for b in (Coo, PerPredicate, Vectors, DimScan, SqlText)}

@@ -7,11 +7,11 @@ import itertools
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..engine import estimate
 from ..graph import Graph, shared_folder
 from ..pattern import Bgp, Edge, QueryGraph, is_var
+from ..plans import estimate
 
-_LAYOUTS: dict[str, dict[str, str]] = {}
+_LAYOUTS: dict[tuple[str, str], dict[str, str]] = {}
 
 
 def _columns(g: QueryGraph, e: Edge, df: DataFrame, graph: Graph) -> DataFrame:
@@ -26,6 +26,8 @@ def _columns(g: QueryGraph, e: Edge, df: DataFrame, graph: Graph) -> DataFrame:
 
 def _ordered(graph: Graph, g: QueryGraph) -> list[Edge]:
     """Smallest first, then always one that shares a variable with those before, if there is one."""
+    if g.labels():
+        raise ValueError("the comparators take no variable in place of a label")
     left, out, known = sorted(g.edges, key=lambda e: (estimate(graph, g, e), e.id)), [], set()
     while left:
         e = next((e for e in left if known & {e.s, e.o}), left[0])
@@ -49,21 +51,32 @@ def _join(a: DataFrame | None, b: DataFrame, hint: str | None = None) -> DataFra
     return a.join(b.hint(hint) if hint else b, keys) if keys else a.crossJoin(b)
 
 
+def six_orders(graph: Graph) -> tuple[DataFrame, int]:
+    """Writes all six orders of the triples, each sorted; gives the first of them and the bytes of all."""
+    folder, own = shared_folder(graph.spark, "orders"), {}
+    parts = int(graph.spark.conf.get("spark.sql.shuffle.partitions"))
+    for order in itertools.permutations(("row", "p", "col")):
+        name = own["".join(order)] = f"{folder}/{'-'.join(order)}"
+        graph.coo().repartitionByRange(parts, *order).sortWithinPartitions(*order).write.parquet(name)
+    _LAYOUTS[graph.folder, graph.version] = own
+    return graph.spark.read.schema("row long, p int, col long").parquet(own["rowpcol"]), _bytes(graph, folder)
+
+
+def _bytes(graph: Graph, folder: str) -> int:
+    path = graph.spark._jvm.org.apache.hadoop.fs.Path(folder)
+    return path.getFileSystem(graph.spark._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
+
+
 def permuted(q: Bgp, graph: Graph) -> DataFrame:
     """All six orders of the triples are stored sorted; each pattern reads the order in which its constants come first;
     sort-merge joins."""
-    if graph.folder not in _LAYOUTS:
-        folder, own = shared_folder(graph.spark, "orders"), {}
-        parts = int(graph.spark.conf.get("spark.sql.shuffle.partitions"))
-        for order in itertools.permutations(("row", "p", "col")):
-            name = own["".join(order)] = f"{folder}/{'-'.join(order)}"
-            graph.coo().repartitionByRange(parts, *order).sortWithinPartitions(*order).write.parquet(name)
-        _LAYOUTS[graph.folder] = own
+    if (graph.folder, graph.version) not in _LAYOUTS:
+        six_orders(graph)
     g, df = QueryGraph.of(q), None
     for e in _ordered(graph, g):
         fixed = [c for c, v in (("row", e.s), ("col", e.o)) if v in g.constants] + ["p"]
         order = "".join(sorted(("row", "p", "col"), key=lambda c: (c not in fixed, c == "p", c)))
-        a = graph.spark.read.schema("row long, p int, col long").parquet(_LAYOUTS[graph.folder][order])
+        a = graph.spark.read.schema("row long, p int, col long").parquet(_LAYOUTS[graph.folder, graph.version][order])
         df = _join(df, _columns(g, e, a.where(F.col("p") == graph.preds.get(e.p, 0)), graph), "merge")
     return _finish(graph, q, df)
 
@@ -91,8 +104,8 @@ def matcher(q: Bgp, graph: Graph) -> DataFrame:
 
 def columnar(q: Bgp, graph: Graph) -> DataFrame:
     """One SQL self-join over the triple table."""
-    graph.coo().createOrReplaceTempView("bgp_triples")
     g, first, tests = QueryGraph.of(q), {}, []
+    _ordered(graph, g)
     for i, e in enumerate(g.edges):
         tests.append(f"t{i}.p = {graph.preds.get(e.p, 0)}")
         for axis, v in (("row", e.s), ("col", e.o)):
@@ -102,9 +115,9 @@ def columnar(q: Bgp, graph: Graph) -> DataFrame:
                 tests.append(f"t{i}.{axis} = {first[v]}")
             else:
                 first[v] = f"t{i}.{axis}"
-    froms = ", ".join(f"bgp_triples t{i}" for i in range(len(g.edges)))
+    froms = ", ".join(f"{{triples}} t{i}" for i in range(len(g.edges)))
     cols = ", ".join(f"{ref} AS `{v}`" for v, ref in first.items())
-    return _finish(graph, q, graph.spark.sql(f"SELECT {cols} FROM {froms} WHERE {' AND '.join(tests)}"))
+    return _finish(graph, q, graph.spark.sql(f"SELECT {cols} FROM {froms} WHERE {' AND '.join(tests)}", triples=graph.coo()))
 
 
 def explore(q: Bgp, graph: Graph) -> DataFrame:
@@ -122,17 +135,23 @@ def explore(q: Bgp, graph: Graph) -> DataFrame:
     return _finish(graph, q, df)
 
 
+def bucketed(graph: Graph, buckets: int = 8) -> tuple[DataFrame, int]:
+    """Writes the triples hashed by subject; gives the table and its bytes."""
+    spark, table = graph.spark, f"bgp_by_subject_{graph.folder.rsplit('-', 1)[-1]}{graph.version}"
+    if not spark.catalog.tableExists(table):
+        graph.coo().write.bucketBy(buckets, "row").sortBy("row").option("path", shared_folder(spark, "buckets")).mode("overwrite").saveAsTable(table)
+    location = next(r["data_type"] for r in spark.sql(f"DESCRIBE EXTENDED {table}").collect() if r["col_name"] == "Location")
+    return spark.table(table), _bytes(graph, location)
+
+
 def hashlocal(q: Bgp, graph: Graph, buckets: int = 8) -> DataFrame:
     """Triples hashed by subject: the star around each subject is joined where it lies, without exchange; between stars
     only the distinct keys travel before the matches do."""
-    spark = graph.spark
-    table = "bgp_by_subject_" + graph.folder.rsplit("-", 1)[-1]
-    if not spark.catalog.tableExists(table):
-        graph.coo().write.bucketBy(buckets, "row").sortBy("row").mode("overwrite").saveAsTable(table)
+    cells = bucketed(graph, buckets)[0]
     g = QueryGraph.of(q)
     stars: dict[str, DataFrame] = {}
     for e in _ordered(graph, g):
-        a = spark.table(table).where(F.col("p") == graph.preds.get(e.p, 0)).select("row", "col")
+        a = cells.where(F.col("p") == graph.preds.get(e.p, 0)).select("row", "col")
         for axis, v in (("row", e.s), ("col", e.o)):
             if v in g.constants:
                 a = a.where(F.col(axis) == F.lit(graph.id_of(g.constants[v]) or 0))

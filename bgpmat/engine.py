@@ -2,85 +2,32 @@
 
 from __future__ import annotations
 
-import itertools
-import math
+import operator
 from functools import reduce
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from .backends import BACKENDS
-from .graph import Graph
-from .pattern import Bgp, Edge, Filter, QueryGraph, is_var, parse
-from .program import Program, full_reducer, shadow_trims, translate, unroll
-
-
-# planning
-def estimate(graph: Graph, g: QueryGraph, e: Edge) -> float:
-    """Expected matches of one pattern: a constant keeps one row or column of the average size."""
-    n, rows, cols = graph.stats.get(e.p, (0, 1, 1))
-    for end, distinct in ((e.s, rows), (e.o, cols)):
-        if end in g.constants:
-            n /= max(distinct, 1)
-    return n
-
-
-def pick_root(graph: Graph, g: QueryGraph, edges: list[Edge], mode: str = "paper") -> tuple[str, dict[int, int]]:
-    """(root vertex, rank of edges). ``paper``: at a constant if there is one, fewest matches first, children in pattern
-    order; ``cost``: the root whose opens are expected to be smallest, children by expected matches."""
-    if mode == "cost":
-        rank = {e.id: k for k, e in enumerate(sorted(edges, key=lambda e: (estimate(graph, g, e), e.id)))}
-
-        def cost(root: str) -> float:
-            total, reach = 0.0, {root: 1.0 if root in g.constants else math.inf}
-            order = [(unroll(edges, root, rank).root)]
-            while order:
-                node = order.pop(0)
-                for e, flipped, child in node.children:
-                    n, rows, cols = graph.stats.get(e.p, (0, 1, 1))
-                    near = cols if flipped else rows
-                    out = min(n, n / max(near, 1) * min(reach[node.vertex], near))
-                    out = out / max(rows if flipped else cols, 1) if child.vertex in g.constants else out
-                    total += out
-                    reach[child.vertex] = out
-                    order.append(child)
-            return total
-
-        return min(sorted({v for e in edges for v in (e.s, e.o)}), key=cost), rank
-    fixed = [(estimate(graph, g, e), e.id, v) for e in edges for v in (e.s, e.o) if v in g.constants]
-    if fixed:
-        return min(fixed)[2], {e.id: e.id for e in edges}
-    return min(edges, key=lambda e: (estimate(graph, g, e), e.id)).s, {e.id: e.id for e in edges}
-
-
-def enumerate_plans(g: QueryGraph, edges: list[Edge], most: int | None = None):
-    """Every root with every order of the children at each vertex, one after the other; ``most`` ends it early."""
-
-    def orders(stack: tuple[str, ...], used: tuple[Edge, ...], seen: frozenset[str]):
-        """The orders in which a walk can use the edges; each is another tree or another order of one."""
-        while stack:
-            left = [e for e in edges if stack[-1] in (e.s, e.o) and e not in used]
-            if left:
-                break
-            stack = stack[:-1]
-        else:
-            yield {e.id: k for k, e in enumerate(used)}
-            return
-        for e in left:
-            far = e.o if e.s == stack[-1] else e.s
-            yield from orders(stack if far in seen else (*stack, far), (*used, e), seen | {far})
+from .graph import Graph, shared_folder
+from .pattern import Bgp, Filter, QueryGraph, is_var, parse
+from .plans import KEEPS, estimate, join_order, pick_root, worthwhile
+from .program import Open, Program, full_reducer, shadow_trims, translate, unroll
 
-    roots = sorted({v for e in edges for v in (e.s, e.o)})
-    yield from itertools.islice(((root, rank) for root in roots for rank in orders((root,), (), frozenset({root}))), most)
+#: Cells that must be spared from being read again for a matrix to be stored: about what a job of its own costs.
+STORE_CELLS = 100_000
+#: Joins in the plan of a matrix with several readers from which it is stored in any case: plans that are written out again
+#: and again cost the driver more than a small table costs the executors.
+STORE_JOINS = 6
 
 
 # results
-def assemble(program: Program, mats: dict[int, DataFrame], fuse_shadow: bool = True) -> DataFrame:
-    """Joins the matrices in the reverse order of their last writes; each shares a variable with those before. A shadow
+def assemble(program: Program, mats: dict[int, DataFrame], fuse_shadow: bool = True, edges: list[int] | None = None) -> DataFrame:
+    """The result in the order that the program gives: joins the matrices in the reverse order of their last writes; each shares a variable with those before. A shadow
     is compared with its variable in the join where both are first known (or by a filter at the end)."""
     result, pending = None, []
     drop = set()
-    left, known = program.last_writes(), set()
+    left, known = list(program.last_writes() if edges is None else edges), set()
     while left:
         edge = next((e for e in left if known & set(program.ends[e])), left[0])
         left.remove(edge)
@@ -92,7 +39,8 @@ def assemble(program: Program, mats: dict[int, DataFrame], fuse_shadow: bool = T
             if vertex in program.constants:
                 drop.add(vertex)
             names[axis] = vertex
-        m = m.select(F.col("row").alias(names["row"]), F.col("col").alias(names["col"])) if u != v else m.select(F.col("row").alias(u))
+        label = [F.col("p").alias(program.labels[edge])] if edge in program.labels else []
+        m = m.select(F.col("row").alias(names["row"]), F.col("col").alias(names["col"]), *label) if u != v else m.select(F.col("row").alias(u), *label)
         keys = []
         for c in m.columns:
             real = program.shadows.get(c)
@@ -121,37 +69,63 @@ def assemble(program: Program, mats: dict[int, DataFrame], fuse_shadow: bool = T
     return result.select(*(F.col(f"`{c}`") for c in result.columns if c not in drop)) if set(result.columns) - drop else result.select(F.lit(True).alias("_exists"))
 
 
-_OPS = {"=": "=", "==": "=", "!=": "<>", "<": "<", "<=": "<=", ">": ">", ">=": ">="}
+def joined(program: Program, mats: dict[int, DataFrame], order: list[int]) -> DataFrame:
+    """Natural joins of the matrices in this order. A shadow goes by the name of its variable, so that it is a key of the
+    first join that has both."""
+    result = None
+    for edge in order:
+        names = [program.shadows.get(v, v) for v in program.ends[edge]]
+        m = mats[edge]
+        label = [F.col("p").alias(program.labels[edge])] if edge in program.labels else []
+        if names[0] == names[1]:
+            m = m.where("row = col").select(F.col("row").alias(names[0]), *label)
+        else:
+            m = m.select(*(F.col(axis).alias(v) for axis, v in zip(("row", "col"), names, strict=True) if v not in program.constants), *label)
+        if not m.columns:
+            m = m.select(F.lit(True).alias("_exists"))
+        keys = [] if result is None else [c for c in m.columns if c in result.columns]
+        result = m if result is None else result.join(m, keys) if keys else result.crossJoin(m)
+    return result
+
+
+_OPS = {"=": operator.eq, "==": operator.eq, "!=": operator.ne, "<": operator.lt, "<=": operator.le, ">": operator.gt, ">=": operator.ge}
 
 
-def condition(f: Filter, column) -> str:
-    """SQL over the columns that ``column`` names for a variable. Numbers compare what follows the kind of a term."""
-    own = column(f.var)
-    number = lambda c: f"try_cast(substring({c}, length(split_part({c}, ':', 1)) + 2) as double)"
-    lex = f"substring({own}, length(split_part({own}, ':', 1)) + 2)"
+def lexical(term: Column) -> Column:
+    """What follows the kind of a term."""
+    return F.substr(term, F.length(F.split_part(term, F.lit(":"), F.lit(1))) + 2)
+
+
+def condition(f: Filter, column) -> Column:
+    """The test on the columns that ``column`` gives for a variable. Numbers compare what follows the kind of a term; values
+    are literals, never part of a text that is parsed."""
     if f.op == "sql":
-        return str(f.value).replace("{" + f.var[1:] + "}", own)
+        return F.expr(str(f.value).replace("{" + f.var[1:] + "}", f"`{f.var[1:]}`"))
+    own = column(f.var)
     if f.op == "regex":
-        return f"{lex} rlike '{f.value}'"
+        return lexical(own).rlike(f.value)
     if f.op == "prefix":
-        return f"startswith({lex}, '{f.value}')"
+        return lexical(own).startswith(F.lit(f.value))
     if f.op == "in":
-        return f"{own} in ({', '.join(repr(x) for x in f.value)})"
+        return own.isin(list(f.value))
     if isinstance(f.value, str) and is_var(f.value):
-        return f"{number(own)} {_OPS[f.op]} {number(column(f.value))}"
+        return _OPS[f.op](lexical(own).try_cast("double"), lexical(column(f.value)).try_cast("double"))
     if isinstance(f.value, str):
-        return f"{own} {_OPS[f.op]} '{f.value}'"
-    return f"{number(own)} {_OPS[f.op]} {float(f.value)!r}D"
+        return _OPS[f.op](own, F.lit(f.value))
+    return _OPS[f.op](lexical(own).try_cast("double"), F.lit(float(f.value)))
 
 
 class Answer:
-    """A query with its choices; ``bindings`` and ``ids`` are lazy, ``frame`` is the decoded answer."""
+    """A query with its choices. ``bindings`` gives all matrices, lazily; ``ids`` runs the statements that the result
+    needs, and stores a matrix with several readers where that spares more reading than it costs (``store_cells``; None
+    never stores). An empty matrix that is stored ends the run. Semi-joins that are expected to keep a share of ``keeps`` of
+    their rows are left out (None: all run), and the matrices are joined from the smallest on. ``frame`` is the decoded answer."""
 
-    def __init__(self, q: Bgp | str, graph: Graph, backend: str = "perpred", plan: str = "paper", shadow_trim: bool = True, reduce_: str = "paper", orient: str = "row", fuse_shadow: bool = True, persist: bool = False, root: tuple[str, dict[int, int]] | None = None):
+    def __init__(self, q: Bgp | str, graph: Graph, backend: str = "perpred", plan: str = "paper", shadow_trim: bool = True, reduce_: str = "paper", orient: str = "row", fuse_shadow: bool = True, persist: bool = False, root: tuple[str, dict[int, int]] | None = None, store_cells: int | None = STORE_CELLS, keeps: float | None = KEEPS):
         self.q = parse(q) if isinstance(q, str) else q
         self.graph, self.backend, self.plan = graph, backend, plan
         self.shadow_trim, self.reduce, self.orient, self.fuse, self.persist, self.root = shadow_trim, reduce_, orient, fuse_shadow, persist, root
-        self.g = QueryGraph.of(self.q)
+        self.g, self.store_cells, self.keeps, self.stored = QueryGraph.of(self.q), store_cells, keeps, []
 
     def programs(self) -> list[Program]:
         out = []
@@ -171,48 +145,94 @@ class Answer:
         def keep(df: DataFrame, k: int, p: Program) -> DataFrame:
             return df.persist() if self.persist and uses.get(p.steps[k].edge, 0) > 1 else df
 
-        mats = BACKENDS[self.backend](self.graph, self.orient).run(program, keep)
-        return self._filtered(program, mats)
+        return self._backend().run(program, keep)
+
+    def _backend(self):
+        filters: dict[str, DataFrame] = {}
+        for f in filter(self._single, self.q.filters):
+            if f.var in self.g.vertices():
+                own = self.graph.nodes().where(condition(f, lambda v: F.col("term"))).select(F.col("id").alias("idx"))
+                filters[f.var] = own if f.var not in filters else filters[f.var].join(own, "idx", "left_semi")
+        return BACKENDS[self.backend](self.graph, self.orient, filters)
+
+    def _store(self, df: DataFrame) -> tuple[DataFrame, int]:
+        """(the matrix read back from where it was written, its non-zeros)."""
+        seen, path = Observation(), shared_folder(self.graph.spark, "matrix")
+        df.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)
+        self.stored.append((path, df, int(seen.get["n"])))
+        return self.graph.spark.read.schema(df.schema).parquet(path), int(seen.get["n"])
+
+    def matrices(self, program: Program) -> tuple[list[int], dict[int, DataFrame]] | None:
+        """(edges to join, in order; their matrices), or None if the answer is empty."""
+        if any(not is_var(e.p) and e.p not in self.graph.preds for e in self.g.edges) or any(self.graph.id_of(t) is None for t in self.g.constants.values()):
+            return None
+        whole, program = program, program.without_repeats()
+        program = program if self.keeps is None else worthwhile(program, self.graph, self.keeps)
+        edges = program.assembled()
+        readers, cells, joins, known = program.live(edges), {}, {}, {}
+        empty = False
+
+        def keep(df: DataFrame, k: int, p: Program) -> DataFrame | None:
+            nonlocal empty
+            s = p.steps[k]
+            d = s.domain if isinstance(s, Open) else s.by
+            e = self.g.edges[s.edge]
+            cells[s.edge] = (estimate(self.graph, self.g, e) if isinstance(s, Open) else cells[s.edge]) + cells.get(d.of, 0)
+            joins[s.edge] = (0 if isinstance(s, Open) else joins[s.edge]) + joins.get(d.of, 0) + (d.kind in ("rows", "cols"))
+            n_readers = max(readers.get(k, 0), backend.rereads)
+            spared = cells[s.edge] * (n_readers - 1)
+            if self.store_cells is None or n_readers < 2 or not joins[s.edge] or (spared < self.store_cells and joins[s.edge] * backend.rereads < STORE_JOINS):
+                return df
+            df, n = self._store(df)
+            cells[s.edge], joins[s.edge], known[s.edge], empty = n, 0, n, n == 0
+            return None if empty else df
 
-    def _filtered(self, program: Program, mats: dict[int, DataFrame]) -> dict[int, DataFrame]:
-        """Filters of one variable become domains of the matrices that hold it."""
-        for f in self.q.filters:
-            if self._single(f):
-                ok = self.graph.nodes().where(condition(f, lambda v: "term")).select("id")
-                edge = next((e for e, ends in program.ends.items() if f.var in ends), None)
-                if edge is not None:
-                    axis = "row" if program.ends[edge][0] == f.var else "col"
-                    mats[edge] = mats[edge].join(ok.withColumnRenamed("id", axis), axis, "left_semi").select("row", "col")
-        return mats
+        backend = self._backend()
+        mats = backend.run(program, keep, set(readers))
+        return None if empty else (join_order(whole, self.graph, edges, known) if self.fuse else edges, mats)
 
-    @staticmethod
-    def _single(f: Filter) -> bool:
-        return f.op != "sql" and not (isinstance(f.value, str) and is_var(f.value))
+    def _single(self, f: Filter) -> bool:
+        """Whether a filter only tells which nodes one variable may be."""
+        return f.op != "sql" and f.var in self.g.vertices() and not (isinstance(f.value, str) and is_var(f.value))
 
     def ids(self) -> DataFrame:
-        parts = [assemble(p, self.bindings(p), self.fuse) for p in self.programs()]
+        parts = []
+        for p in self.programs():
+            got = self.matrices(p)
+            if got is None:
+                names = self.q.variables() or ("_exists",)
+                return self.graph.spark.createDataFrame([], ", ".join(f"`{v}` {'boolean' if v == '_exists' else 'int' if v in self.g.labels() else 'long'}" for v in names))
+            parts.append(joined(p, got[1], got[0]) if self.fuse else assemble(p, got[1], False, got[0]))
         gates = [x for x in parts if x.columns == ["_exists"]]
         tables = [x for x in parts if x.columns != ["_exists"]] or gates[:1]
-        df = reduce(lambda a, b: a.crossJoin(b), tables)
+        # parts share no vertex, but may share the variable of a label
+        df = reduce(lambda a, b: a.join(b, own) if (own := [c for c in a.columns if c in b.columns]) else a.crossJoin(b), tables)
         for gate in gates:
             df = df.join(gate.limit(1).select(F.lit(1).alias("_gate")), F.lit(True), "left_semi")
         return df
 
+    def release(self) -> None:
+        """Removes the matrices that this answer stored; its frames cannot be read after that."""
+        jvm, conf = self.graph.spark._jvm, self.graph.spark._jsc.hadoopConfiguration()
+        for path, _, _ in self.stored:
+            own = jvm.org.apache.hadoop.fs.Path(path)
+            own.getFileSystem(conf).delete(own, True)
+        self.stored = []
+
     def frame(self) -> DataFrame:
         q = self.q
         late = [f for f in q.filters if not self._single(f)]
         wanted = list(q.select) or ([] if q.aggregates else list(q.variables()))
-        need = list(dict.fromkeys([*wanted, *q.group_by, *(v for _, v, _ in q.aggregates if v != "*"), *(v for f in late for v in ([f.var, f.value] if f.op != "sql" else q.variables()) if v in q.variables())]))
+        need = list(dict.fromkeys([*wanted, *q.group_by, *(v for _, v, _ in q.aggregates if v != "*"), *(v for f in late for v in ([f.var, *([f.value] if isinstance(f.value, str) and is_var(f.value) else [])] if f.op != "sql" else q.variables()) if v in q.variables())]))
         df = self.ids()
         if "_exists" not in df.columns:
             df = df.select(*(F.col(f"`{v}`").alias(v) for v in need)) if need else df.select(F.lit(1).alias("_one"))
-            df = self.graph.decode(df.toDF(*(v.lstrip("?") for v in df.columns)), [v[1:] for v in need]) if need else df
+            df = self.graph.decode(df.toDF(*(v.lstrip("?") for v in df.columns)), [v[1:] for v in need], tuple(v[1:] for v in self.g.labels())) if need else df
         for f in late:
-            text = str(f.value) if f.op == "sql" else condition(f, lambda v: v[1:])
-            df = df.where(text)
+            df = df.where(condition(f, lambda v: F.col(f"`{v[1:]}`")))
         if q.aggregates:
             lex = lambda v: F.expr(f"try_cast(substring({v[1:]}, length(split_part({v[1:]}, ':', 1)) + 2) as decimal(18, 2))")
-            fn = {"count": lambda v: F.count("*") if v == "*" else F.count(v[1:]), "sum": lambda v: F.sum(lex(v)), "min": lambda v: F.min(lex(v)), "max": lambda v: F.max(lex(v)), "avg": lambda v: F.avg(lex(v))}
+            fn = {"count": lambda v: F.count("*") if v == "*" else F.count(v[1:]), "count_distinct": lambda v: F.count_distinct(v[1:]), "sum": lambda v: F.sum(lex(v)), "min": lambda v: F.min(lex(v)), "max": lambda v: F.max(lex(v)), "avg": lambda v: F.avg(lex(v))}
             df = df.groupBy(*(v[1:] for v in q.group_by)).agg(*(fn[f](v).alias(n) for f, v, n in q.aggregates))
         elif wanted:
             df = df.select(*(v[1:] for v in wanted))
@@ -233,7 +253,7 @@ class Answer:
                 counts.append((type(program.steps[k]).__name__.lower(), program.steps[k].edge, df.count()))
                 return df
 
-            BACKENDS[self.backend](self.graph, self.orient).run(p, keep)
+            self._backend().run(p, keep)
             label = {e.id: e.p for e in self.g.edges}
             out += [(kind, label[e], n) for kind, e, n in counts]
         return out

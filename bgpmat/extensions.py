@@ -2,65 +2,149 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .engine import Answer, answer, pick_root
+from .engine import Answer, answer, joined
 from .graph import Graph, shared_folder
-from .pattern import QueryGraph, is_var, parse
-from .program import Open, translate, unroll
+from .pattern import Bgp, QueryGraph, is_var, parse
+from .plans import pick_root
+from .program import translate, unroll
 
 
-def batch(template: str, slot: str, terms: list[str] | DataFrame, graph: Graph) -> DataFrame:
+def batch(template: str | Bgp, slot: str, terms: list[str] | DataFrame, graph: Graph) -> DataFrame:
     """All instances of a template in one program. The slot variable takes the terms; it is the query number, carried in
     the (qid) column of every row, so one plan serves thousands of instances."""
-    q = parse(template)
-    nodes = graph.nodes()
+    q = parse(template) if isinstance(template, str) else template
+    if slot not in q.variables():
+        raise ValueError(f"{slot} does not stand in the template")
     ids = terms if isinstance(terms, DataFrame) else graph.spark.createDataFrame([(t,) for t in terms], "term string")
-    domain = nodes.join(ids.select("term").distinct(), "term", "left_semi").select("id")
-    whole = Answer(q, graph, root=None)
-    edges = whole.g.components()[0]
-    program = translate(whole.g, unroll(edges, slot))
-    from .backends import PerPredicate
-    from .engine import assemble
-
-    class Batched(PerPredicate):
-        def open(self, s: Open) -> DataFrame:
-            if s.domain.kind == "all":  # the root: its domain is the vector of all instances
-                m = self.labelled(s.pred, s.flipped).join(domain.withColumnRenamed("id", "row"), "row", "left_semi").select("row", "col")
-                return m if s.far_one is None else m.where(F.col("col") == F.lit(self.constant(s.far_one)))
-            return super().open(s)
-
-    df = assemble(program, Batched(graph).run(program))
-    names = list(q.variables())
-    df = df.select(*(F.col(f"`{v}`").alias(v[1:]) for v in names))
-    return graph.decode(df, [v[1:] for v in names]).withColumnRenamed(slot[1:], "qid")
+    domain = graph.nodes().join(ids.select("term").distinct(), "term", "left_semi").select(F.col("id").alias("idx"))
+
+    class Batched(Answer):
+        """The slot's component starts at the slot, and the slot may be any of the terms."""
+
+        def programs(self):
+            self.root = None
+            own = super().programs()
+            return [translate(self.g, unroll(edges, slot)) if any(slot in (e.s, e.o) for e in edges) else p for p, edges in zip(own, self.g.components(), strict=True)]
+
+        def _backend(self):
+            backend = super()._backend()
+            had = backend.filters.get(slot)
+            backend.filters[slot] = domain if had is None else domain.join(had, "idx", "left_semi")
+            return backend
+
+    names = {v: "qid" if v == slot else v[1:] for v in (q.variables() if not q.select and not q.aggregates else dict.fromkeys((slot, *q.select)))}
+    if q.aggregates:
+        q = replace(q, group_by=tuple(dict.fromkeys((slot, *q.group_by))))
+        return Batched(q, graph).frame().withColumnRenamed(slot[1:], "qid")
+    return Batched(replace(q, select=tuple(names)), graph).frame().withColumnRenamed(slot[1:], "qid")
 
 
 class PathCache:
-    """Stored answers of frequent paths: (row, col) of two predicates walked one after the other, used as an edge."""
+    """Stored answers of frequent paths: the nodes of two or more labels walked one after the other, each walk once. A
+    query whose patterns hold such a path reads it in place of them."""
 
     def __init__(self, graph: Graph):
         self.graph, self.paths = graph, {}
 
-    def materialise(self, first: str, second: str) -> str:
-        a = self.graph.matrix(first)
-        b = self.graph.matrix(second)
+    def materialise(self, *preds: str) -> str:
+        if len(preds) < 2:
+            raise ValueError("a path has two labels or more")
+        df = self.graph.matrix(preds[0]).select(F.col("row").alias("n0"), F.col("col").alias("n1"))
+        for k, pred in enumerate(preds[1:], 1):
+            df = df.join(self.graph.matrix(pred).select(F.col("row").alias(f"n{k}"), F.col("col").alias(f"n{k + 1}")), f"n{k}")
         path = shared_folder(self.graph.spark, "path")
-        a.join(b.select(F.col("row").alias("col"), F.col("col").alias("end")), "col").select("row", F.col("end").alias("col")).distinct().write.parquet(path)
-        self.paths[first, second] = path
+        df.select(*(f"n{k}" for k in range(len(preds) + 1))).write.parquet(path)
+        self.paths[preds] = path
         return path
 
-    def read(self, first: str, second: str) -> DataFrame:
-        return self.graph.spark.read.schema("row long, col long").parquet(self.paths[first, second])
+    def read(self, *preds: str) -> DataFrame:
+        return self.graph.spark.read.schema(", ".join(f"n{k} long" for k in range(len(preds) + 1))).parquet(self.paths[preds])
+
+    def found(self, g: QueryGraph) -> tuple[tuple[str, ...], list] | None:
+        """The longest stored path that stands in a query, and its edges there."""
+        for preds in sorted(self.paths, key=lambda x: (-len(x), x)):
+            walks = [[e] for e in g.edges if e.p == preds[0]]
+            for p in preds[1:]:
+                walks = [[*w, e] for w in walks for e in g.edges if e.p == p and e.s == w[-1].o and e not in w]
+            for w in walks:
+                nodes = [w[0].s, *(e.o for e in w)]
+                if len(set(nodes)) == len(nodes):
+                    return preds, w
+        return None
+
+
+def answer_from_paths(q: Bgp | str, cache: PathCache) -> DataFrame:
+    """The answer with a stored path in place of the patterns that it covers. The other patterns are run part by part,
+    each with the path's nodes as the only ones that a shared variable may be."""
+    q, graph = parse(q) if isinstance(q, str) else q, cache.graph
+    g = QueryGraph.of(q)
+    got = cache.found(g)
+    if got is None:
+        return answer(q, graph)
+    preds, walk = got
+    nodes = [walk[0].s, *(e.o for e in walk)]
+    df = cache.read(*preds)
+    for k, v in enumerate(nodes):
+        if v in g.constants:
+            df = df.where(F.col(f"n{k}") == F.lit(-1 if (i := graph.id_of(g.constants[v])) is None else i))
+    df = df.select(*(F.col(f"n{k}").alias(v) for k, v in enumerate(nodes) if v not in g.constants))
+
+    class Rest(Answer):
+        """What the path leaves; its result is joined to the path."""
+
+        def ids(self):
+            left = [e for e in self.g.edges if e.id not in {w.id for w in walk}]
+            out, known, self.given = df, set(nodes), {}
+            for v, own in super()._backend().filters.items():
+                if v in out.columns:
+                    out = out.join(own.withColumnRenamed("idx", v), v, "left_semi")
+            path = out
+            while left:  # parts that hang together by nodes that the path does not have
+                part = [left.pop(0)]
+                reach = {part[0].s, part[0].o}
+                while more := [e for e in left if (reach - known) & {e.s, e.o}]:
+                    part += more
+                    left = [e for e in left if e not in more]
+                    reach |= {v for e in more for v in (e.s, e.o)}
+                root, rank = pick_root(graph, self.g, part)
+                program = translate(self.g, unroll(part, root, rank))
+                self.given = {v: path.select(F.col(f"`{v}`").alias("idx")) for v in reach & set(path.columns)}
+                got = self.matrices(program)
+                if got is None:
+                    return out.limit(0)
+                own = joined(program, got[1], got[0])
+                keys = [c for c in own.columns if c in out.columns]
+                if own.columns == ["_exists"]:
+                    out = out.join(own.limit(1).select(F.lit(1).alias("_gate")), F.lit(True), "left_semi")
+                else:
+                    out = out.join(own, keys) if keys else out.crossJoin(own)
+            return out
+
+        def _backend(self):
+            backend = super()._backend()
+            for v, own in self.given.items():
+                backend.filters[v] = own if v not in backend.filters else own.join(backend.filters[v], "idx", "left_semi")
+            return backend
+
+    return Rest(q, graph).frame()
 
 
 def count_by_sums(q: str, graph: Graph) -> DataFrame:
     """Number of answers of a tree query without listing them: weights flow up the tree, products at each vertex and sums
-    over each matrix."""
+    over each matrix. Parts that are not connected multiply."""
     bgp = parse(q)
     g = QueryGraph.of(bgp)
-    edges = g.components()[0]
+    return reduce(DataFrame.crossJoin, (_sums(graph, g, edges).withColumnRenamed("n", f"n{i}") for i, edges in enumerate(g.components()))).select(reduce(lambda a, b: a * b, (F.col(f"n{i}") for i in range(len(g.components())))).cast("long").alias("n"))
+
+
+def _sums(graph: Graph, g: QueryGraph, edges: list) -> DataFrame:
+    """(n) of one connected part."""
     root, rank = pick_root(graph, g, edges)
     tree = unroll(edges, root, rank)
     if tree.shadows:
@@ -81,7 +165,7 @@ def count_by_sums(q: str, graph: Graph) -> DataFrame:
     top = weight(tree.root, None)
     if root in g.constants:
         top = top.where(F.col("v") == F.lit(graph.id_of(g.constants[root]) or 0))
-    return top.agg(F.coalesce(F.sum("w"), F.lit(0)).cast("long").alias("n"))
+    return top.agg(F.coalesce(F.sum("w"), F.lit(0)).cast("decimal(38,0)").alias("n"))
 
 
 def variable_predicate(s: str, p: str, o: str, graph: Graph) -> DataFrame:

@@ -6,12 +6,15 @@ import math
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .engine import Answer, enumerate_plans
+from . import baselines
+from .backends import BACKENDS
+from .engine import Answer
 from .graph import Graph
 from .pattern import QueryGraph, parse
+from .plans import enumerate_plans
 
 
 def timed(make: Callable[[], DataFrame], runs: int = 5) -> float:
@@ -38,26 +41,67 @@ def load_time(build: Callable[[], Graph]) -> tuple[Graph, float]:
     return build(), time.perf_counter() - began
 
 
+def stored_bytes(spark: SparkSession, folder: str) -> int:
+    path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    return path.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
+
+
 def footprint(graph: Graph) -> dict[str, int]:
     """Stored bytes by part of the graph."""
-    jvm, conf = graph.spark._jvm, graph.spark._jsc.hadoopConfiguration()
-    out = {}
-    for part in ("triples", "nodes", "preds", "A", "At"):
-        path = jvm.org.apache.hadoop.fs.Path(f"{graph.folder}/{part}")
-        out[part] = path.getFileSystem(conf).getContentSummary(path).getLength()
-    return out
+    return {part: stored_bytes(graph.spark, f"{graph.folder}/{part}") for part in ("triples", "nodes", "preds", "A", "At")}
+
+
+def shuffled(spark: SparkSession) -> int:
+    """Bytes of shuffle that the executors have written so far."""
+    each = spark._jsc.sc().statusStore().executorList(False)
+    return sum(each.apply(i).totalShuffleWrite() for i in range(each.size()))
+
+
+def heap(spark: SparkSession) -> int:
+    """Peak bytes of JVM heap, summed over the driver and the executors; 0 before the first report."""
+    each, total = spark._jsc.sc().statusStore().executorList(False), 0
+    for i in range(each.size()):
+        peak = each.apply(i).peakMemoryMetrics()
+        total += peak.get().getMetricValue("JVMHeapMemory") if peak.isDefined() else 0
+    return total
 
 
 def phases(text: str, graph: Graph) -> dict[str, float]:
-    """Seconds to translate, to run the program (bindings) and to make the result."""
+    """Seconds to translate, to run the program (bindings: each final matrix once) and to make the result, and the bytes of
+    shuffle that the last two wrote. Loading is measured apart, by ``load_study``."""
+    run = lambda df: df.write.format("noop").mode("overwrite").save()
     t0 = time.perf_counter()
     own = Answer(text, graph)
-    own.programs()
-    t1 = time.perf_counter()
-    own.trace()
-    t2 = time.perf_counter()
-    own.frame().write.format("noop").mode("overwrite").save()
-    return {"translate": t1 - t0, "bindings": t2 - t1, "result": time.perf_counter() - t2}
+    programs = own.programs()
+    t1, b1 = time.perf_counter(), shuffled(graph.spark)
+    for p in programs:
+        got = own.matrices(p)
+        for e in got[0] if got else ():
+            run(got[1][e])
+    t2, b2 = time.perf_counter(), shuffled(graph.spark)
+    own.release()
+    run(own.frame())
+    t3, b3 = time.perf_counter(), shuffled(graph.spark)
+    return {"translate": t1 - t0, "bindings": t2 - t1, "result": t3 - t2, "bindings_bytes": float(b2 - b1), "result_bytes": float(b3 - b2)}
+
+
+def engines() -> dict[str, Callable[[str, Graph], DataFrame]]:
+    """Every back-end, and every comparator, as (text, graph) -> answer."""
+    out = {f"be_{b}": lambda q, g, b=b: Answer(q, g, backend=b).frame() for b in BACKENDS}
+    return out | {f"base_{b}": lambda q, g, fn=fn: fn(parse(q), g) for b, fn in baselines.BASELINES.items()}
+
+
+def load_study(triples: DataFrame, spark: SparkSession) -> DataFrame:
+    """(store, cells, seconds, bytes): our two layouts with their dictionary, the six sorted orders, the bucketed table; the
+    latter two take the dictionary as given."""
+    graph, sec = load_time(lambda: Graph.build(triples))
+    rows = [("ours", graph.coo().count(), sec, sum(footprint(graph).values()))]
+    for name, build in (("permuted", baselines.six_orders), ("hashlocal", baselines.bucketed)):
+        began = time.perf_counter()
+        df, size = build(graph)
+        sec = time.perf_counter() - began
+        rows.append((name, df.count(), sec, size))
+    return spark.createDataFrame(rows, "store string, cells long, seconds double, bytes long")
 
 
 def plan_quality(text: str, graph: Graph, most: int | None = None, runs: int = 1) -> dict[str, float]:

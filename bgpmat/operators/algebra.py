@@ -27,6 +27,11 @@ def scale(sel: Selection, p: int) -> Selection:
     return replace(sel, p=p)
 
 
+def scaled(sel: Selection) -> DataFrame:
+    """The entries of a selection, (idx, p)."""
+    return sel.idx.withColumn("p", F.lit(sel.p))
+
+
 def diag(v: DataFrame) -> Selection:
     return Selection(v)
 
@@ -69,6 +74,12 @@ def pick_cols(a: DataFrame, sel: Selection) -> DataFrame:
     return _among(a.where(F.col("p") == sel.p).select("row", "col"), "col", sel)
 
 
+def pick_any(a: DataFrame, flipped: bool = False) -> DataFrame:
+    """(row, col, p) of every label: "second operand if not zero" in place of equality keeps the label as a value."""
+    m = a.select("row", "col", second_nz(F.lit(1), F.col("p")).alias("p")).where("p <> 0")
+    return transpose(m) if flipped else m
+
+
 def keep_rows(sel: Selection, m: DataFrame) -> DataFrame:
     return _among(m, "row", sel)
 

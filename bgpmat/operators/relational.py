@@ -10,6 +10,61 @@ def _t(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Filters on parts: the condition in Spark, and in SQL.
+FILTERS = {
+    "eq": (lambda: F.col("p_size") == 7, "p_size = 7"), "ne": (lambda: F.col("p_size") != 7, "p_size <> 7"), "lt": (lambda: F.col("p_size") < 7, "p_size < 7"), "le": (lambda: F.col("p_size") <= 7, "p_size <= 7"),
+    "gt": (lambda: F.col("p_size") > 40, "p_size > 40"), "ge": (lambda: F.col("p_size") >= 40, "p_size >= 40"), "in": (lambda: F.col("p_size").isin(1, 2, 3), "p_size IN (1, 2, 3)"),
+    "between": (lambda: F.col("p_size").between(10, 12), "p_size BETWEEN 10 AND 12"), "logic": (lambda: ~((F.col("p_size") > 5) | (F.col("p_brand") == "Brand#7")) & (F.col("p_size") > 1), "NOT (p_size > 5 OR p_brand = 'Brand#7') AND p_size > 1"),
+    "contains": (lambda: F.col("p_brand").contains("#1"), "contains(p_brand, '#1')"), "bound": (lambda: F.col("p_brand").isNotNull(), "p_brand IS NOT NULL"),
+}
+
+
+def filtered(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
+    return _t(spark, sf_dir, "part").where(FILTERS[kind][0]()).select("p_partkey", "p_size", "p_brand")
+
+
+def project(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _t(spark, sf_dir, "orders").select("o_orderkey", "o_custkey")
+
+
+def ordering(spark: SparkSession, sf_dir: str, how: str) -> DataFrame:
+    """Customers with an order, or without one."""
+    orders = _t(spark, sf_dir, "orders").select(F.col("o_custkey").alias("c_custkey"))
+    return _t(spark, sf_dir, "customer").select("c_custkey").join(orders, "c_custkey", how)
+
+
+def natural(spark: SparkSession, sf_dir: str) -> DataFrame:
+    nation = _t(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("nation"), "n_name", F.col("n_regionkey").alias("region"))
+    region = _t(spark, sf_dir, "region").select(F.col("r_regionkey").alias("region"), "r_name")
+    return _t(spark, sf_dir, "supplier").select("s_suppkey", F.col("s_nationkey").alias("nation")).join(nation, "nation").join(region, "region").select("s_suppkey", "n_name", "r_name")
+
+
+def hinted(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One join under each hint: (hint, rows, sum of keys)."""
+    out = None
+    for hint in ("broadcast", "merge", "shuffle_hash"):
+        c = _t(spark, sf_dir, "customer").select("c_custkey").hint(hint)
+        own = _t(spark, sf_dir, "orders").join(c, F.col("o_custkey") == F.col("c_custkey")).agg(F.count("*").alias("n"), F.sum("o_orderkey").alias("keys")).select(F.lit(hint).alias("hint"), "n", "keys")
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
+def left(spark: SparkSession, sf_dir: str) -> DataFrame:
+    orders = _t(spark, sf_dir, "orders").select("o_orderkey", "o_custkey")
+    return _t(spark, sf_dir, "customer").join(orders, F.col("o_custkey") == F.col("c_custkey"), "left").select("c_custkey", "o_orderkey")
+
+
+def cross(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two tables whose sizes are fixed by the schema."""
+    return _t(spark, sf_dir, "region").select("r_regionkey").crossJoin(_t(spark, sf_dir, "nation").select("n_nationkey"))
+
+
+def theta(spark: SparkSession, sf_dir: str) -> DataFrame:
+    n = _t(spark, sf_dir, "nation")
+    a, b = (n.select(F.col("n_nationkey").alias(x), F.col("n_regionkey").alias(f"{x}r"), F.col("n_name").alias(f"{x}n")) for x in "ab")
+    return a.join(F.broadcast(b), F.expr("ar < br and an > bn")).select("a", "b")
+
+
 def range_join(spark: SparkSession, sf_dir: str, days: int = 7) -> DataFrame:
     """Orders and their customer's event-like dates within some days: equi-join on a bin of the date, then the condition.
     Each order meets lines shipped at most ``days`` after it; a line is put into its own bin and the one before."""
@@ -33,8 +88,7 @@ def asof(spark: SparkSession, sf_dir: str) -> DataFrame:
 def grouping(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
     c = _t(spark, sf_dir, "customer").join(_t(spark, sf_dir, "nation"), F.col("c_nationkey") == F.col("n_nationkey"))
     if kind == "sets":
-        c.createOrReplaceTempView("bgp_customer_nation")
-        return spark.sql("SELECT n_regionkey, c_mktsegment, count(*) AS n FROM bgp_customer_nation GROUP BY GROUPING SETS ((n_regionkey), (c_mktsegment), ())")
+        return spark.sql("SELECT n_regionkey, c_mktsegment, count(*) AS n FROM {c} GROUP BY GROUPING SETS ((n_regionkey), (c_mktsegment), ())", c=c)
     return getattr(c, kind)("n_regionkey", "c_mktsegment").agg(F.count("*").alias("n"))
 
 

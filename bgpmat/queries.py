@@ -9,12 +9,13 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import baselines, extensions, measures, streaming
-from .engine import Answer, answer, enumerate_plans, select
-from .graph import graph_of, shared_folder, toy_graph
+from . import baselines, extensions, functions, measures, streaming
+from .engine import Answer, answer, select
+from .graph import Graph, graph_of, shared_folder, toy_graph
 from .operators import algebra as alg
 from .operators import relational as rel
 from .pattern import Bgp, Filter, QueryGraph, parse
+from .plans import enumerate_plans
 from .sources import files, tables
 from .workloads import EDGE_SQL, METHODS, WORKLOADS, all_triples_sql, edges_sql, oracle
 
@@ -50,8 +51,8 @@ def _brand(g) -> DataFrame:
 
 _IN_BRAND = "SELECT 'P:' || p_partkey FROM part WHERE p_brand = 'Brand#7'"
 _CONTAINS, _SUPPLIED = edges_sql("contains"), edges_sql("suppliedBy")
-_add("alg_scale", _alg(lambda g: _terms(g, alg.pick(alg.scale(alg.diag(_brand(g)), g.preds["suppliedBy"]), g.coo()))), f"SELECT * FROM ({_SUPPLIED}) WHERE s IN ({_IN_BRAND})")
-_add("alg_pick", QUERIES["alg_scale"], SQL["alg_scale"])
+_add("alg_scale", _alg(lambda g: g.decode(alg.scaled(alg.scale(alg.diag(_brand(g)), g.preds["suppliedBy"])), ["idx", "p"], ("p",))), f"SELECT idx, 'suppliedBy' AS p FROM ({_IN_BRAND}) x(idx)")
+_add("alg_pick", _alg(lambda g: _terms(g, alg.pick(alg.scale(alg.diag(_brand(g)), g.preds["suppliedBy"]), g.coo()))), f"SELECT * FROM ({_SUPPLIED}) WHERE s IN ({_IN_BRAND})")
 _add("alg_pick_identity", _alg(lambda g: _terms(g, alg.pick(alg.scale(alg.ALL, g.preds["suppliedBy"]), g.coo()))), _SUPPLIED)
 _add("alg_pick_transposed", _alg(lambda g: _terms(g, alg.pick(alg.scale(alg.diag(_brand(g)), g.preds["contains"]), alg.transpose(g.coo(True))))), f"SELECT o AS s, s AS o FROM ({_CONTAINS}) WHERE o IN ({_IN_BRAND})")
 _add("alg_pick_cols", _alg(lambda g: _terms(g, alg.pick_cols(g.coo(), alg.scale(alg.diag(_brand(g)), g.preds["contains"])))), f"SELECT * FROM ({_CONTAINS}) WHERE o IN ({_IN_BRAND})")
@@ -66,14 +67,20 @@ _add("alg_select_rows", _alg(lambda g: g.decode(alg.select_rows(g.coo(), alg.dia
 _add("alg_select_cols", _alg(lambda g: g.decode(alg.select_cols(g.coo(), alg.diag(_brand(g))).select(F.col("row").alias("s"), "p", F.col("col").alias("o")), ["s", "p", "o"], ("p",))), f"SELECT * FROM ({all_triples_sql()}) WHERE o IN ({_IN_BRAND})")
 _one = lambda m: m.withColumn("p", F.lit(1))
 _add("alg_mxm_or_eq", _alg(lambda g: _terms(g, alg.mxm(_one(g.matrix("placedBy")), _one(g.matrix("locatedIn"))))), f"SELECT DISTINCT a.s, b.o FROM ({EDGE_SQL['placedBy']}) a(s, k), ({EDGE_SQL['locatedIn']}) b(k, o) WHERE a.k = b.k")
-_add("alg_mxm_plus_times", _alg(lambda g: g.decode(alg.mxm(_one(alg.transpose(g.matrix("partOf"))), _one(alg.transpose(g.matrix("locatedIn"))), "plus_times").select(F.col("row").alias("s"), F.col("col").alias("o"), "v").select("s", "o"), ["s", "o"])), f"SELECT a.o AS s, b.s AS o FROM ({EDGE_SQL['partOf']}) a(k, o), ({EDGE_SQL['locatedIn']}) b(s, k) WHERE a.k = b.k")
+_add("alg_mxm_plus_times", _alg(lambda g: g.decode(alg.mxm(_one(alg.transpose(g.matrix("placedBy"))), _one(g.matrix("contains")), "plus_times").select(F.col("row").alias("s"), F.col("col").alias("o"), "v"), ["s", "o"], others=("v",))), f"SELECT a.o AS s, b.o AS o, count(*) AS v FROM ({EDGE_SQL['placedBy']}) a(k, o), ({_CONTAINS}) b(k, o) WHERE a.k = b.k GROUP BY a.o, b.o")
 _add("sem_equal_nz", lambda s, d: s.sql("SELECT * FROM VALUES (0, 0), (0, 1), (1, 0), (1, 1), (1, 2), (2, 2) AS t(a, b)").withColumn("v", alg.equal_nz(F.col("a"), F.col("b"))), "SELECT a, b, CASE WHEN a = b AND a <> 0 THEN 1 ELSE 0 END AS v FROM (VALUES (0, 0), (0, 1), (1, 0), (1, 1), (1, 2), (2, 2)) t(a, b)")
 for _axis in ("row", "col"):
     _add(f"alg_dim_apply_{_axis}", _alg(lambda g, x=_axis: _terms(g, alg.dim_apply(g.coo(), _brand(g).withColumn("p", F.lit(g.preds["suppliedBy" if x == "row" else "contains"])), x, small=False))), SQL["alg_pick" if _axis == "row" else "alg_pick_cols"])
 _add("alg_pairs", _alg(lambda g: g.decode(alg.pairs(g.matrix("partOf"), "n", "r"), ["n", "r"])), f"SELECT s AS n, o AS r FROM ({EDGE_SQL['partOf']}) x(s, o)")
 _add("meas_nnz", _alg(lambda g: alg.nnz(g.matrix("contains"))), f"SELECT count(*) AS nnz FROM ({_CONTAINS})")
 _add("alg_pick_varpred", _alg(lambda g: extensions.variable_predicate("C:1", "?p", "?x", g)), f"SELECT p, o AS x FROM ({all_triples_sql()}) WHERE s = 'C:1'")
-_add("q_varpred", QUERIES["alg_pick_varpred"], SQL["alg_pick_varpred"])
+_add("sem_second_nz", lambda s, d: s.sql("SELECT * FROM VALUES (0, 0), (0, 1), (1, 0), (1, 1), (1, 2), (2, 2) AS t(a, b)").withColumn("v", alg.second_nz(F.col("a"), F.col("b"))), "SELECT a, b, CASE WHEN a <> 0 AND b <> 0 THEN b ELSE 0 END AS v FROM (VALUES (0, 0), (0, 1), (1, 0), (1, 1), (1, 2), (2, 2)) t(a, b)")
+_TRIPLES = all_triples_sql()
+_add("q_varpred", lambda s, d: answer(select("?x ?p N:7"), graph_of(s, d)), f"SELECT s AS x, p FROM ({_TRIPLES}) WHERE o = 'N:7'")
+_add("q_varpred_within", lambda s, d: answer(select("?o placedBy C:1 · ?o ?p ?x · ?x suppliedBy ?s"), graph_of(s, d)), f"WITH t AS ({_TRIPLES}) SELECT a.s AS o, b.p, b.o AS x, c.o AS s FROM t a, t b, t c WHERE a.p = 'placedBy' AND a.o = 'C:1' AND b.s = a.s AND c.s = b.o AND c.p = 'suppliedBy'")
+_add("q_varpred_shared", lambda s, d: answer(select("C:1 ?p ?x · C:2 ?p ?x"), graph_of(s, d)), f"WITH t AS ({_TRIPLES}) SELECT a.p, a.o AS x FROM t a, t b WHERE a.s = 'C:1' AND b.s = 'C:2' AND a.p = b.p AND a.o = b.o")
+for _b in ("coo", "vectors", "dimscan", "sqltext"):
+    _add(f"q_varpred_{_b}", lambda s, d, b=_b: answer(select("?o placedBy C:1 · ?o ?p ?x · ?x suppliedBy ?s"), graph_of(s, d), backend=b), SQL["q_varpred_within"])
 _add("q_varpred_join", _alg(lambda g: extensions.variable_predicate_join(("C:1", "?p", "?x"), ("C:2", "?p", "?y"), g)), f"WITH t AS ({all_triples_sql()}) SELECT a.p, a.o AS x, b.o AS y FROM t a, t b WHERE a.s = 'C:1' AND b.s = 'C:2' AND a.p = b.p")
 
 # dictionary and storage
@@ -82,7 +89,9 @@ _add("dict_preds", _alg(lambda g: g.pred_table().select(F.col("pid").cast("long"
 _add("dict_roundtrip", _alg(lambda g: g.decode(g.coo().select(F.col("row").alias("s"), "p", F.col("col").alias("o")), ["s", "p", "o"], ("p",))), f"SELECT * FROM ({all_triples_sql()})")
 _add("store_coo", _alg(lambda g: g.coo().join(F.broadcast(g.pred_table()), F.col("p") == F.col("pid")).groupBy("term").agg(F.count("*").alias("n"))), f"SELECT p AS term, count(*) AS n FROM ({all_triples_sql()}) GROUP BY p")
 _add("store_pred_matrix", _alg(lambda g: _terms(g, g.matrix("coBought"))), edges_sql("coBought"))
-_add("store_blocks", _alg(lambda g: g.blocks(8).groupBy("block_row", "block_col").agg(F.count("*").alias("n")).agg(F.sum("n").alias("cells"))), f"SELECT count(*) AS cells FROM ({all_triples_sql()})")
+_NODE_SQL = f"WITH t AS ({_TRIPLES}), n AS (SELECT term, row_number() OVER (ORDER BY term) AS id FROM (SELECT s AS term FROM t UNION SELECT o FROM t))"
+_add("store_blocks", _alg(lambda g: g.blocks(8).groupBy("block_row", "block_col").agg(F.count("*").alias("n"))), f"{_NODE_SQL} SELECT a.id % 8 AS block_row, b.id % 8 AS block_col, count(*) AS n FROM t JOIN n a ON t.s = a.term JOIN n b ON t.o = b.term GROUP BY ALL")
+_add("store_set", lambda s, d: (lambda g: g.decode(g.coo().select(F.col("row").alias("s"), "p", F.col("col").alias("o")), ["s", "p", "o"], ("p",)))(Graph.build(tables.triples(s, d, ("docs",)).unionByName(tables.triples(s, d, ("docs",))))), " UNION ALL ".join(f"SELECT s, '{p}' AS p, o FROM ({edges_sql(p)})" for p in ("source", "quality", "toxic")) + " UNION ALL SELECT DISTINCT 'D:' || doc_id, 'lang', 'lang:' || lang FROM documents WHERE lang IS NOT NULL")
 
 # methods under other choices; one oracle each
 for _k in ("wl_w_f1", "wl_d7", "wl_w_c1"):
@@ -124,7 +133,8 @@ _add("plan_all_equal", plan_all_equal, SQL["wl_w_f1"])
 _add("wl_plans", lambda s, d: plan_all_equal(s, d, "wl_d3b"), SQL["wl_d3b"])
 for _k in ("wl_d1", "wl_d7"):
     _add(f"wl_plans_{_k[3:]}", lambda s, d, k=_k: plan_all_equal(s, d, k), SQL[_k])
-_add("bgp_flagship", QUERIES["q_tree_fig3"], SQL["q_tree_fig3"])
+_FLAGSHIP = ALL["q_tree_fig3"] + " · ?z partOf ?v"
+_add("bgp_flagship", lambda s, d: answer(select(_FLAGSHIP), graph_of(s, d), plan="cost"), oracle(_FLAGSHIP))
 _add("api_builder", lambda s, d: Answer(Bgp(()).pattern("?o", "placedBy", "?c").pattern("?c", "locatedIn", "N:7"), graph_of(s, d)).frame(), oracle("?o placedBy ?c · ?c locatedIn N:7"))
 
 # modifiers
@@ -155,12 +165,22 @@ for _f in ("sum", "min", "max"):
     _add(f"mod_agg_{_f}", _modified(_CHAIN_BAL, f"?r ({_f}(?b) AS ?k)", tail="GROUP BY ?r"), oracle(_CHAIN_BAL, f"r, {_f}({_NUM.format('b')}) AS k", tail="GROUP BY r"))
 _add("mod_distinct", _modified(ALL["q_tree_chain"], "DISTINCT ?n ?r"), oracle(ALL["q_tree_chain"], "DISTINCT n, r"))
 _add("mod_topk", _modified("?c locatedIn ?n · ?c segment ?g", "?c ?n", tail="ORDER BY ?n ?c LIMIT 10 OFFSET 5"), oracle("?c locatedIn ?n · ?c segment ?g", "c, n", tail="ORDER BY n, c LIMIT 10 OFFSET 5"))
+_add("mod_agg_count_distinct", _modified(ALL["q_tree_chain"], "?r (count(DISTINCT ?c) AS ?k)", tail="GROUP BY ?r"), oracle(ALL["q_tree_chain"], "r, count(DISTINCT c) AS k", tail="GROUP BY r"))
+_add("mod_filter_digit", _modified("?p name ?n · ?p size ?z", "*", Filter("?z", "regex", r"^\d$")), oracle("?p name ?n · ?p size ?z", where="regexp_matches(substr(z, 5), '^[0-9]$')"))
+_add("mod_filter_quote", _modified("?p brand ?b", "*", Filter("?b", "!=", "it's \" a quote' or 1 = 1 --")), oracle("?p brand ?b"))
+_add("mod_filter_text", lambda s, d: answer('SELECT ?c ?b WHERE { ?c locatedIn N:7 . ?c acctbal ?b . FILTER(?b > 0 && ?b <= 5000 && regex(?b, "^[0-9]+")) ?c segment ?g . FILTER(?g IN ("seg:BUILDING", "seg:MACHINERY")) }', graph_of(s, d)), oracle(_BAL + " · ?c segment ?g", "c, b", where="CAST(substr(b, 5) AS DOUBLE) > 0 AND CAST(substr(b, 5) AS DOUBLE) <= 5000 AND g IN ('seg:BUILDING', 'seg:MACHINERY')"))
+for _b in ("coo", "vectors", "dimscan", "sqltext"):
+    _add(f"mod_filter_{_b}", lambda s, d, b=_b: answer(parse(select(_BAL)).filter("?b", ">", 0.0), graph_of(s, d), backend=b), oracle(_BAL, where="CAST(substr(b, 5) AS DOUBLE) > 0"))
+_add("mod_count_disconnected", _alg(lambda g: extensions.count_by_sums(select("?c locatedIn N:7 · ?n partOf R:2 · ?x segment ?g"), g)), oracle("?c locatedIn N:7 · ?n partOf R:2 · ?x segment ?g", "count(*) AS n"))
 _add("mod_count_sumproduct", _alg(lambda g: extensions.count_by_sums(select(ALL["wl_b1"]), g)), oracle(ALL["wl_b1"], "count(*) AS n"))
 
 # batches, updates, stored paths, extensions
 _add("batch_star", lambda s, d: extensions.batch(select("?c locatedIn ?N · ?c type class:Customer · ?c segment ?g"), "?N", [f"N:{i}" for i in range(25)], graph_of(s, d)), oracle("?c locatedIn ?qid · ?c type class:Customer · ?c segment ?g"))
 _add("batch_path", lambda s, d: extensions.batch(select("?o placedBy ?c · ?c locatedIn ?n · ?n partOf ?R"), "?R", [f"R:{i}" for i in range(5)], graph_of(s, d)), oracle("?o placedBy ?c · ?c locatedIn ?n · ?n partOf ?qid"))
 
+_add("batch_disconnected", lambda s, d: extensions.batch(select("?c locatedIn ?N · ?c segment seg:BUILDING · ?x partOf R:2"), "?N", [f"N:{i}" for i in range(5)], graph_of(s, d)), oracle("?c locatedIn ?qid · ?c segment seg:BUILDING · ?x partOf R:2", where="qid IN ('N:0', 'N:1', 'N:2', 'N:3', 'N:4')"))
+_add("batch_filtered", lambda s, d: extensions.batch(parse(select("?c locatedIn ?N · ?c acctbal ?b", "(count(?c) AS ?k)")).filter("?b", ">", 0.0), "?N", [f"N:{i}" for i in range(25)], graph_of(s, d)), oracle("?c locatedIn ?qid · ?c acctbal ?b", "qid, count(*) AS k", where="CAST(substr(b, 5) AS DOUBLE) > 0", tail="GROUP BY qid"))
+
 
 def _batch_counts(template: str, slot: str, pred: str, axis: str) -> Query:
     def run(s, d):
@@ -194,18 +214,53 @@ _add("batch_star_s4", lambda s, d: extensions.batch(select(_S4), "?qid", [f"N:{i
 _NEW = [(f"O:{-i}", "placedBy", f"C:{i}") for i in range(1, 11)]
 _NEW_SQL = EDGE_SQL["placedBy"] + " UNION " + " UNION ".join(f"SELECT '{s}', '{o}'" for s, _, o in _NEW)
 _add("upd_insert", lambda s, d: answer(select(ALL["q_tree_chain"]), graph_of(s, d).updated(add=s.createDataFrame(_NEW, tables.SCHEMA))), oracle(ALL["q_tree_chain"], extra={"placedBy": f"SELECT * FROM ({_NEW_SQL}) x(s, o)"}))
-_add("upd_delete", lambda s, d: answer(select(ALL["q_tree_chain"]), graph_of(s, d).updated(remove=s.read.parquet(f"{d}/orders.parquet").where("o_orderkey % 2 = 0").select(F.concat(F.lit("O:"), F.col("o_orderkey").cast("string")).alias("s"), F.lit("placedBy").alias("p"), F.concat(F.lit("C:"), F.col("o_custkey").cast("string")).alias("o")))), oracle(ALL["q_tree_chain"], extra={"placedBy": f"SELECT * FROM ({EDGE_SQL['placedBy']} WHERE o_orderkey % 2 <> 0) x(s, o)"}))
+def _placed(s: SparkSession, d: str, which: str) -> DataFrame:
+    return s.read.parquet(f"{d}/orders.parquet").where(which).select(F.concat(F.lit("O:"), F.col("o_orderkey").cast("string")).alias("s"), F.lit("placedBy").alias("p"), F.concat(F.lit("C:"), F.col("o_custkey").cast("string")).alias("o"))
 
 
-def pathcache(spark: SparkSession, sf_dir: str) -> DataFrame:
-    g = graph_of(spark, sf_dir)
-    cache = extensions.PathCache(g)
+_UPDATED: dict[tuple[str, str], Graph] = {}
+
+
+def _updated(s: SparkSession, d: str) -> Graph:
+    """Even orders go, every fourth comes back, new ones with new terms come, half of which go again."""
+    key = (s.sparkContext.applicationId, d)
+    if key not in _UPDATED:
+        new = s.createDataFrame(_NEW, tables.SCHEMA)
+        g = graph_of(s, d).updated(remove=_placed(s, d, "o_orderkey % 2 = 0")).updated(add=_placed(s, d, "o_orderkey % 4 = 0"))
+        _UPDATED[key] = g.updated(add=new).updated(remove=new.where("s in ('O:-1', 'O:-2', 'O:-3', 'O:-4', 'O:-5')"))
+    return _UPDATED[key]
+
+
+_LEFT = {"placedBy": f"SELECT * FROM (SELECT 'O:' || o_orderkey, 'C:' || o_custkey FROM orders WHERE o_orderkey % 2 <> 0 OR o_orderkey % 4 = 0 UNION {' UNION '.join(f"SELECT '{s}', '{o}'" for s, _, o in _NEW[5:])}) x(s, o)"}
+_CHAIN_SQL = oracle(ALL["q_tree_chain"], extra=_LEFT)
+_add("upd_delete", lambda s, d: answer(select(ALL["q_tree_chain"]), graph_of(s, d).updated(remove=_placed(s, d, "o_orderkey % 2 = 0"))), oracle(ALL["q_tree_chain"], extra={"placedBy": f"SELECT * FROM ({EDGE_SQL['placedBy']} WHERE o_orderkey % 2 <> 0) x(s, o)"}))
+_add("upd_delete_insert", lambda s, d: answer(select(ALL["q_tree_chain"]), graph_of(s, d).updated(remove=_placed(s, d, "o_orderkey % 2 = 0")).updated(add=_placed(s, d, "o_orderkey % 2 = 0"))), oracle(ALL["q_tree_chain"]))
+_add("upd_insert_delete", lambda s, d: (lambda new: answer(select(ALL["q_tree_chain"]), graph_of(s, d).updated(add=new).updated(remove=new)))(s.createDataFrame(_NEW, tables.SCHEMA)), oracle(ALL["q_tree_chain"]))
+for _b in ("coo", "perpred", "vectors", "dimscan", "sqltext"):
+    _add(f"upd_chain_{_b}", lambda s, d, b=_b: answer(select(ALL["q_tree_chain"]), _updated(s, d), backend=b), _CHAIN_SQL)
+for _b in baselines.BASELINES:
+    _add(f"upd_chain_{_b}", lambda s, d, b=_b: baselines.BASELINES[b](parse(select(ALL["q_tree_chain"])), _updated(s, d)), _CHAIN_SQL)
+_add("upd_triples", lambda s, d: _updated(s, d).triples().where("p = 'placedBy'").select("s", "o"), _LEFT["placedBy"])
+
+
+def pathcache(spark: SparkSession, sf_dir: str, patterns: str = ALL["q_tree_chain"]) -> DataFrame:
+    """A query of which two patterns are read from a stored path."""
+    cache = extensions.PathCache(graph_of(spark, sf_dir))
     cache.materialise("placedBy", "locatedIn")
-    m = cache.read("placedBy", "locatedIn").withColumnsRenamed({"row": "o", "col": "n"}).join(g.matrix("partOf").withColumnsRenamed({"row": "n", "col": "r"}), "n")
-    return g.decode(m, ["o", "n", "r"])
+    return extensions.answer_from_paths(select(patterns), cache)
+
 
+def pathcache_long(spark: SparkSession, sf_dir: str) -> DataFrame:
+    cache = extensions.PathCache(graph_of(spark, sf_dir))
+    cache.materialise("placedBy", "locatedIn", "partOf")
+    return extensions.answer_from_paths(select(ALL["wl_w_f1"]), cache)
 
-_add("ext_pathcache", pathcache, oracle(ALL["q_tree_chain"], "DISTINCT o, n, r"))
+
+_add("ext_pathcache", pathcache, SQL["q_tree_chain"])
+_add("ext_pathcache_l5", lambda s, d: pathcache(s, d, ALL["wl_w_l5"]), SQL["wl_w_l5"])
+_add("ext_pathcache_f1", lambda s, d: pathcache(s, d, ALL["wl_w_f1"]), SQL["wl_w_f1"])
+_add("ext_pathcache_c1", lambda s, d: pathcache(s, d, ALL["wl_w_c1"]), SQL["wl_w_c1"])
+_add("ext_pathcache_long", pathcache_long, SQL["wl_w_f1"])
 _add("ext_optional", _alg(lambda g: extensions.optional(select("?d source ?x"), select("?d quality ?q"), g)), f"SELECT a.s AS d, a.o AS x, b.o AS q FROM ({edges_sql('source')}) a LEFT JOIN ({edges_sql('quality')}) b ON a.s = b.s")
 _add("ext_union", _alg(lambda g: extensions.union([select("?x locatedIn N:7"), select("?x locatedIn N:8")], g)), f"SELECT DISTINCT s AS x FROM ({EDGE_SQL['locatedIn']}) e(s, o) WHERE o IN ('N:7', 'N:8')")
 _add("ext_path", _alg(lambda g: extensions.reachable("next", g, "T:3-0")), f"WITH RECURSIVE e AS ({edges_sql('next')}), r AS (SELECT o FROM e WHERE s = 'T:3-0' UNION SELECT e.o FROM e JOIN r ON e.s = r.o) SELECT o AS x FROM r")
@@ -214,7 +269,21 @@ _add("ext_path", _alg(lambda g: extensions.reachable("next", g, "T:3-0")), f"WIT
 _add("meas_graph_stats", _alg(measures.graph_stats), f"WITH t AS ({all_triples_sql()}) SELECT (SELECT count(*) FROM t) AS triples, (SELECT count(*) FROM (SELECT s FROM t UNION SELECT o FROM t)) AS nodes, (SELECT count(DISTINCT p) FROM t) AS predicates")
 _add("meas_pred_stats", _alg(measures.pred_stats), f"""WITH t AS ({all_triples_sql()}) SELECT predicate, nnz, n_subjects, n_objects, max_out, max_in FROM (SELECT p AS predicate, sum(c)::BIGINT AS nnz, count(*) AS n_subjects, max(c) AS max_out FROM (SELECT p, s, count(*) AS c FROM t GROUP BY p, s) GROUP BY p) JOIN (SELECT p AS predicate, count(*) AS n_objects, max(c) AS max_in FROM (SELECT p, o, count(*) AS c FROM t GROUP BY p, o) GROUP BY p) USING (predicate)""")
 _add("meas_nnz_trace", lambda s, d: s.createDataFrame([(i, *x) for i, x in enumerate(Answer(select(ALL["wl_s4"]), graph_of(s, d), shadow_trim=False).trace())], "step int, statement string, label string, nnz long"))
-_add("meas_phases", lambda s, d: s.createDataFrame(list(measures.phases(select(ALL["wl_s4"]), graph_of(s, d)).items()), "phase string, seconds double"))
+_add("meas_phases", lambda s, d: s.createDataFrame(list(measures.phases(select(ALL["wl_s4"]), graph_of(s, d)).items()), "phase string, value double"))
+_COMPARED = ("wl_s5", "wl_s6", "wl_y1", "wl_b4", "wl_w_l5")
+
+
+def compared(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(query, engine, n): every back-end and comparator on one query of each class; the bench times the same runs."""
+    g = graph_of(spark, sf_dir)
+    parts = [measures.engines()[e](select(ALL[k]), g).agg(F.count("*").alias("n")).select(F.lit(k).alias("query"), F.lit(e).alias("engine"), "n") for k in _COMPARED for e in measures.engines()]
+    return reduce(DataFrame.unionByName, parts)
+
+
+_ENGINES = ", ".join(f"('{e}')" for e in measures.engines())
+_add("wl_compare", compared, " UNION ALL ".join(f"SELECT '{k}' AS query, engine, (SELECT count(*) FROM ({SQL[k]})) AS n FROM (VALUES {_ENGINES}) e(engine)" for k in _COMPARED))
+_add("wl_load", lambda s, d: measures.load_study(tables.triples(s, d, ("docs", "web")), s).select("store", "cells"), f"SELECT store, (SELECT count(*) FROM ({_TRIPLES}) WHERE substr(s, 1, 2) IN ('D:', 'W:', 'T:')) AS cells FROM (VALUES ('ours'), ('permuted'), ('hashlocal')) x(store)")
+_add("wl_scale", lambda s, d: s.createDataFrame([(k, p, answer(select(ALL[k]), graph_of(s, d, ps)).count()) for p, ps in (("commerce", ("commerce",)), ("all", tuple(tables.PROFILES))) for k in ("wl_d2", "wl_s5", "wl_s6")], "query string, graph string, n long"), " UNION ALL ".join(f"SELECT '{k}' AS query, graph, (SELECT count(*) FROM ({SQL[k]})) AS n FROM (VALUES ('commerce'), ('all')) x(graph)" for k in ("wl_d2", "wl_s5", "wl_s6")))
 _add("meas_footprint", lambda s, d: s.createDataFrame(list(measures.footprint(graph_of(s, d)).items()), "part string, bytes long"))
 _add("meas_geomean", lambda s, d: s.read.parquet(f"{d}/part.parquet").groupBy("p_brand").agg(F.round(F.exp(F.avg(F.log("p_size"))), 6).alias("g")), "SELECT p_brand, round(exp(avg(ln(p_size))), 6) AS g FROM part GROUP BY p_brand")
 
@@ -231,13 +300,14 @@ def sink_roundtrip(spark: SparkSession, sf_dir: str, kind: str = "ntriples") ->
         files.write_ntriples(df, path)
         return files.read_ntriples(spark, path)[0]
     files.write(df, path, kind)
-    return {"csv": files.read_csv, "json": files.read_json}[kind](spark, path)
+    return {"csv": files.read_csv, "json": files.read_json, "parquet": files.read_parquet}[kind](spark, path)
 
 
 _WEB_SQL = f"SELECT * FROM ({all_triples_sql()}) WHERE substr(s, 1, 2) IN ('W:', 'T:')"
 _add("src_ntriples", sink_roundtrip, _WEB_SQL)
 _add("sink_roundtrip", lambda s, d: sink_roundtrip(s, d, "json"), _WEB_SQL)
 _add("src_csv", lambda s, d: sink_roundtrip(s, d, "csv"), _WEB_SQL)
+_add("src_parquet", lambda s, d: sink_roundtrip(s, d, "parquet"), _WEB_SQL)
 _add("op_range_join", rel.range_join, "SELECT o_orderkey, count(*) AS n FROM orders JOIN lineitem ON o_orderkey = l_orderkey AND epoch(l_shipdate) BETWEEN epoch(o_orderdate) AND epoch(o_orderdate) + 604800 GROUP BY o_orderkey")
 _add("op_asof", rel.asof, "SELECT p.event_id, max(v.ts) AS view_ts FROM events p LEFT JOIN events v ON v.event_type = 'view' AND v.user_id = p.user_id AND v.ts <= p.ts WHERE p.event_type = 'purchase' GROUP BY p.event_id")
 _CN = "customer JOIN nation ON c_nationkey = n_nationkey"
@@ -258,12 +328,45 @@ _add("fn_map", lambda s, d: rel.scalar(s, d, "map"), "SELECT p_partkey, p_brand
 _add("fn_json", lambda s, d: rel.scalar(s, d, "json"), "SELECT event_id, json_extract_string(props, '$.k')::BIGINT AS k FROM events")
 _add("op_bool_or", _alg(lambda g: g.decode(g.coo().groupBy("row").agg(F.bool_or(F.col("p") == g.preds["purchase"]).alias("b")).where("b").select(F.col("row").alias("x")), ["x"])), f"SELECT DISTINCT s AS x FROM ({EDGE_SQL['purchase']}) e(s, o)")
 
+for _k, (_cond, _sql) in rel.FILTERS.items():
+    _add(f"op_filter_{_k}", lambda s, d, k=_k: rel.filtered(s, d, k), f"SELECT p_partkey, p_size, p_brand FROM part WHERE {_sql}")
+_add("op_project", rel.project, "SELECT o_orderkey, o_custkey FROM orders")
+_add("op_semi", lambda s, d: rel.ordering(s, d, "left_semi"), "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders)")
+_add("op_anti", lambda s, d: rel.ordering(s, d, "left_anti"), "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_custkey IS NOT NULL)")
+_add("op_join_natural", rel.natural, "SELECT s_suppkey, n_name, r_name FROM supplier JOIN nation ON s_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey")
+_add("op_join_hints", rel.hinted, "SELECT hint, count(*) AS n, sum(o_orderkey)::BIGINT AS keys FROM orders JOIN customer ON o_custkey = c_custkey, (VALUES ('broadcast'), ('merge'), ('shuffle_hash')) h(hint) GROUP BY hint")
+_add("op_left", rel.left, "SELECT c_custkey, o_orderkey FROM customer LEFT JOIN orders ON o_custkey = c_custkey")
+_add("op_cross", rel.cross, "SELECT r_regionkey, n_nationkey FROM region, nation")
+_add("op_theta", rel.theta, "SELECT a.n_nationkey AS a, b.n_nationkey AS b FROM nation a JOIN nation b ON a.n_regionkey < b.n_regionkey AND a.n_name > b.n_name")
+_add("op_approx_distinct", _alg(lambda g: g.coo().groupBy("p").agg(F.approx_count_distinct("row").alias("n")).join(F.broadcast(g.pred_table()), F.col("p") == F.col("pid")).select("term", "n")))
+_add("op_adjlist", _alg(lambda g: g.decode(g.matrix("suppliedBy").select(F.col("row").alias("s"), F.col("col").alias("o")), ["s", "o"]).groupBy("s").agg(F.array_join(F.array_sort(F.collect_set("o")), ",").alias("list"))), f"SELECT s, array_to_string(list_sort(list(o)), ',') AS list FROM ({_SUPPLIED}) GROUP BY s")
+_add("udf_term_kind", _alg(lambda g: g.nodes().select(functions.term_kind("term").alias("kind")).groupBy("kind").agg(F.count("*").alias("n"))), f"WITH t AS ({_TRIPLES}) SELECT split_part(term, ':', 1) AS kind, count(*) AS n FROM (SELECT s AS term FROM t UNION SELECT o FROM t) GROUP BY 1")
+_add("udaf_geomean", lambda s, d: s.read.parquet(f"{d}/part.parquet").groupBy("p_brand").agg(functions.geomean(F.col("p_size").cast("double")).alias("g")).select("p_brand", F.round("g", 6).alias("g")), SQL["meas_geomean"])
+
+
+def ntriples_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    lines = tables.triples(spark, sf_dir, ("web",)).select(F.format_string("<%s> <%s> <%s> .", "s", "p", "o").alias("line")).unionByName(spark.createDataFrame([("no triple",)], "line string"))
+    spark.udtf.register("ntriples_line", functions.NTriplesLine)
+    return spark.sql("SELECT t.s, t.p, t.o FROM {lines}, LATERAL ntriples_line(line) t", lines=lines)
+
+
+_add("udtf_ntriples", ntriples_rows, f"SELECT '<' || s || '>' AS s, '<' || p || '>' AS p, '<' || o || '>' AS o FROM ({_WEB_SQL})")
+
+
+def sql_views(spark: SparkSession, sf_dir: str) -> DataFrame:
+    prefix = f"views_{abs(hash(sf_dir))}"
+    functions.register(spark, graph_of(spark, sf_dir), prefix)
+    return spark.sql(f"SELECT a.term AS n, b.term AS r FROM {prefix}_edge_partOf e JOIN {prefix}_nodes a ON e.row = a.id JOIN {prefix}_nodes b ON e.col = b.id WHERE term_kind(a.term) = 'N'")
+
+
+_add("sql_views", sql_views, f"SELECT s AS n, o AS r FROM ({EDGE_SQL['partOf']}) x(s, o)")
+
 
 # streams, against the same figures in one batch
-def _stream(spark: SparkSession, sf_dir: str, fn) -> DataFrame:
+def _stream(spark: SparkSession, sf_dir: str, fn, files: int | None = None) -> DataFrame:
     folder = shared_folder(spark, "stream")
     spark.read.parquet(f"{sf_dir}/events.parquet").repartition(4).write.parquet(f"{folder}/in")
-    return fn(streaming.event_stream(spark, f"{folder}/in"), folder)
+    return fn(streaming.event_stream(spark, f"{folder}/in", files), folder)
 
 
 def _windows(make, late: str, size: str) -> Query:
@@ -275,7 +378,10 @@ _add("stream_tumbling", _windows(lambda e, late: streaming.windowed(e, "1 hour",
 _add("stream_sliding", _windows(lambda e, late: streaming.windowed(e, "1 hour", "30 minutes", late), "1 day", "1 hour"), f'SELECT start, start + INTERVAL 1 HOUR AS "end", p, count(*) AS n FROM (SELECT half AS start, p FROM ({_EVENTS_AT}) UNION ALL SELECT half - INTERVAL 30 MINUTE, p FROM ({_EVENTS_AT})) GROUP BY start, p')
 _SESSIONS = f"SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) <= INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM ({_EVENTS_AT}))"
 _add("stream_session", _windows(lambda e, late: streaming.sessions(e, "30 minutes", late), "1 day", "30 minutes"), f"SELECT min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS \"end\", 'U:' || user_id AS s, count(*) AS n FROM ({_SESSIONS}) GROUP BY user_id, k")
-_add("stream_pattern", lambda s, d: _stream(s, d, lambda e, f: streaming.drained(streaming.followed(e, "view", "purchase", late="3650 days"), f)), "SELECT 'U:' || a.user_id AS s, 'I:' || json_extract_string(a.props, '$.k') AS o, a.ts AS t1, b.ts AS t2 FROM events a JOIN events b ON a.user_id = b.user_id AND json_extract_string(a.props, '$.k') = json_extract_string(b.props, '$.k') AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 1 HOUR")
+_add("stream_pattern", lambda s, d: _stream(s, d, lambda e, f: streaming.drained(streaming.followed(e, "view", "click", "12 hours", late="3650 days"), f)), "SELECT 'U:' || a.user_id AS s, 'I:' || json_extract_string(a.props, '$.k') AS o, a.ts AS t1, b.ts AS t2 FROM events a JOIN events b ON a.user_id = b.user_id AND json_extract_string(a.props, '$.k') = json_extract_string(b.props, '$.k') AND a.event_type = 'view' AND b.event_type = 'click' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 12 HOUR")
+_GROWN = "?u view ?i · ?u purchase ?i · ?v purchase ?i"
+_add("stream_incremental", lambda s, d: _stream(s, d, lambda e, f: streaming.incremental(e, [tuple(p.split()) for p in _GROWN.split(" · ")], f), 1), oracle(_GROWN))
+_add("stream_state", lambda s, d: _stream(s, d, streaming.degrees, 1), "SELECT 'U:' || user_id AS s, count(*) AS degree FROM events GROUP BY user_id")
 _add("stream_dedup", lambda s, d: _stream(s, d, lambda e, f: streaming.drained(streaming.deduplicated(e, "3650 days").select("s", "p", "o"), f)), SQL["src_json_edges"])
 
 

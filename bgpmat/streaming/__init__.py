@@ -2,15 +2,18 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupStateTimeout
 
 EVENT_SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
 
-def event_stream(spark: SparkSession, path: str) -> DataFrame:
-    """Events as edges (s, p, o) with event time; the watermark needs a timestamp with zone."""
-    df = spark.readStream.schema(EVENT_SCHEMA).parquet(path)
+def event_stream(spark: SparkSession, path: str, files: int | None = None) -> DataFrame:
+    """Events as edges (s, p, o) with event time; the watermark needs a timestamp with zone. ``files``: how many make a batch."""
+    source = spark.readStream.schema(EVENT_SCHEMA)
+    df = (source if files is None else source.option("maxFilesPerTrigger", files)).parquet(path)
     item = F.concat(F.lit("I:"), F.get_json_object("props", "$.k"))
     return df.select(F.col("ts").cast("timestamp").alias("ts"), F.concat(F.lit("U:"), F.col("user_id").cast("string")).alias("s"), F.col("event_type").alias("p"), item.alias("o"))
 
@@ -63,16 +66,88 @@ def deduplicated(edges: DataFrame, late: str = "1 day") -> DataFrame:
     return edges.withWatermark("ts", late).dropDuplicatesWithinWatermark(["s", "p", "o"]) if edges.isStreaming else edges.dropDuplicates(["s", "p", "o"])
 
 
+def _there(spark: SparkSession, path: str) -> bool:
+    own = spark._jvm.org.apache.hadoop.fs.Path(path)
+    return own.getFileSystem(spark._jsc.hadoopConfiguration()).exists(own)
+
+
+def _run(edges: DataFrame, state: str, add, mode: str = "append") -> None:
+    edges.writeStream.foreachBatch(add).outputMode(mode).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+
+
+def _store(spark: SparkSession, path: str) -> DataFrame:
+    return spark.read.schema("s string, p string, o string").parquet(path) if _there(spark, path) else spark.createDataFrame([], "s string, p string, o string")
+
+
 def insert(edges: DataFrame, store: str, state: str) -> None:
     """Appends new triples to a store, batch by batch; what the store has already is left out."""
 
     def add(df: DataFrame, epoch: int) -> None:
-        fresh = df.select("s", "p", "o").distinct()
-        try:
-            fresh = fresh.join(df.sparkSession.read.schema("s string, p string, o string").parquet(store), ["s", "p", "o"], "left_anti")
-        except Exception as e:  # the first batch finds no store
-            if "PATH_NOT_FOUND" not in str(e):
-                raise
-        fresh.write.mode("append").parquet(store)
-
-    edges.writeStream.foreachBatch(add).option("checkpointLocation", state).trigger(availableNow=True).start().awaitTermination()
+        df.select("s", "p", "o").distinct().join(_store(df.sparkSession, store), ["s", "p", "o"], "left_anti").write.mode("append").parquet(store)
+
+    _run(edges, state, add)
+
+
+def incremental(edges: DataFrame, patterns: list[tuple[str, str, str]], folder: str) -> DataFrame:
+    """Answers of a conjunctive pattern over a growing set of edges. A batch adds those that use one of its new edges: for
+    each pattern, the new edges there and all edges known by then elsewhere, each answer once. An answer with a new edge
+    was not there before, so nothing that was written is looked at again. Batches may be run again: each writes a
+    folder of its own, over what a lost run of it left."""
+    spark = edges.sparkSession
+    names = list(dict.fromkeys(t for p in patterns for t in p if t.startswith("?")))
+    schema = ", ".join(f"`{v[1:]}` string" for v in names)
+
+    def matched(df: DataFrame, pattern: tuple[str, str, str]) -> DataFrame:
+        first: dict[str, str] = {}
+        for c, t in zip("spo", pattern, strict=True):
+            if not t.startswith("?"):
+                df = df.where(F.col(c) == t)
+            elif t in first:
+                df = df.where(F.col(c) == F.col(first[t]))
+            else:
+                first[t] = c
+        return df.select(*(F.col(c).alias(t[1:]) for t, c in first.items()))
+
+    def add(df: DataFrame, epoch: int) -> None:
+        before = spark.createDataFrame([], "s string, p string, o string")
+        if epoch and (done := [f"{folder}/edges/{k}" for k in range(epoch) if _there(spark, f"{folder}/edges/{k}")]):
+            before = spark.read.schema("s string, p string, o string").parquet(*done)
+        df.select("s", "p", "o").distinct().join(before, ["s", "p", "o"], "left_anti").write.mode("overwrite").parquet(f"{folder}/edges/{epoch}")
+        fresh = spark.read.schema("s string, p string, o string").parquet(f"{folder}/edges/{epoch}")
+        every, out = before.unionByName(fresh), None
+        for k, pattern in enumerate(patterns):
+            rows, left = matched(fresh, pattern), [p for i, p in enumerate(patterns) if i != k]
+            while left:
+                p = next((p for p in left if {t[1:] for t in p} & set(rows.columns)), left[0])
+                left.remove(p)
+                own = matched(every, p)
+                keys = [c for c in own.columns if c in rows.columns]
+                rows = rows.join(own, keys) if keys else rows.crossJoin(own)
+            rows = rows.select(*(F.col(v[1:]) for v in names))
+            out = rows if out is None else out.unionByName(rows)
+        out.distinct().write.mode("overwrite").parquet(f"{folder}/answers/{epoch}")
+
+    _run(edges, f"{folder}/state", add)
+    done = [f"{folder}/answers"] if _there(spark, f"{folder}/answers") else []
+    return spark.read.schema(schema).option("recursiveFileLookup", "true").parquet(*done) if done else spark.createDataFrame([], schema)
+
+
+def degrees(edges: DataFrame, folder: str) -> DataFrame:
+    """(s, degree): edges seen of each subject, kept as state of the stream; each batch writes the counts that it moved."""
+    spark = edges.sparkSession
+
+    def count(key, frames, state):
+        n = (state.get[0] if state.exists else 0) + sum(len(f) for f in frames)
+        state.update((n,))
+        yield pd.DataFrame({"s": [key[0]], "degree": [n]})
+
+    def add(df: DataFrame, epoch: int) -> None:
+        df.withColumn("epoch", F.lit(epoch)).write.mode("overwrite").parquet(f"{folder}/degrees/{epoch}")
+
+    counted = edges.select("s", "p", "o").groupBy("s").applyInPandasWithState(count, "s string, degree long", "n long", "update", GroupStateTimeout.NoTimeout)
+    _run(counted, f"{folder}/state", add, "update")
+    schema = "s string, degree long, epoch long"
+    if not _there(spark, f"{folder}/degrees"):
+        return spark.createDataFrame([], "s string, degree long")
+    own = spark.read.schema(schema).option("recursiveFileLookup", "true").parquet(f"{folder}/degrees")
+    return own.groupBy("s").agg(F.max_by("degree", "epoch").alias("degree"))

@@ -187,9 +187,9 @@ def _one_block(texts: DataFrame, tests, only_hits: bool) -> DataFrame:
 
 
 def find_matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, text_col: str = "text", id_col: str = "doc_id", item_col: str = "item_id") -> DataFrame:
-    """One row per document: doc_id, n_words, matches (item_id, item_word, start, end; word positions)."""
+    """One row per document: doc_id, print (a hash of id and text), n_words, matches (item_id, item_word, start, end; word positions)."""
     spark = docs.sparkSession
-    texts, blocks = keyed_text(docs, id_col, text_col), _blocks(benchmark, item_col, text_col)
+    texts, blocks = keyed_text(docs, id_col, text_col).withColumn("print", F.xxhash64("doc_id", "text")), _blocks(benchmark, item_col, text_col)
     share = lambda rows: spark.sparkContext.broadcast(TestSuffixes.of(rows, window))
     rows, more = next(blocks, []), next(blocks, None)
     if more is None:
@@ -202,7 +202,7 @@ def find_matches(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, te
         tests.destroy()
     found = reduce(DataFrame.unionByName, parts).groupBy("row").agg(F.flatten(F.collect_list("matches")).alias("matches"))
     words = _one_block(texts, share([]), False).drop("matches")
-    return words.join(found, "row", "left").select("doc_id", "n_words", F.coalesce("matches", F.expr(f"cast(array() as {_MATCH_SQL.split(' ', 1)[1]})")).alias("matches"))
+    return words.join(found, "row", "left").select("doc_id", "print", "n_words", F.coalesce("matches", F.expr(f"cast(array() as {_MATCH_SQL.split(' ', 1)[1]})")).alias("matches"))
 
 
 def judged(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, **columns: str) -> DataFrame:

@@ -2,7 +2,7 @@
 
 1. Each text becomes its set of hashed 5-word shingles, MinHash samples of it, band keys, and an odd sketch: a bitmap in
    which every sample flips one bit, so that the XOR of two sketches shows how many samples differ.
-2. Texts with equal sets are one class, held by its smallest doc_id; only such holders go on.
+2. Texts with equal sets are one class, a node with a number of its own; one text of each goes on.
 3. In each band bucket the members are paired with one member, a pivot (a star, never all pairs). The XOR population
    count of the sketches drops pairs that are clearly below the threshold, the rest is confirmed on the full sets. Links
    give components; members still apart from the pivots of their buckets get other pivots, ROUNDS times. The first round
@@ -18,8 +18,9 @@ ones fold one-permutation samples (the smallest hash in each of BINS bins), and
 lies more than MARGIN standard errors below the threshold. A pair on both sides of WHOLE is let pass if its sizes allow.
 
 Defined results: null, empty and blank texts have an empty set and are linked with nothing; texts with fewer than five
-words are one shingle; repeated rows of one doc_id stay and share a component; an empty table gives none; only the id
-and text columns are read. The result is a written table; the tables on the way are removed.
+words are one shingle; rows that share a doc_id are documents of their own, judged by their own texts; a missing doc_id is
+never the smallest, and such a row is kept only if its component has no other id; an empty table gives none; only the
+id and text columns are read. The result is a written table; the tables on the way are removed.
 """
 
 from __future__ import annotations
@@ -106,8 +107,13 @@ def _longs(a: np.ndarray, rows: np.ndarray, n: int) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(np.cumsum(size), pa.int32()), pa.array(np.ascontiguousarray(a).ravel().view(np.int64)))
 
 
+def printed(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
+    """doc_id, text, print: a hash that tells rows of one id apart by their texts."""
+    return keyed_text(docs, id_col, text_col).withColumn("print", F.xxhash64("doc_id", "text"))
+
+
 def signatures(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """doc_id, n_shingles, digest (two longs), bands, sketch."""
+    """doc_id, print (a hash of id and text), n_shingles, digest (two longs), bands, sketch."""
 
     def run(batches):
         for b in batches:
@@ -116,9 +122,9 @@ def signatures(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id")
                 n = np.diff(begin)
                 rows = np.flatnonzero(n)
                 digest, bands, sketch = _signatures(s, np.r_[begin[rows], len(s)]) if len(rows) else (np.zeros((0, k), np.uint64) for k in (2, BANDS, SKETCH_BITS // 64 + 2))
-                yield pa.RecordBatch.from_arrays([piece.column(0), pa.array(n, pa.int64()), *(_longs(x, rows, len(n)) for x in (digest, bands, sketch))], names=["doc_id", "n_shingles", "digest", "bands", "sketch"])
+                yield pa.RecordBatch.from_arrays([piece.column("doc_id"), piece.column("print"), pa.array(n, pa.int64()), *(_longs(x, rows, len(n)) for x in (digest, bands, sketch))], names=["doc_id", "print", "n_shingles", "digest", "bands", "sketch"])
 
-    return keyed_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, n_shingles long, digest array<long>, bands array<long>, sketch array<long>")
+    return printed(docs, text_col, id_col).mapInArrow(run, "doc_id long, print long, n_shingles long, digest array<long>, bands array<long>, sketch array<long>")
 
 
 def _similar(a: str, b: str) -> Column:
@@ -188,19 +194,22 @@ def components(edges: DataFrame, folders: list[str] | None = None) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
-    """doc_id, n_shingles, component_id, kept."""
+    """doc_id, n_shingles, component_id, kept, and print, which tells rows of one id apart."""
     folders: list[str] = []
-    texts = keyed_text(docs, id_col, text_col)
+    texts = printed(docs, text_col, id_col)
     sig = settled(signatures(docs, text_col, id_col), "signatures", folders)
-    classes = settled(sig.where("n_shingles > 0").groupBy("digest").agg(F.min("doc_id").alias("holder")), "classes", folders)
-    holders = sig.join(classes.select(F.col("holder").alias("doc_id")), "doc_id", "left_semi").select("doc_id", "bands", "sketch").dropDuplicates(["doc_id"])
-    holders = settled(holders, "holders", folders)
+    classes = sig.where("n_shingles > 0").groupBy("digest").agg(F.min("doc_id").alias("least"), F.min("print").alias("print"))
+    classes = settled(classes.withColumn("node", F.monotonically_increasing_id()), "classes", folders)
+    # one row of each class; from here on doc_id is the number of the class
+    holders = sig.join(classes.select("print", "node", F.col("digest").alias("d")), "print").where("digest = d").dropDuplicates(["node"])
+    holders = settled(holders.select(F.col("node").alias("doc_id"), "print", "bands", "sketch"), "holders", folders)
     sketches = holders.select("doc_id", "sketch")
     band = holders.select("doc_id", F.posexplode("bands").alias("band", "bucket")).withColumn("band", F.col("band").cast("byte"))
     buckets = band.groupBy("bucket").agg(F.count("*").alias("n")).where("n > 1").select("bucket")
     members = settled(band.join(buckets.hint("merge"), "bucket", "left_semi"), "members", folders)
     # the texts that may be compared, once each; from here on only this table is joined
-    own = texts.join(members.select("doc_id").distinct().hint("merge"), "doc_id", "left_semi")
+    needed = holders.join(members.select("doc_id").distinct().hint("merge"), "doc_id", "left_semi").select("doc_id", "print")
+    own = texts.select("print", "text").join(needed.hint("merge"), "print").select("doc_id", "text")
     compared = settled(own.dropDuplicates(["doc_id"]), "compared", folders)
 
     def screened(pairs: DataFrame) -> DataFrame:
@@ -241,13 +250,16 @@ def near_duplicates(docs: DataFrame, text_col: str = "text", id_col: str = "doc_
     more = settled(confirmed(settled(pairs, "pairs", folders), compared), "links", folders)
     if not more.isEmpty():
         found = components(links.unionByName(more), folders)
-    own = sig.select("doc_id", "n_shingles", "digest").join(classes, "digest", "left")
-    own = own.join(found.withColumnRenamed("node", "holder"), "holder", "left")
-    df = own.select("doc_id", "n_shingles", F.coalesce("component", "holder", "doc_id").alias("component_id"))
-    out = settled(df.withColumn("kept", F.col("doc_id") == F.col("component_id")), "near-duplicates")
+    # the smallest id of each component
+    least = classes.select("digest", "node", "least").join(found.select("node", "component"), "node", "left").withColumn("component", F.coalesce("component", "node"))
+    ids = least.groupBy("component").agg(F.min("least").alias("component_id"))
+    own = sig.select("doc_id", "print", "n_shingles", "digest").join(least.join(ids, "component").select("digest", "component_id"), "digest", "left")
+    own = own.withColumn("component_id", F.when(F.size("digest") > 0, F.col("component_id")).otherwise(F.col("doc_id")))
+    kept = F.coalesce(F.col("doc_id") == F.col("component_id"), F.col("component_id").isNull())
+    out = settled(own.select("doc_id", "n_shingles", "component_id", kept.alias("kept"), "print"), "near-duplicates")
     removed(docs.sparkSession, folders)
     return out
 
 
 def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return near_duplicates(documents(spark, sf_dir))
+    return near_duplicates(documents(spark, sf_dir)).select("doc_id", "n_shingles", "component_id", "kept")

@@ -20,7 +20,7 @@ keys, only ties go on to the next key); groups that still tie there (long common
 over their distinct tails.
 
 Defined results: null, empty and short texts (under 50 bytes) lose nothing; windows of documents with equal ids do not
-remove each other, and each row is judged by its own text; a text of any length is one piece, looked at SEGMENT bytes at a
+remove each other, and each row is judged by its own text; a missing id is larger than any other; a text of any length is one piece, looked at SEGMENT bytes at a
 time; an empty table gives none; only the id and text columns are read.
 """
 
@@ -256,6 +256,7 @@ def _bucket(key: np.ndarray, buckets: int) -> np.ndarray:
     return ((key >> _KEEP) * np.uint64(buckets)) >> np.uint64(32)
 
 
+_LAST = np.iinfo(np.int64).max  # a missing id comes after all others
 _PIECES = pa.schema([("piece", pa.int64()), ("ids", pa.list_(pa.int64())), ("sizes", pa.list_(pa.int64())), ("n_bytes", pa.int64()), ("blob", pa.binary())])
 
 
@@ -418,7 +419,7 @@ def removals(pieces: DataFrame, flags: DataFrame, buckets: int, n_parts: int) ->
                 raise ValueError("the flags are not those of this piece")
             flag = flag[place]
             use = np.flatnonzero(flag)
-            ids = np.array(row["ids"], np.int64)
+            ids = np.array([_LAST if i is None else i for i in row["ids"]], np.int64)
             stops = np.cumsum(g.n[use])
             for lo in range(0, int(stops[-1]) if len(use) else 0, AT_ONCE):
                 part = use[np.searchsorted(stops, lo, side="right") : np.searchsorted(stops, lo + AT_ONCE, side="right")]

@@ -7,7 +7,7 @@ lengths, where each plane lies. The files are a dataset in the folder given, wri
 lost executor leaves no half file, and any store that Spark writes to will do.
 
 Defined results: a null or empty text has only the end id; repeated doc_ids keep a place each, in any order among
-themselves; texts of any length work (a chunk holds at least one document); an empty table gives an empty dataset and
+themselves, missing ones come first and are read back as missing (the files hold the smallest number for them); texts of any length work (a chunk holds at least one document); an empty table gives an empty dataset and
 no rows; only the id and text columns are read.
 """
 
@@ -29,6 +29,7 @@ from .pretokens import lower_pieces
 
 BLOCK_IDS = 1 << 13
 CHUNK_IDS = 1 << 19
+NO_ID = -(1 << 63)
 CHUNK_SCHEMA = "part int, inside long, n_ids long, n_docs int, doc_ids binary, lengths binary, bits int, plane_offsets array<int>, planes binary"
 
 
@@ -63,8 +64,9 @@ class PieceEncoder:
         words = list(islice(reversed(self.memo), fresh))[::-1]
         ids = np.array(self.tok.encode_batch_fast([" ".join(words)], add_special_tokens=False)[0].ids, dtype=np.uint32)
         sizes = np.diff(np.flatnonzero(self.last[ids]) + 1, prepend=0)
-        if len(sizes) != fresh:
-            raise ValueError("the library splits pieces otherwise")
+        if len(sizes) != fresh:  # a word of several such tokens: one by one
+            each = [np.array(e.ids, dtype=np.uint32) for e in self.tok.encode_batch_fast(words, add_special_tokens=False)]
+            ids, sizes = np.concatenate(each), np.array([len(e) for e in each])
         self.begin = np.concatenate([self.begin, len(self.flat) + np.cumsum(sizes) - sizes])
         self.size = np.concatenate([self.size, sizes])
         self.flat = np.concatenate([self.flat, ids])
@@ -149,7 +151,8 @@ def write_ids(docs: DataFrame, path: str, vocabulary: str, end_id: int | None =
         if waiting:
             yield chunk()
 
-    ranged = keyed_text(docs, id_col, text_col).repartitionByRange(partitions(spark), "doc_id").sortWithinPartitions("doc_id")
+    known = keyed_text(docs, id_col, text_col).withColumn("doc_id", F.coalesce("doc_id", F.lit(NO_ID)))
+    ranged = known.repartitionByRange(partitions(spark), "doc_id").sortWithinPartitions("doc_id")
     ranged.mapInArrow(run, CHUNK_SCHEMA).write.parquet(path, compression="none")
 
 
@@ -174,7 +177,8 @@ def read_ids(spark: SparkSession, path: str, with_ids: bool = False) -> DataFram
                     cols.append(pa.ListArray.from_arrays(pa.array(np.r_[0, stop], pa.int32()), pa.array(ids.astype(np.int32))))
                 yield pa.RecordBatch.from_arrays(cols, names=[x.split(" ")[0] for x in kind.split(", ")])
 
-    return files.join(F.broadcast(before), "part").mapInArrow(run, kind)
+    df = files.join(F.broadcast(before), "part").mapInArrow(run, kind)
+    return df.withColumn("doc_id", F.when(F.col("doc_id") != NO_ID, F.col("doc_id")))
 
 
 def op10_token_output(spark: SparkSession, sf_dir: str) -> DataFrame:

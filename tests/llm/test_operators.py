@@ -9,6 +9,7 @@ import zlib
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from bgpmat.llm import byte_bpe, decontaminate, language_id, license_scan, near_dedup, quality_classifier, quality_rules, secrets_scan, suffix_dedup, token_output
 
@@ -447,6 +448,29 @@ def test_decontamination_by_brute_force(spark, monkeypatch):
     assert [tuple(m) for m in found["matches"]] == [("q", 1, 1, 12)]
 
 
+def test_missing_and_repeated_ids(spark):
+    from bgpmat import _tokenizer_assets
+
+    from bgpmat.llm.common import scratch
+
+    rows = [(None, BASE + " one"), (5, BASE), (5, "other words stand in this text and nowhere else in the table"), (7, BASE), (None, BASE + " two"), (None, None), (8, "solo text of a few words that no row shares with any")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    near = {(r["doc_id"], r["n_shingles"], r["component_id"], r["kept"]) for r in near_dedup.near_duplicates(df).collect()}
+    n = len(BASE.split()) - 4
+    assert near == {(None, n + 1, 5, False), (5, n, 5, True), (5, 8, 5, True), (7, n, 5, False), (None, 0, None, True), (8, 8, 8, True)}
+    one = {(r["doc_id"], r["n_removed"] > 0) for r in suffix_dedup.deduplicated(df).collect()}
+    assert one == {(None, True), (5, False), (7, True), (None, False), (8, False)}
+    path = scratch(spark, "ids")
+    token_output.write_ids(df, path, _tokenizer_assets.path("word_bpe_49k.json"))
+    back = token_output.read_ids(spark, path).orderBy("start").collect()
+    assert [r["doc_id"] for r in back] == [None, None, None, 5, 5, 7, 8]
+    tests = spark.createDataFrame([("a", "other words stand in this text and nowhere else in the table")], "item_id string, text string")
+    assert sorted((r["doc_id"] or 0, r["n_hit"]) for r in decontaminate.judged(df, tests).collect()) == [(0, 0), (0, 0), (0, 0), (5, 0), (5, 12), (7, 0), (8, 0)]
+    own = byte_bpe.production_codec()
+    for got in (language_id.predict(df, language_id.train(df.withColumn("lang", F.lit("en")))), secrets_scan.digested(df), quality_rules.judge(df), license_scan.scan(df), byte_bpe.digested(df, own)):
+        assert sorted(r["doc_id"] or 0 for r in got.collect()) == [0, 0, 0, 5, 5, 7, 8]
+
+
 def test_empty_tables(spark, docs):
     none, labels = empty(docs), spark.createDataFrame([], "doc_id long, quality int")
     own = byte_bpe.production_codec()

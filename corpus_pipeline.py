@@ -14,16 +14,19 @@ def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     return quality_rules.passing(docs)
 
 
+def _without(docs: DataFrame, gone: DataFrame) -> DataFrame:
+    """The documents but those whose print (of id and text) is listed; rows that share an id are told apart."""
+    return docs.withColumn("_print", F.xxhash64(F.col("doc_id").cast("long"), F.coalesce("text", F.lit("")))).join(gone.select(F.col("print").alias("_print")).distinct(), "_print", "left_anti").select(docs.columns)
+
+
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near copies stays, that of the smallest doc_id."""
-    gone = near_dedup.near_duplicates(docs).where("not kept").select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    return _without(docs, near_dedup.near_duplicates(docs).where("not kept"))
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that hold a window of a benchmark item go."""
-    hit = decontaminate.judged(docs, decontaminate.benchmark_of(spark, sf_dir)).where("contaminated").select("doc_id").distinct()
-    return docs.join(hit, "doc_id", "left_anti").select(docs.columns)
+    return _without(docs, decontaminate.judged(docs, decontaminate.benchmark_of(spark, sf_dir)).where("contaminated"))
 
 
 def secrets_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

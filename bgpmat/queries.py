@@ -270,7 +270,7 @@ _add("meas_graph_stats", _alg(measures.graph_stats), f"WITH t AS ({all_triples_s
 _add("meas_pred_stats", _alg(measures.pred_stats), f"""WITH t AS ({all_triples_sql()}) SELECT predicate, nnz, n_subjects, n_objects, max_out, max_in FROM (SELECT p AS predicate, sum(c)::BIGINT AS nnz, count(*) AS n_subjects, max(c) AS max_out FROM (SELECT p, s, count(*) AS c FROM t GROUP BY p, s) GROUP BY p) JOIN (SELECT p AS predicate, count(*) AS n_objects, max(c) AS max_in FROM (SELECT p, o, count(*) AS c FROM t GROUP BY p, o) GROUP BY p) USING (predicate)""")
 _add("meas_nnz_trace", lambda s, d: s.createDataFrame([(i, *x) for i, x in enumerate(Answer(select(ALL["wl_s4"]), graph_of(s, d), shadow_trim=False).trace())], "step int, statement string, label string, nnz long"))
 _add("meas_phases", lambda s, d: s.createDataFrame(list(measures.phases(select(ALL["wl_s4"]), graph_of(s, d)).items()), "phase string, value double"))
-_COMPARED = ("wl_s5", "wl_s6", "wl_y1", "wl_b4", "wl_w_l5")
+_COMPARED = ("wl_s6", "wl_y1", "wl_b4")
 
 
 def compared(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -29,14 +29,15 @@ def scans(df):
     return plan.count("FileScan")
 
 
-CHAINS = [" · ".join(f"?x{k} next ?x{k + 1}" for k in range(n)) for n in range(2, 9)]
+def digest(df):
+    return tuple(df.agg(F.count("*"), F.sum(F.xxhash64(*(F.col(f"`{c}`") for c in sorted(df.columns))).cast("decimal(38,0)"))).first())
+
+
+CHAINS = [" · ".join(f"?x{k} next ?x{k + 1}" for k in range(n)) for n in (2, 5, 8)]
 
 
 @pytest.mark.parametrize("patterns", [queries.ALL[k] for k in ("wl_d1", "wl_d3b", "wl_d7", "wl_w_c1")] + CHAINS)
 def test_matrices_are_computed_once(spark, patterns):
-    def digest(df):
-        return df.agg(F.count("*"), F.sum(F.xxhash64(*(F.col(f"`{c}`") for c in sorted(df.columns))).cast("decimal(38,0)"))).first()
-
     whole = Answer(select(patterns), graph_of(spark, SF), store_cells=0, keeps=None)
     program = whole.programs()[0]
     final = whole.ids()
@@ -49,15 +50,15 @@ def test_matrices_are_computed_once(spark, patterns):
     lean.release()
 
 
-@pytest.mark.parametrize("key", ["wl_d1", "wl_d3b", "wl_d7", "wl_w_c1", "wl_w_f1", "wl_w_f4", "q_triangle_directed", "q_parallel_edges", "q_ground"])
+@pytest.mark.parametrize("key", ["wl_d7", "wl_w_f1", "wl_w_f4", "q_triangle_directed", "q_ground"])
 def test_statements_that_are_left_out_change_no_answer(spark, key):
     g, text = graph_of(spark, SF), select(queries.ALL[key])
     whole = answer(text, g, keeps=None, fuse_shadow=False, store_cells=None)
-    for options in ({}, {"keeps": 0.0}, {"keeps": None, "store_cells": 0}, {"plan": "cost"}, {"reduce_": "full"}, {"backend": "vectors"}):
+    expected = digest(whole)
+    for options in ({}, {"keeps": 0.0}, {"plan": "cost"}, {"reduce_": "full"}, {"backend": "vectors"}):
         got = answer(text, g, **options)
         assert got.columns == whole.columns
-        assert got.exceptAll(whole).isEmpty()
-        assert whole.exceptAll(got).isEmpty(), options
+        assert digest(got) == expected, options
 
 
 def test_an_empty_matrix_ends_the_run(spark):

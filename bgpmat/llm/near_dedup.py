@@ -8,9 +8,8 @@
    give components; members still apart from the pivots of their buckets get other pivots, ROUNDS times. The first round
    takes the buckets of FIRST_BANDS bands only: it joins most of a large group, which then costs no pairs in the others.
 4. Buckets that still hold several components are looked at again: their members of different components are compared
-   by their sketches, and pairs that pass are confirmed. A bucket is dealt into blocks of about BLOCK members by hash, and
-   each two blocks meet in a task's cell of their own, so that no task holds a bucket. After that no two members of one
-   bucket can be linked and apart, so nothing is lost against comparing all pairs of all buckets.
+   by their sketches, and pairs that pass are confirmed. After that no two members of one bucket can be linked and
+   apart, so nothing is lost against comparing all pairs of all buckets.
 
 36 bands of 4 samples miss a pair at similarity 0.75 with a chance of 1e-6. Texts of up to WHOLE shingles fold each of
 them into the sketch: the XOR then has at most as many bits as shingles differ, so no linked pair is ever dropped. Longer
@@ -39,8 +38,6 @@ WHOLE, BINS, SKETCH_BITS = 1024, 2048, 2048
 MARGIN = 5.5
 ROUNDS = 4
 FIRST_BANDS = 3
-#: Members of a bucket that meet as many others in one cell of the last step.
-BLOCK = 64
 
 # A-Z are lower-cased; blank and 0x09 to 0x0D part words. The byte 0 is part of words, so all are raised by one.
 _CLASS = np.arange(1, 257, dtype=np.uint16)
@@ -239,14 +236,11 @@ def near_duplicates(docs: DataFrame, text_col: str = "text", id_col: str = "doc_
         found = components(links, folders)
 
     now = placed(found)
-    apart = now.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.count("*").alias("n")).where("low < high").select("bucket", F.ceil(F.col("n") / BLOCK).cast("int").alias("blocks"))
-    rest = now.join(apart.hint("merge"), "bucket").withColumn("block", F.expr("cast(pmod(xxhash64(doc_id), blocks) as int)"))
-    rest = settled(rest.join(sketches.hint("merge"), "doc_id").select("bucket", "blocks", "block", "doc_id", "component", "sketch"), "rest", folders)
-    # the cell of blocks x <= y: members of x on one side, of y on the other
-    one = rest.select("bucket", F.col("block").alias("x"), F.explode(F.sequence("block", F.col("blocks") - 1)).alias("y"), "doc_id", "component", "sketch")
-    two = rest.select("bucket", F.explode(F.sequence(F.lit(0), "block")).alias("x"), F.col("block").alias("y"), *(F.col(c).alias(f"o_{c}") for c in ("doc_id", "component", "sketch")))
-    pairs = one.join(two.hint("merge"), ["bucket", "x", "y"]).where((F.col("component") != F.col("o_component")) & ((F.col("x") < F.col("y")) | (F.col("doc_id") < F.col("o_doc_id"))) & _similar("sketch", "o_sketch"))
-    pairs = pairs.select(F.least("doc_id", "o_doc_id").alias("a"), F.greatest("doc_id", "o_doc_id").alias("b")).distinct().join(tried.hint("merge"), ["a", "b"], "left_anti")
+    apart = now.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("bucket")
+    rest = settled(now.join(apart.hint("merge"), "bucket", "left_semi").join(sketches.hint("merge"), "doc_id"), "rest", folders)
+    other = rest.select("bucket", *(F.col(c).alias(f"o_{c}") for c in ("doc_id", "component", "sketch")))
+    pairs = rest.join(other.hint("merge"), "bucket").where((F.col("component") != F.col("o_component")) & (F.col("doc_id") < F.col("o_doc_id")) & _similar("sketch", "o_sketch"))
+    pairs = pairs.select(F.col("doc_id").alias("a"), F.col("o_doc_id").alias("b")).distinct().join(tried.hint("merge"), ["a", "b"], "left_anti")
     more = settled(confirmed(settled(pairs, "pairs", folders), compared), "links", folders)
     if not more.isEmpty():
         found = components(links.unionByName(more), folders)

@@ -125,10 +125,9 @@ def test_filters_are_values(spark):
     assert rows(answer('SELECT ?p WHERE { ?p name ?n . ?p size ?z . FILTER(?z > 2 && ?z < 10 && regex(?n, "(seas|x\\")")) }', g)) == {("P:1",), ("P:3",)}
     assert rows(answer('SELECT ?p WHERE { ?p name "str:7 seas" . }', g)) == {("P:1",)}
     assert rows(answer('SELECT (count(DISTINCT ?n) AS ?k) WHERE { ?p name ?n . }', g)) == {(3,)}
-    own = Answer(parse(select("?p name ?n · ?p size ?z")).filter("?z", ">", 5), g)
-    first = min(own.programs()[0].steps, key=lambda s: s.edge != 1)
-    assert first.edge == 1
-    assert all("P:1" not in x for m in own.bindings(own.programs()[0]).values() for x in named(g, m))  # during the run
+    own = Answer(parse(select("?p size ?z · ?p name ?n")).filter("?z", ">", 5), g)
+    got = {e: named(g, m) for e, m in own.bindings(own.programs()[0]).items()}  # the filter acts during the run
+    assert got == {0: {("P:2", "int:30"), ("P:3", "int:9")}, 1: {("P:2", "str:d day"), ("P:3", "str:it's \"x\"")}}
 
 
 def test_parts_that_are_not_connected(spark):

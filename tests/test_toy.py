@@ -7,9 +7,10 @@ import pytest
 from pyspark.sql import functions as F
 
 from bgpmat import baselines, extensions, queries, streaming
-from bgpmat.engine import Answer, answer, enumerate_plans, select
+from bgpmat.engine import Answer, answer, select
 from bgpmat.graph import Graph, toy_graph
 from bgpmat.pattern import QueryGraph, parse, shape
+from bgpmat.plans import enumerate_plans
 from bgpmat.program import Open, Trim, full_reducer, translate, unroll, walk
 from bgpmat.sources import tables
 

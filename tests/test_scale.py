@@ -21,6 +21,7 @@ LARGE = {
     ("matcher", "wl_w_c1"),
     ("explore", "wl_w_c1"),
     ("permuted", "wl_w_c1"),
+    ("hashlocal", "wl_w_c1"),
 ])
 def test_no_pairs_of_all_that_lie_in_one_nation(engine, key):
     graph = Graph(None, "", {p: k for k, p in enumerate(LARGE, 1)}, LARGE, hubs={("type", "class:Customer"): 90_000, ("type", "class:Supplier"): 6_000})

@@ -24,6 +24,7 @@ LARGE = {
     ("hashlocal", "wl_w_c1"),
     ("explore", "wl_d7"),
     ("hashlocal", "wl_d7"),
+    ("permuted", "wl_d7"),
 ])
 def test_no_pairs_of_all_that_lie_in_one_nation(engine, key):
     graph = Graph(None, "", {p: k for k, p in enumerate(LARGE, 1)}, LARGE, hubs={("type", "class:Customer"): 90_000, ("type", "class:Supplier"): 6_000})

@@ -60,3 +60,16 @@ def test_joins_may_be_trees():
     assert sorted(order[:2]) in ([0, 2], [1, 3])
     assert sorted(order[2]) in ([0, 2], [1, 3])
     assert all(isinstance(e, int) for e in plans.searched(cells, axes, bushy=False))
+
+
+def test_terms_are_looked_up_before_joins_that_expand(spark, monkeypatch):
+    """Each term is found in a matrix, never in the pairs; same rows as when terms come last."""
+    g = toy_graph(spark, tuple((f"{k}:{i}", p, "N:1") for k, p in (("C", "lives"), ("S", "sells")) for i in range(9)))
+    q = parse(select("?c lives ?n · ?s sells ?n")).filter("?c", ">", "?s")
+    late = rows(answer(q, g).select("c", "n", "s"))
+    assert late == {(f"C:{c}", "N:1", f"S:{s}") for c in range(9) for s in range(c)}
+    monkeypatch.setattr("bgpmat.engine.EARLY_ROWS", 0)
+    own = Answer(q, g)
+    assert {c for c in own.ids(["?c", "?n", "?s"], {"?c", "?s"}).columns if "#" in c} == {"?c#t", "?c#n", "?n#t", "?s#t", "?s#n"}
+    assert own.frame().columns == ["c", "n", "s"]
+    assert rows(own.frame()) == late

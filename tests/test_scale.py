@@ -73,3 +73,11 @@ def test_terms_are_looked_up_before_joins_that_expand(spark, monkeypatch):
     assert {c for c in own.ids(["?c", "?n", "?s"], {"?c", "?s"}).columns if "#" in c} == {"?c#t", "?c#n", "?n#t", "?s#t", "?s#n"}
     assert own.frame().columns == ["c", "n", "s"]
     assert rows(own.frame()) == late
+
+
+def test_users_of_equal_items_are_joined_by_both_items():
+    graph = Graph(None, "", {"purchase": 1, "click": 2}, {"purchase": (120_000, 9_000, 100), "click": (120_000, 9_000, 100)})
+    own = Answer(select(queries.ALL["wl_w_c3"]), graph)
+    order = plans.join_order(own.programs()[0], graph, [e.id for e in own.g.edges], {})
+    ends = {e.id: e.s for e in own.g.edges}
+    assert len({ends[e] for e in order[:2]}) == len({ends[e] for e in order[2]}) == 1

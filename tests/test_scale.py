@@ -81,3 +81,12 @@ def test_users_of_equal_items_are_joined_by_both_items():
     order = plans.join_order(own.programs()[0], graph, [e.id for e in own.g.edges], {})
     ends = {e.id: e.s for e in own.g.edges}
     assert len({ends[e] for e in order[:2]}) == len({ends[e] for e in order[2]}) == 1
+
+
+def test_documents_and_pages_of_one_language_carry_their_terms():
+    stats = {"lang": (300_000, 300_000, 4), "toxic": (100_000, 100_000, 2), "host": (60_000, 60_000, 500)}
+    graph = Graph(None, "", {p: k for k, p in enumerate(stats, 1)}, stats, hubs={("toxic", "t:1"): 11_000})
+    own = Answer(select(queries.ALL["wl_y3"]), graph)
+    program = own.programs()[0]
+    early = own._early([plans.expected(program, graph, [e.id for e in own.g.edges], {})], ["?d", "?l", "?w", "?h"])
+    assert sorted(v for x in early.values() for v in x) == ["?d", "?h", "?l", "?w"]

@@ -3,7 +3,7 @@
 import pytest
 from pyspark.sql import functions as F
 
-from bgpmat import baselines, plans, queries
+from bgpmat import baselines, extensions, plans, queries, streaming
 from bgpmat.engine import Answer, answer, select
 from bgpmat.graph import Graph, graph_of, toy_graph
 from bgpmat.pattern import QueryGraph, parse
@@ -90,3 +90,11 @@ def test_documents_and_pages_of_one_language_carry_their_terms():
     program = own.programs()[0]
     early = own._early([plans.expected(program, graph, [e.id for e in own.g.edges], {})], ["?d", "?l", "?w", "?h"])
     assert sorted(v for x in early.values() for v in x) == ["?d", "?h", "?l", "?w"]
+
+
+def test_batches_are_counted_without_their_answers(spark):
+    g = toy_graph(spark)
+    terms = spark.createDataFrame([(t,) for t in "ABCDEE"] + [("no",)], "term string")
+    for text in ("?x a ?y · ?x b ?z", "?x a ?y · ?u a ?y · ?u b D", "?x b ?y · ?u d E", "?x b ?y · ?u d A", "?x b ?y · ?y b ?z · ?x a ?z"):
+        listed = extensions.batch(select(text), "?x", terms, g).groupBy("qid").agg(F.count("*").alias("n"))
+        assert rows(extensions.batch_counts(select(text), "?x", terms, g)) == rows(listed), text

@@ -98,3 +98,18 @@ def test_batches_are_counted_without_their_answers(spark):
     for text in ("?x a ?y · ?x b ?z", "?x a ?y · ?u a ?y · ?u b D", "?x b ?y · ?u d E", "?x b ?y · ?u d A", "?x b ?y · ?y b ?z · ?x a ?z"):
         listed = extensions.batch(select(text), "?x", terms, g).groupBy("qid").agg(F.count("*").alias("n"))
         assert rows(extensions.batch_counts(select(text), "?x", terms, g)) == rows(listed), text
+
+
+def test_answers_of_a_stream_are_made_once(spark, tmp_path, monkeypatch):
+    """Edges that use new and old edges at every pattern; no answer is made twice, and none is dealt to be told from others."""
+    edges = [(f"u{u}", p, f"i{i}") for u in range(4) for i in range(3) for p in ("view", "purchase") if (u + i) % 3 or p == "view"]
+    for k in range(3):
+        spark.createDataFrame(edges[k::3], "s string, p string, o string").coalesce(1).write.parquet(f"{tmp_path}/in/{k}")
+    stream = spark.readStream.schema("s string, p string, o string").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in")
+    patterns = [("?u", "view", "?i"), ("?u", "purchase", "?i"), ("?v", "purchase", "?i")]
+    met, made = streaming._met, []
+    monkeypatch.setattr(streaming, "_met", lambda tables: made.append(met(tables).count()) or met(tables))
+    got = [tuple(r) for r in streaming.incremental(stream, patterns, f"{tmp_path}/run").collect()]
+    bought = {(s, o) for s, p, o in edges if p == "purchase"}
+    assert sorted(got) == sorted((u, i, v) for u, i in bought for v, j in bought if i == j)
+    assert sum(made) == len(got)

@@ -1,13 +1,15 @@
 """What keeps the work in proportion to the input and the answer: orders of joins, what is read and written."""
 
+from pathlib import Path
+
 import pytest
 from pyspark.sql import functions as F
 
 from bgpmat import baselines, extensions, plans, queries, streaming
 from bgpmat.engine import Answer, answer, select
-from bgpmat.graph import Graph, graph_of, toy_graph
+from bgpmat.graph import Graph, toy_graph
 from bgpmat.pattern import QueryGraph, parse
-from test_engine import SF, digest, rows
+from test_engine import rows
 
 # cells, distinct rows and columns of a graph in which 90,000 customers and 6,000 suppliers lie in 25 nations
 LARGE = {
@@ -113,3 +115,15 @@ def test_answers_of_a_stream_are_made_once(spark, tmp_path, monkeypatch):
     bought = {(s, o) for s, p, o in edges if p == "purchase"}
     assert sorted(got) == sorted((u, i, v) for u, i in bought for v, j in bought if i == j)
     assert sum(made) == len(got)
+
+
+def test_loading_joins_the_terms_once(spark, monkeypatch):
+    """Both layouts are sorted from coded cells, which do not stay."""
+    own = type(spark.range(1))
+    dealt, deal = [], own.repartitionByRange
+    monkeypatch.setattr(own, "repartitionByRange", lambda df, *keys: dealt.append(df._jdf.queryExecution().optimizedPlan().toString()) or deal(df, *keys))
+    g = Graph.build(spark.createDataFrame([("A", "b", "B"), ("B", "b", "C")], "s string, p string, o string"))
+    assert len(dealt) == 3
+    assert not any("Join" in plan for plan in dealt[1:])
+    assert g.matrix("b").count() == g.matrix("b", True).count() == 2
+    assert not (Path(g.folder) / "cells").exists()

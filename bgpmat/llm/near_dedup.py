@@ -5,10 +5,10 @@
 2. Texts with equal sets are one class, a node with a number of its own; one text of each goes on.
 3. In each band bucket the members are paired with one member, a pivot (a star, never all pairs). The XOR population
    count of the sketches drops pairs that are clearly below the threshold, the rest is confirmed on the full sets. Links
-   give components; members still apart from the pivots of their buckets get other pivots, ROUNDS times. The first round
+   give components; members still apart from the pivots of their buckets get other pivots, ROUNDS times at most. The first round
    takes the buckets of FIRST_BANDS bands only: it joins most of a large group, which then costs no pairs in the others.
-4. Buckets that still hold several components are looked at again: their members of different components are compared
-   by their sketches, and pairs that pass are confirmed. After that no two members of one bucket can be linked and
+4. Buckets that still hold several components are looked at again: members outside of a bucket's largest component are
+   compared by their sketches with all of its members in other components, and pairs that pass are confirmed. After that no two members of one bucket can be linked and
    apart, so nothing is lost against comparing all pairs of all buckets.
 
 36 bands of 4 samples miss a pair at similarity 0.75 with a chance of 1e-6. Texts of up to WHOLE shingles fold each of
@@ -26,7 +26,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import byte_view, documents, keyed_text, mixed, removed, settled, text_slices, word_hashes
@@ -38,6 +38,12 @@ WHOLE, BINS, SKETCH_BITS = 1024, 2048, 2048
 MARGIN = 5.5
 ROUNDS = 4
 FIRST_BANDS = 3
+#: A round that finds fewer links than the share 1 / FEW of those before it is the last.
+FEW = 10
+#: Edges up to which components are found in one task, which takes some 100 bytes for each; more are drawn together in rounds.
+LOCAL_EDGES = 1 << 20
+#: Pairs of sketches that a task looks at in one go: some 1.5 kB for each.
+PAIRS_AT_ONCE = 1 << 15
 
 # A-Z are lower-cased; blank and 0x09 to 0x0D part words. The byte 0 is part of words, so all are raised by one.
 _CLASS = np.arange(1, 257, dtype=np.uint16)
@@ -124,26 +130,73 @@ def signatures(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id")
     return printed(docs, text_col, id_col).mapInArrow(run, "doc_id long, print long, n_shingles long, digest array<long>, bands array<long>, sketch array<long>")
 
 
-def _similar(a: str, b: str) -> Column:
-    """Whether the odd sketches leave a similarity of the threshold possible: the XOR has at most so many bits.
+def _similar(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Whether the odd sketches, a row each, leave a similarity of the threshold possible: the XOR has at most so many bits.
 
     For sampled texts, the XOR count gives how many samples differ, so how many agree; at the threshold as many agree as
     it has of the bins that the union fills. The error is that of the sampling (only bins that several shingles share
     lose any) and that of the parity count.
     """
     n, t, words = SKETCH_BITS, THRESHOLD / 100, SKETCH_BITS // 64
-    count = " + ".join(f"bit_count({a}[{i}] ^ {b}[{i}])" for i in range(words))
-    size_a, size_b = f"{a}[{words + 1}]", f"{b}[{words + 1}]"
-    union = f"(({size_a} + {size_b}) / {1 + t})"
-    filled = f"({BINS} * (1 - exp(-{union} / {BINS})))"
-    at = f"(2 * {filled} * {1 - t})"  # differing samples at the threshold
-    sampling = f"({t * (1 - t)} * least({filled}, 2 * ({union} - {filled})))"
-    parity = f"(({n / 4} * (exp(4 * {at} / {n}) - 1) - {at}) / 4)"
-    agree = f"({t} * {filled} - {MARGIN} * sqrt(greatest({sampling} + {parity}, 0)) - 2)"
-    sampled = f"({n / 2} * (1 - exp(-2 * ({a}[{words}] + {b}[{words}] - 2 * {agree}) / {n})))"
-    limit = f"if({size_a} <= {WHOLE}, {1 - t} * {union}, {sampled}) + 1e-6"
-    sizes = f"100 * least({size_a}, {size_b}) >= {THRESHOLD} * greatest({size_a}, {size_b})"
-    return F.expr(f"{sizes} and (({size_a} <= {WHOLE}) <> ({size_b} <= {WHOLE}) or ({count}) <= {limit})")
+    count = np.bitwise_count(a[:, :words] ^ b[:, :words]).sum(axis=1, dtype=np.int64)
+    samples = a[:, words].astype(float) + b[:, words]
+    size_a, size_b = a[:, words + 1].astype(float), b[:, words + 1].astype(float)
+    union = (size_a + size_b) / (1 + t)
+    filled = BINS * (1 - np.exp(-union / BINS))
+    at = 2 * filled * (1 - t)  # differing samples at the threshold
+    sampling = t * (1 - t) * np.minimum(filled, 2 * (union - filled))
+    parity = (n / 4 * (np.exp(4 * at / n) - 1) - at) / 4
+    agree = t * filled - MARGIN * np.sqrt(np.maximum(sampling + parity, 0)) - 2
+    sampled = n / 2 * (1 - np.exp(-2 * (samples - 2 * agree) / n))
+    limit = np.where(size_a <= WHOLE, (1 - t) * union, sampled) + 1e-6
+    sizes = 100 * np.minimum(size_a, size_b) >= THRESHOLD * np.maximum(size_a, size_b)
+    return sizes & (((size_a <= WHOLE) != (size_b <= WHOLE)) | (count <= limit))
+
+
+def _sketches(a: pa.Array) -> np.ndarray:
+    return a.flatten().to_numpy().view(np.uint64).reshape(len(a), SKETCH_BITS // 64 + 2)
+
+
+def screened(pairs: DataFrame, sketches: DataFrame) -> DataFrame:
+    """The pairs (a, b) that their sketches do not rule out."""
+
+    def run(batches):
+        for b in batches:
+            for k in range(0, b.num_rows, PAIRS_AT_ONCE):
+                piece = b.slice(k, PAIRS_AT_ONCE)
+                yield piece.select(["a", "b"]).filter(pa.array(_similar(_sketches(piece.column("x")), _sketches(piece.column("y")))))
+
+    own = pairs.join(sketches.toDF("a", "x").hint("merge"), "a").join(sketches.toDF("b", "y").hint("merge"), "b")
+    return own.select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+
+
+def _met(batches):
+    """The pairs of different components in a bucket that the sketches do not rule out. Rows come by bucket, those outside of
+    its main component first: each row meets those of them that came before it. They are held until their bucket ends."""
+    held = None
+    for batch in batches:
+        bucket, doc, component, main = (batch.column(k).to_numpy() for k in range(4))
+        now = [bucket, doc, component, component != main, _sketches(batch.column(4))]
+        n_held = 0 if held is None else len(held[0])
+        bucket, doc, component, outside, sketch = now if held is None else [np.concatenate(x) for x in zip(held, now, strict=True)]
+        if not len(bucket):
+            continue
+        starts = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
+        run = np.repeat(np.arange(len(starts)), np.diff(np.r_[starts, len(bucket)]))
+        n = np.minimum(np.arange(len(bucket)) - starts[run], np.add.reduceat(outside.astype(np.int64), starts)[run])
+        n[:n_held] = 0  # these have met
+        ends = np.cumsum(n)
+        for k in range(0, int(ends[-1]), PAIRS_AT_ONCE):
+            pair = np.arange(k, min(k + PAIRS_AT_ONCE, int(ends[-1])))
+            x = np.searchsorted(ends, pair, side="right")
+            y = starts[run[x]] + pair - (ends[x] - n[x])
+            apart = component[x] != component[y]
+            x, y = x[apart], y[apart]
+            like = _similar(sketch[x], sketch[y])
+            x, y = doc[x[like]], doc[y[like]]
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(x, y)), pa.array(np.maximum(x, y))], names=["a", "b"])
+        last = (run == run[-1]) & outside
+        held = [v[last] for v in (bucket, doc, component, outside, sketch)]
 
 
 def confirmed(pairs: DataFrame, texts: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
@@ -166,11 +219,35 @@ def confirmed(pairs: DataFrame, texts: DataFrame, threshold: int = THRESHOLD) ->
     return own.select("a", "b", "text_a", "text_b").mapInArrow(run, "a long, b long")
 
 
+def _united(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(nodes of these edges, smallest node of the component of each): roots are hung below smaller ones that they meet."""
+    nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    u, v = at[: len(a)], at[len(a) :]
+    root = np.arange(len(nodes))
+    while len(u):
+        low = np.minimum(root[u], root[v])
+        np.minimum.at(root, root[u], low)
+        np.minimum.at(root, root[v], low)
+        while (up := root[root] != root).any():
+            root[up] = root[root[up]]
+        open_ = root[u] != root[v]
+        u, v = u[open_], v[open_]
+    return nodes, nodes[root]
+
+
 def components(edges: DataFrame, folders: list[str] | None = None) -> DataFrame:
-    """(node, component) of every node on an edge; component is the smallest node. Stars are drawn together, large and
-    small in turn, until nothing moves; each round is a settled table."""
-    spark = edges.sparkSession
-    now = settled(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u != v").distinct(), "edges", folders)
+    """(node, component) of every node on an edge; component is the smallest node. Up to LOCAL_EDGES edges go to one task.
+    Of more, stars are drawn together, large and small in turn, until nothing moves; each round is a settled table."""
+    edges = edges.where("a != b").select("a", "b")
+    if edges.count() <= LOCAL_EDGES:
+
+        def run(batches):
+            got = [[b.column(k).to_numpy() for k in (0, 1)] for b in batches]
+            if got:
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in _united(*(np.concatenate(x) for x in zip(*got, strict=True)))], names=["node", "component"])
+
+        return settled(edges.coalesce(1).mapInArrow(run, "node long, component long"), "components", folders)
+    now = settled(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges", folders)
 
     def print_of(df: DataFrame):
         return tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
@@ -190,6 +267,14 @@ def components(edges: DataFrame, folders: list[str] | None = None) -> DataFrame:
     return now.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct())
 
 
+def leftovers(placed: DataFrame) -> DataFrame:
+    """The members of buckets that hold several components, with the component that has the most of the bucket (main):
+    only the others of the bucket need to be compared with all of it."""
+    of = placed.groupBy("bucket", "component").agg(F.count("*").alias("n"))
+    apart = of.groupBy("bucket").agg(F.max(F.struct("n", "component")).alias("x"), F.count("*").alias("k")).where("k > 1")
+    return placed.join(apart.select("bucket", F.col("x.component").alias("main")).hint("merge"), "bucket")
+
+
 def near_duplicates(docs: DataFrame, text_col: str = "text", id_col: str = "doc_id") -> DataFrame:
     """doc_id, n_shingles, component_id, kept, and print, which tells rows of one id apart."""
     folders: list[str] = []
@@ -209,17 +294,17 @@ def near_duplicates(docs: DataFrame, text_col: str = "text", id_col: str = "doc_
     own = texts.select("print", "text").join(needed.hint("merge"), "print").select("doc_id", "text")
     compared = settled(own.dropDuplicates(["doc_id"]), "compared", folders)
 
-    def screened(pairs: DataFrame) -> DataFrame:
-        own = pairs.join(sketches.withColumnsRenamed({"doc_id": "a", "sketch": "x"}).hint("merge"), "a").join(sketches.withColumnsRenamed({"doc_id": "b", "sketch": "y"}).hint("merge"), "b")
-        return own.where(_similar("x", "y")).select("a", "b")
-
     def placed(found: DataFrame | None) -> DataFrame:
         if found is None:
             return members.withColumn("component", F.col("doc_id"))
         own = members.join(found.withColumnRenamed("node", "doc_id").hint("merge"), "doc_id", "left")
         return own.select("bucket", "band", "doc_id", F.coalesce("component", "doc_id").alias("component"))
 
-    found = tried = links = None
+    def merged(found: DataFrame | None, fresh: DataFrame) -> DataFrame:
+        """The components with fresh links, which meet what is left of the older ones: a star for each."""
+        return components(fresh if found is None else fresh.unionByName(found.toDF("a", "b")), folders)
+
+    found, tried, made = None, None, 0
     for turn in range(ROUNDS):
         now = placed(found).where(F.col("band") < (BANDS if turn else FIRST_BANDS))
         order = F.xxhash64("doc_id", F.lit(turn)) if turn else F.col("doc_id")
@@ -227,23 +312,23 @@ def near_duplicates(docs: DataFrame, text_col: str = "text", id_col: str = "doc_
         pivots = pivots.where("low < high").select("bucket", F.col("x.doc_id").alias("pivot"), F.col("x.component").alias("of"))
         stars = now.join(pivots.hint("merge"), "bucket").where("component <> of").select(F.least("pivot", "doc_id").alias("a"), F.greatest("pivot", "doc_id").alias("b")).distinct()
         stars = stars if tried is None else stars.join(tried.hint("merge"), ["a", "b"], "left_anti")
-        stars = settled(screened(stars), "stars", folders)
+        stars = settled(screened(stars, sketches), "stars", folders)
         fresh = settled(confirmed(stars, compared), "links", folders)
         tried = stars if tried is None else tried.unionByName(stars)
-        links = fresh if links is None else links.unionByName(fresh)
-        if turn and fresh.isEmpty():
+        n = fresh.count()
+        if turn and not n:
             break
-        found = components(links, folders)
-
-    now = placed(found)
-    apart = now.groupBy("bucket").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select("bucket")
-    rest = settled(now.join(apart.hint("merge"), "bucket", "left_semi").join(sketches.hint("merge"), "doc_id"), "rest", folders)
-    other = rest.select("bucket", *(F.col(c).alias(f"o_{c}") for c in ("doc_id", "component", "sketch")))
-    pairs = rest.join(other.hint("merge"), "bucket").where((F.col("component") != F.col("o_component")) & (F.col("doc_id") < F.col("o_doc_id")) & _similar("sketch", "o_sketch"))
-    pairs = pairs.select(F.col("doc_id").alias("a"), F.col("o_doc_id").alias("b")).distinct().join(tried.hint("merge"), ["a", "b"], "left_anti")
+        found = merged(found, fresh)
+        if turn and n * FEW < made:
+            break
+        made += n
+
+    rest = leftovers(placed(found)).join(sketches.hint("merge"), "doc_id").select("bucket", "doc_id", "component", "main", "sketch")
+    pairs = rest.repartition("bucket").sortWithinPartitions("bucket", F.expr("component = main")).mapInArrow(_met, "a long, b long")
+    pairs = pairs.distinct().join(tried.hint("merge"), ["a", "b"], "left_anti")
     more = settled(confirmed(settled(pairs, "pairs", folders), compared), "links", folders)
     if not more.isEmpty():
-        found = components(links.unionByName(more), folders)
+        found = merged(found, more)
     # the smallest id of each component
     least = classes.select("digest", "node", "least").join(found.select("node", "component"), "node", "left").withColumn("component", F.coalesce("component", "node"))
     ids = least.groupBy("component").agg(F.min("least").alias("component_id"))

@@ -5,7 +5,7 @@ from pathlib import Path
 import pytest
 from pyspark.sql import functions as F
 
-from bgpmat import baselines, extensions, plans, queries, streaming
+from bgpmat import baselines, engine, extensions, plans, queries, sharing, streaming
 from bgpmat.engine import Answer, answer, select
 from bgpmat.graph import Graph, toy_graph
 from bgpmat.pattern import QueryGraph, parse
@@ -127,3 +127,35 @@ def test_loading_joins_the_terms_once(spark, monkeypatch):
     assert not any("Join" in plan for plan in dealt[1:])
     assert g.matrix("b").count() == g.matrix("b", True).count() == 2
     assert not (Path(g.folder) / "cells").exists()
+
+
+def test_plans_make_once_what_they_have_in_common(spark, monkeypatch, tmp_path):
+    """The joins that plans share are made once, each plan still makes its own last join; same rows, nothing stays stored."""
+    monkeypatch.setitem(queries.ALL, "toy", "?x type A · ?y type B · ?x a ?y · ?y b ?z · ?x c ?z")
+    edges = [(f"x{i}", "a", f"y{j}") for i in range(6) for j in range(6)] + [(f"y{j}", "b", f"z{j % 3}") for j in range(6)] + [(f"x{i}", "c", f"z{i % 3}") for i in range(6)]
+    g = Graph.build(spark.createDataFrame([*edges, *((f"{v}{i}", "type", kind) for v, kind in ("xA", "yB") for i in range(5))], "s string, p string, o string"))
+    monkeypatch.setattr(queries, "graph_of", lambda s, d: g)
+    natural, joins, stored = engine.natural, [], []
+    monkeypatch.setattr(engine, "natural", lambda a, b: joins.append(1) or natural(a, b))
+    folder = sharing.shared_folder
+    monkeypatch.setattr(sharing, "shared_folder", lambda s, what: stored.append(folder(s, what)) or stored[-1])
+    got = rows(queries.plan_all_equal(spark, "", "toy"))
+    q = QueryGraph.of(parse(select(queries.ALL["toy"])))
+    n = len(list(plans.enumerate_plans(q, q.edges)))
+    assert got == {(f"x{i}", f"y{j}", f"z{j % 3}") for i in range(5) for j in range(5) if i % 3 == j % 3}
+    assert n < len(joins) < 4 * n
+    assert stored and not any(Path(p).exists() for p in stored)
+
+
+def test_recipes_tell_matrices_apart():
+    """Plans of wl_d1 share the joins of their large matrices; a filter is part of the matrix that it is first put to."""
+    graph = Graph(None, "", dict.fromkeys(("type", "contains", "suppliedBy", "filledBy"), 1), {"type": (170_000, 170_000, 6), "contains": (600_000, 150_000, 20_000), "suppliedBy": (450_000, 20_000, 1_000), "filledBy": (600_000, 150_000, 1_000)}, hubs={("type", "class:Order"): 150_000, ("type", "class:Part"): 20_000, ("type", "class:Supplier"): 1_000})
+    text = select(queries.ALL["wl_d1"])
+    q = QueryGraph.of(parse(text))
+    own = [Answer(text, graph, root=p) for p in plans.enumerate_plans(q, q.edges)]
+    shared = sharing.Shared(own)
+    large = {k for k in shared.left if len(k) == 3 and {e for e, _ in k} == {3, 4, 5}}
+    assert len(own) == 72 and 1 <= len(large) <= 8 and all(shared.left[k] >= sharing.SHARED_BY for k in shared.left)
+    program = own[0].programs()[0].without_repeats()
+    every = dict.fromkeys(range(len(program.steps)), 1)
+    assert program.recipes(every) != program.recipes(every, {"?o"})

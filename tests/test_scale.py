@@ -94,6 +94,27 @@ def test_documents_and_pages_of_one_language_carry_their_terms():
     assert sorted(v for x in early.values() for v in x) == ["?d", "?h", "?l", "?w"]
 
 
+def test_pairs_of_one_key_are_made_by_all_tasks(spark, monkeypatch):
+    """One language has all documents and pages; same rows, and no task makes most of them."""
+    stats = {"lang": (300_000, 300_000, 4), "toxic": (100_000, 100_000, 2), "host": (60_000, 60_000, 500)}
+    graph = Graph(None, "", {p: k for k, p in enumerate(stats, 1)}, stats, hubs={("toxic", "t:1"): 11_000})
+    own = Answer(select(queries.ALL["wl_y3"]), graph)
+    sized = plans.expected(own.programs()[0], graph, [e.id for e in own.g.edges], {})
+    order = plans.searched(*sized)
+    tasks, slices, _ = engine.spreads(*sized, 100)(order[:-1], order[-1])
+    assert tasks == 100 and 4 * slices >= 2 * tasks
+
+    g = toy_graph(spark, tuple((f"{k}:{i}", p, "lang:en") for k, p in (("D", "said"), ("W", "shown")) for i in range(40)))
+    q = select("?d said ?l · ?w shown ?l")
+    plain = rows(answer(q, g))
+    monkeypatch.setattr(engine, "SPREAD_ROWS", 0)
+    monkeypatch.setattr(engine, "expected_rows", lambda cells, axes, part: 1e6 if len(part) > 1 else cells[part[0]])
+    got = Answer(q, g).ids()
+    made = [r["n"] for r in got.groupBy(F.spark_partition_id()).agg(F.count("*").alias("n")).collect()]
+    assert rows(answer(q, g)) == plain and sum(made) == len(plain) == 1600
+    assert max(made) < 1200 and "#slice" not in got.columns
+
+
 def test_batches_are_counted_without_their_answers(spark):
     g = toy_graph(spark)
     terms = spark.createDataFrame([(t,) for t in "ABCDEE"] + [("no",)], "term string")

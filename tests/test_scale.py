@@ -115,6 +115,17 @@ def test_pairs_of_one_key_are_made_by_all_tasks(spark, monkeypatch):
     assert max(made) < 1200 and "#slice" not in got.columns
 
 
+def test_pairs_of_equal_items_are_dealt_to_all_tasks():
+    """Few bytes make very many rows: tasks are not put together by bytes, and enough keys need no slices."""
+    graph = Graph(None, "", {"purchase": 1, "click": 2}, {"purchase": (120_000, 9_000, 100), "click": (120_000, 9_000, 100)})
+    own = Answer(select(queries.ALL["wl_w_c3"]), graph)
+    sized = plans.expected(own.programs()[0], graph, [e.id for e in own.g.edges], {})
+    order = plans.searched(*sized)
+    deal = engine.spreads(*sized, 100)
+    assert deal(order[:-1], order[-1])[:2] == (100, 1)
+    assert deal(order[:1], order[1]) is None
+
+
 def test_batches_are_counted_without_their_answers(spark):
     g = toy_graph(spark)
     terms = spark.createDataFrame([(t,) for t in "ABCDEE"] + [("no",)], "term string")

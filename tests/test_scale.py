@@ -5,7 +5,7 @@ from pathlib import Path
 import pytest
 from pyspark.sql import functions as F
 
-from bgpmat import baselines, engine, extensions, plans, queries, sharing, streaming
+from bgpmat import baselines, engine, extensions, measures, plans, queries, sharing, streaming
 from bgpmat.engine import Answer, answer, select
 from bgpmat.graph import Graph, toy_graph
 from bgpmat.pattern import QueryGraph, parse
@@ -191,3 +191,24 @@ def test_recipes_tell_matrices_apart():
     program = own[0].programs()[0].without_repeats()
     every = dict.fromkeys(range(len(program.steps)), 1)
     assert program.recipes(every) != program.recipes(every, {"?o"})
+
+
+def test_the_scale_study_puts_all_queries_to_all_graphs(spark, monkeypatch):
+    commerce = [("O:1", "type", "class:Order"), ("P:1", "type", "class:Part"), ("S:1", "type", "class:Supplier"), ("C:1", "type", "class:Customer"), ("O:1", "contains", "P:1"), ("P:1", "suppliedBy", "S:1"), ("O:1", "filledBy", "S:1"),
+        ("O:1", "flagR", "P:1"), ("O:1", "flagA", "P:1"), ("O:1", "placedBy", "C:1"), ("C:1", "locatedIn", "N:7"), ("S:1", "locatedIn", "N:7"), ("C:1", "segment", "seg:A"), ("C:1", "name", "str:c"), ("C:1", "acctbal", "dec:1"),
+        ("P:1", "name", "str:p"), ("N:7", "partOf", "R:2"), ("N:7", "type", "class:Nation")]
+    g = Graph.build(spark.createDataFrame(commerce, "s string, p string, o string"))
+    asked = []
+    monkeypatch.setattr(queries, "graph_of", lambda s, d, profiles: asked.append(profiles) or g)
+    got = rows(queries.QUERIES["wl_scale"](spark, ""))
+    n = {k: 1 for k in ("wl_d1", "wl_d2", "wl_d3b", "wl_d7", "wl_s4", "wl_s5", "wl_s6")} | {"wl_d3": 0}
+    assert got == {(k, name, x) for k, x in n.items() for name in ("commerce", "commerce_events", "all")}
+    assert set(asked) == {("commerce",), ("commerce", "events"), ("commerce", "events", "docs", "web")}
+    assert {k for k in queries.WORKLOADS if k.startswith(("wl_d", "wl_s"))} == set(n)
+
+
+def test_a_made_answer_has_all_its_columns(spark):
+    df = spark.range(3).withColumn("x", F.raise_error(F.lit("x is made")))
+    with pytest.raises(Exception, match="x is made"):
+        measures.made(df)
+    assert measures.made(spark.range(3)) == 3 and measures.made(spark.range(0)) == 0

@@ -5,7 +5,7 @@ from pathlib import Path
 import pytest
 from pyspark.sql import functions as F
 
-from bgpmat import baselines, engine, extensions, measures, plans, queries, sharing, streaming
+from bgpmat import baselines, engine, extensions, graph, measures, plans, queries, sharing, streaming
 from bgpmat.engine import Answer, answer, select
 from bgpmat.graph import Graph, toy_graph
 from bgpmat.pattern import QueryGraph, parse
@@ -207,6 +207,17 @@ def test_the_scale_study_puts_all_queries_to_all_graphs(spark, monkeypatch):
     assert {k for k in queries.WORKLOADS if k.startswith(("wl_d", "wl_s"))} == set(n)
 
 
+def test_a_graph_that_is_forgotten_leaves_no_files(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr(graph.tables, "triples", lambda s, d, profiles: s.createDataFrame(graph.tables.TOY, graph.tables.SCHEMA))
+    small, whole = (graph.graph_of(spark, str(tmp_path), p) for p in (("commerce",), ("commerce", "events")))
+    local = lambda g: Path(g.folder.removeprefix("file:"))
+    assert local(small).exists() and local(whole).exists()
+    for _ in range(2):
+        graph.forget(spark, str(tmp_path), ("commerce",))
+    assert not local(small).exists() and whole.coo().count() == len(graph.tables.TOY)
+    graph.forget(spark, str(tmp_path), ("commerce", "events"))
+
+
 def test_a_made_answer_has_all_its_columns(spark):
     df = spark.range(3).withColumn("x", F.raise_error(F.lit("x is made")))
     with pytest.raises(Exception, match="x is made"):
